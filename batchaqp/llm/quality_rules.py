@@ -37,8 +37,8 @@ class Rule(NamedTuple):
 RULES = (
     Rule("mean_word_length", "word_chars / n_words", 2.0, 15.0, 10),
     Rule("symbols_to_words", "n_symbols / n_words", None, 0.5, 10),
-    Rule("symbols_to_chars", "n_symbols / word_chars", None, 0.1, 10),
-    Rule("repeated_lines", "n_dup_lines / n_lines", None, 0.3, 10),
+    Rule("symbols_to_chars", "n_symbols / word_chars", None, 0.06, 10),
+    Rule("repeated_lines", "n_dup_lines / n_lines", None, 0.5, 10),
     Rule("stop_words", "n_stop_words / n_words", 0.02, None, 50),
     Rule("capitals", "n_capitals / word_chars", None, 0.6, 10),
     Rule("exclaiming_words", "n_exclaims / n_words", None, 0.3, 10),
@@ -49,41 +49,44 @@ RULES = (
 WINDOW, LEAST_WORDS, MOST_REPEATED_PERCENT = 5, 10, 20
 
 
+def let(name: str, value: str, body: str) -> str:
+    """SQL that evaluates ``value`` once and then ``body``, which calls it ``name``."""
+    return f"transform(array({value}), {name} -> {body})[0]"
+
+
 def _count_of(chars: str, text: str = "text") -> str:
     return f"(char_length({text}) - char_length(translate({text}, '{chars}', '')))"
 
 
 def measured(docs: DataFrame) -> DataFrame:
     """One row per input row with every measure; lines, words and windows stay arrays inside the projection."""
-    window = ", ".join(["w", *(f"get(words, i + {k})" for k in range(1, WINDOW))])
+    window = ", ".join(["w", *(f"get(ws, i + {k})" for k in range(1, WINDOW))])
     stops = ", ".join(f"'{w}'" for w in STOP_WORDS)
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-    split = base.selectExpr(
-        "doc_id", "text", f"{words_sql()} AS words", f"filter(split(text, '\\n'), l -> char_length({without_spaces_sql('l')}) > 0) AS lines"
+    # let() binds each array once, so that no rewrite of the plan can evaluate it again for each element
+    hashes = f"slice(transform(ws, (w, i) -> xxhash64({window})), 1, greatest(size(ws) - {WINDOW - 1}, 0))"
+    pairs = "sort_array(transform(hs, (h, i) -> struct(h, i)))"
+    starts = "sort_array(transform(filter(s, (e, j) -> e.h = get(s, j - 1).h OR e.h = get(s, j + 1).h), e -> e.i))"
+    covered = f"aggregate(transform(p, (v, j) -> least({WINDOW}, coalesce(get(p, j + 1) - v, {WINDOW}))), 0, (a, b) -> a + b)"
+    # only texts with an equal pair of windows go on to the sort
+    repeated = let("hs", hashes, f"CASE WHEN size(array_distinct(hs)) < size(hs) THEN {let('s', pairs, let('p', starts, covered))} ELSE 0 END")
+    of_words = let("ws", words_sql(), f"named_struct('n_words', size(ws), 'n_stop_words', size(filter(ws, w -> w IN ({stops}))), 'n_repeat_words', {repeated})")
+    of_lines = let(
+        "ls",
+        f"filter(split(text, '\\n'), l -> char_length({without_spaces_sql('l')}) > 0)",
+        "named_struct('n_lines', size(ls), 'n_dup_lines', size(ls) - size(array_distinct(ls)),"
+        " 'n_ellipsis_lines', size(filter(ls, l -> endswith(rtrim(l), '...') OR endswith(rtrim(l), '\u2026'))))",
     )
-    hashed = split.selectExpr(
-        "doc_id", "text", "words", "lines", f"slice(transform(words, (w, i) -> xxhash64({window})), 1, greatest(size(words) - {WINDOW - 1}, 0)) AS hashes"
-    )
-    counted = hashed.selectExpr(
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    rows = base.selectExpr(
         "doc_id",
-        "size(words) AS n_words",
+        f"{of_words} AS w",
+        f"{of_lines} AS l",
         f"char_length({without_spaces_sql('text')}) AS word_chars",
         f"{_count_of('#*$%&|<>')} AS n_symbols",
-        "size(lines) AS n_lines",
-        "size(lines) - size(array_distinct(lines)) AS n_dup_lines",
-        f"size(filter(words, w -> w IN ({stops}))) AS n_stop_words",
         f"{_count_of('ABCDEFGHIJKLMNOPQRSTUVWXYZ')} AS n_capitals",
         f"{_count_of('!')} AS n_exclaims",
-        "size(filter(lines, l -> endswith(rtrim(l), '...') OR endswith(rtrim(l), '\\u2026'))) AS n_ellipsis_lines",
-        # only texts with an equal pair of windows go on to the sort
-        "CASE WHEN size(array_distinct(hashes)) < size(hashes) THEN sort_array(transform(hashes, (h, i) -> struct(h, i))) END AS sorted",
     )
-    repeats = counted.withColumn(
-        "starts",
-        F.expr("CASE WHEN size(sorted) > 0 THEN sort_array(transform(filter(sorted, (e, j) -> e.h = get(sorted, j - 1).h OR e.h = get(sorted, j + 1).h), e -> e.i)) END"),
-    ).drop("sorted")
-    covered = f"aggregate(transform(starts, (p, j) -> least({WINDOW}, coalesce(get(starts, j + 1) - p, {WINDOW}))), 0, (a, b) -> a + b)"
-    return repeats.withColumn("n_repeat_words", F.expr(f"CASE WHEN size(starts) > 0 THEN {covered} ELSE 0 END")).drop("starts")
+    return rows.select("doc_id", "w.*", "l.*", "word_chars", "n_symbols", "n_capitals", "n_exclaims")
 
 
 def judged(measures: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
