@@ -51,8 +51,8 @@ def same_document(a: DataFrame, b: DataFrame) -> Column:
 
 def words_sql(text: str = "text") -> str:
     """SQL for the array of words of a text; no word is empty."""
-    return f"array_remove(split(translate({text}, '\\t\\n\\u000b\\f\\r', '     '), ' '), '')"
+    return f"array_remove(split(translate({text}, '\\t\\n\\u000b\\u000c\\r', '     '), ' '), '')"
 
 
 def without_spaces_sql(text: str) -> str:
-    return f"translate({text}, ' \\t\\n\\u000b\\f\\r', '')"
+    return f"translate({text}, ' \\t\\n\\u000b\\u000c\\r', '')"

@@ -18,19 +18,19 @@ def _quality_rules() -> str:
     return f"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
 a AS (SELECT doc_id, text, regexp_extract_all(text, '[^ \\t\\n\\x0B\\f\\r]+') AS ws,
-        list_filter(string_split(text, chr(10)), l -> length(trim(l, {_SPACE})) > 0) AS ls FROM d),
+        list_filter(string_split(text, chr(10)), lambda l: length(trim(l, {_SPACE})) > 0) AS ls FROM d),
 w AS (SELECT doc_id, unnest(ws) AS w, generate_subscripts(ws, 1) AS i FROM a),
 g AS (SELECT doc_id, i, w AS w0, lead(w, 1) OVER o AS w1, lead(w, 2) OVER o AS w2, lead(w, 3) OVER o AS w3, lead(w, 4) OVER o AS w4
       FROM w WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
 r AS (SELECT doc_id, i FROM g WHERE w4 IS NOT NULL QUALIFY count(*) OVER (PARTITION BY doc_id, w0, w1, w2, w3, w4) > 1),
 n AS (SELECT doc_id, count(DISTINCT i + k) AS n_repeat_words FROM r, range(5) t(k) GROUP BY doc_id),
-m AS (SELECT a.doc_id, len(ws) AS n_words, coalesce(list_sum(list_transform(ws, x -> length(x))), 0)::BIGINT AS word_chars,
+m AS (SELECT a.doc_id, len(ws) AS n_words, coalesce(list_sum(list_transform(ws, lambda x: length(x))), 0)::BIGINT AS word_chars,
         length(text) - length(translate(text, '#*$%&|<>', '')) AS n_symbols, len(ls) AS n_lines,
         len(ls) - len(list_distinct(ls)) AS n_dup_lines, coalesce(n.n_repeat_words, 0) AS n_repeat_words,
-        len(list_filter(ws, x -> x IN ({stops}))) AS n_stop_words,
+        len(list_filter(ws, lambda x: x IN ({stops}))) AS n_stop_words,
         length(text) - length(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '')) AS n_capitals,
         length(text) - length(translate(text, '!', '')) AS n_exclaims,
-        len(list_filter(ls, l -> ends_with(rtrim(l, ' '), '...') OR ends_with(rtrim(l, ' '), chr(8230)))) AS n_ellipsis_lines
+        len(list_filter(ls, lambda l: ends_with(rtrim(l, ' '), '...') OR ends_with(rtrim(l, ' '), chr(8230)))) AS n_ellipsis_lines
       FROM a LEFT JOIN n USING (doc_id)),
 f AS (SELECT *, n_words < {LEAST_WORDS} OR 100 * n_repeat_words > {MOST_REPEATED_PERCENT} * n_words AS base_failed FROM m)
 SELECT doc_id, n_words::BIGINT AS n_words, word_chars, n_symbols::BIGINT AS n_symbols, n_dup_lines::BIGINT AS n_dup_lines,
