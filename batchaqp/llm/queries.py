@@ -7,9 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, packing
+from . import bpe, line_dedup, packing
 from . import quality_rules as rules
-from . import simhash_dedup
+from . import simhash_dedup, substring_dedup
 from .common import table
 
 
@@ -28,13 +28,23 @@ def op2_automaton_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encoded(table(spark, sf_dir, "documents"), keep=False)
 
 
+def op3_line_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op4_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
 
+def op10_unit_hash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.dedup_substrings(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_automaton_bpe": op2_automaton_bpe,
+    "op3_line_winnowing": op3_line_winnowing,
     "op4_sum_of_squares_packing": op4_sum_of_squares_packing,
     "op8_quality_rules": op8_quality_rules,
     "op9_simhash_near_dedup": op9_simhash_near_dedup,
+    "op10_unit_hash_dedup": op10_unit_hash_dedup,
 }
