@@ -35,10 +35,17 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+_LETTERS = "abcdefghijklmnopqrstuvwxyzªµºßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ"
+_PLAIN = re.compile("([A-Za-zªµºÀ-ÖØ-öø-ÿ]+)([.,;:!?]*)").fullmatch
+
+
 class Automaton:
     def __init__(self, vocabulary: dict[str, int], merges: list[tuple[str, str]], suffix: str = ""):
         self.ids, self.suffix = vocabulary, suffix
-        self.longest = max((len(t) for t in vocabulary), default=1)
+        self.longest: dict[str, int] = {}  # by a label's first two symbols, how many it has at most
+        for token in vocabulary:
+            symbols = token.removesuffix(suffix) if suffix else token
+            self.longest[symbols[:2]] = max(len(symbols), self.longest.get(symbols[:2], 1))
         size = max(vocabulary.values(), default=-1) + 1
         self.label = [""] * size
         for token, i in vocabulary.items():
@@ -94,11 +101,11 @@ class Automaton:
             return [whole]  # one arc from the start
         if n and not all(c in ids for c in word[:-1]) or n and word[-1] + suffix not in ids:
             return [ids[s] for s in (*word[:-1], word[-1] + suffix) if s in ids] if n == 1 else self._patched(word)
-        get, table, size, dead, longest = ids.get, self.table, self.size, self.dead, self.longest
+        get, table, size, dead, longest = ids.get, self.table, self.size, self.dead, self.longest.get
         last = word[-1] + suffix if n else ""
         path: list[tuple[int, int]] = []  # (arc, symbols) from the start to here
         closed = bytearray(n + 1)  # a prefix has one path only, so a position that leads nowhere does so for good
-        start, length, state = 0, min(longest, n), -1
+        start, length, state = 0, min(longest(word[:2], 1), n), -1
         while start < n:
             while length:
                 stop = start + length
@@ -117,7 +124,7 @@ class Automaton:
             if length:
                 path.append((arc, length))
                 start, state = start + length, arc
-                length = min(longest, n - start)
+                length = min(longest(word[start : start + 2], 1), n - start)
             else:
                 closed[start] = 1
                 _, length = path.pop()
@@ -153,23 +160,36 @@ class Encoder(dict):
         tokenizer = Tokenizer.from_file(file)
         self.normalise = tokenizer.normalizer.normalize_str if tokenizer.normalizer else lambda t: t
         self.words = tokenizer.pre_tokenizer.pre_tokenize_str
+        # how the pre-tokeniser spells the letters of Latin-1; only where it splits letters from marks as the short cut does
+        self.latin = {ord(c): self._spelt(c) for c in _LETTERS} if [w for w, _ in self.words(self.normalise("aÉ.,b"))] == ["a" + self._spelt("é"), ".,", "b"] else None
         self.known: dict[str, list[int]] = {}
 
+    def _spelt(self, char: str) -> str:
+        return "".join(w for w, _ in self.words(char))
+
     def ids(self, chunk: str) -> list[int]:
-        out: list[int] = []
+        plain = _PLAIN(chunk)
+        if plain and self.latin:  # letters and marks of Latin-1, which composition leaves alone: the words need no library call
+            letters, marks = plain.groups()
+            out = self.of_word(letters.lower().translate(self.latin))
+            return out + self.of_word(marks) if marks else out
+        out = []
         for k, part in enumerate(self.at_special(chunk)):
             if k % 2:
                 out.append(self.special[part])
             elif part:
                 for word, _ in self.words(self.normalise(part)):
-                    found = self.known.get(word)
-                    if found is None:
-                        if len(self.known) >= KEPT_CHUNKS:
-                            self.known.clear()
-                        found = self.known[word] = self.automaton.encode(word)
-                    out += found
+                    out += self.of_word(word)
         return out
 
+    def of_word(self, word: str) -> list[int]:
+        found = self.known.get(word)
+        if found is None:
+            if len(self.known) >= KEPT_CHUNKS:
+                self.known.clear()
+            found = self.known[word] = self.automaton.encode(word)
+        return found
+
     def __missing__(self, chunk: bytes) -> tuple[bytes, bytes]:
         if len(self) >= KEPT_CHUNKS:
             self.clear()

@@ -17,6 +17,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from .common import checkpointed, keyed
 from .repeats import later_occurrences, rewritten
@@ -54,7 +55,7 @@ def later_spans(docs: DataFrame, unit: str = "sentence", least_words: int = LEAS
     return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_list(span)).alias("removed"))
 
 
-@F.udf("string", useArrow=True)
+@F.udf(StringType(), useArrow=True)
 def without(text, spans):
     """``text`` without the spans, and without the white space that followed a removed span on its line."""
     if text is None or spans is None:
