@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .common import text_or_empty
 
-#: Chunks that a worker keeps; the table starts anew beyond that.
+#: Chunks that a worker keeps, in each of two generations; the elder is dropped when the younger is full.
 KEPT_CHUNKS = 300_000
 
 
@@ -42,10 +42,14 @@ _PLAIN = re.compile("([A-Za-zªµºÀ-ÖØ-öø-ÿ]+)([.,;:!?]*)").fullmatch
 class Automaton:
     def __init__(self, vocabulary: dict[str, int], merges: list[tuple[str, str]], suffix: str = ""):
         self.ids, self.suffix = vocabulary, suffix
-        self.longest: dict[str, int] = {}  # by a label's first two symbols, how many it has at most
-        for token in vocabulary:
-            symbols = token.removesuffix(suffix) if suffix else token
-            self.longest[symbols[:2]] = max(len(symbols), self.longest.get(symbols[:2], 1))
+        self.prefix: dict[str, int] = {}  # every beginning of a label -> the label it is by itself, or -1
+        for token, i in vocabulary.items():
+            ends = bool(suffix) and token.endswith(suffix)
+            symbols = token[: -len(suffix)] if ends else token
+            for stop in range(1, len(symbols)):
+                self.prefix.setdefault(symbols[:stop], -1)
+            if not ends:
+                self.prefix[token] = i
         size = max(vocabulary.values(), default=-1) + 1
         self.label = [""] * size
         for token, i in vocabulary.items():
@@ -56,6 +60,7 @@ class Automaton:
         self.size = size
         self.dead: set[int] = set()
         self.table: dict[int, bool] = {}
+        self.base = {t for t in vocabulary if len(t) == 1}
         for rank, (left, right) in enumerate(merges):
             a, b, c = vocabulary[left], vocabulary[right], vocabulary[left + right]
             if not self._at(a, b, rank):
@@ -99,37 +104,45 @@ class Automaton:
         whole = ids.get(word + suffix)
         if whole is not None and whole not in self.dead:
             return [whole]  # one arc from the start
-        if n and not all(c in ids for c in word[:-1]) or n and word[-1] + suffix not in ids:
+        if n and not (self.base.issuperset(word) and word[-1] + suffix in ids):
             return [ids[s] for s in (*word[:-1], word[-1] + suffix) if s in ids] if n == 1 else self._patched(word)
-        get, table, size, dead, longest = ids.get, self.table, self.size, self.dead, self.longest.get
-        last = word[-1] + suffix if n else ""
-        path: list[tuple[int, int]] = []  # (arc, symbols) from the start to here
+        follow, last, table, size, dead = self.prefix.get, ids.get, self.table, self.size, self.dead
+        tail = word + suffix
+        path: list[tuple[int, int, list[tuple[int, int]]]] = []  # (arc, where it ends, shorter arcs left to try) from the start to here
         closed = bytearray(n + 1)  # a prefix has one path only, so a position that leads nowhere does so for good
-        start, length, state = 0, min(longest(word[:2], 1), n), -1
+        start, state, choices = 0, -1, None
         while start < n:
-            while length:
-                stop = start + length
-                if not closed[stop]:
-                    arc = get(word[start:stop] if stop < n else word[start:-1] + last)
+            if choices is None:  # arcs that the word spells from here, longest last
+                choices = []
+                for stop in range(start + 1, n):
+                    arc = follow(word[start:stop])
+                    if arc is None:
+                        break
+                    if arc >= 0:
+                        choices.append((arc, stop))
+                else:
+                    arc = last(tail[start:])
                     if arc is not None:
-                        if state < 0:
-                            fits = arc not in dead
-                        else:
-                            fits = table.get(state * size + arc)
-                            if fits is None:
-                                fits = self.has_arc(state, arc)
-                        if fits:
-                            break
-                length -= 1
-            if length:
-                path.append((arc, length))
-                start, state = start + length, arc
-                length = min(longest(word[start : start + 2], 1), n - start)
+                        choices.append((arc, n))
+            while choices:
+                arc, stop = choices.pop()
+                if closed[stop]:
+                    continue
+                if state < 0:
+                    fits = arc not in dead
+                else:
+                    fits = table.get(state * size + arc)
+                    if fits is None:
+                        fits = self.has_arc(state, arc)
+                if fits:
+                    path.append((arc, stop, choices))
+                    start, state, choices = stop, arc, None
+                    break
             else:
                 closed[start] = 1
-                _, length = path.pop()
-                start, length, state = start - length, length - 1, path[-1][0] if path else -1
-        return [arc for arc, _ in path]
+                _, _, choices = path.pop()
+                start, state = (path[-1][1], path[-1][0]) if path else (0, -1)
+        return [step[0] for step in path]
 
     def _patched(self, word: str) -> list[int]:
         out: list[int] = []
@@ -163,6 +176,8 @@ class Encoder(dict):
         # how the pre-tokeniser spells the letters of Latin-1; only where it splits letters from marks as the short cut does
         self.latin = {ord(c): self._spelt(c) for c in _LETTERS} if [w for w, _ in self.words(self.normalise("aÉ.,b"))] == ["a" + self._spelt("é"), ".,", "b"] else None
         self.known: dict[str, list[int]] = {}
+        self.known_before: dict[str, list[int]] = {}
+        self.older: dict[bytes, tuple[bytes, bytes]] = {}
 
     def _spelt(self, char: str) -> str:
         return "".join(w for w, _ in self.words(char))
@@ -186,15 +201,22 @@ class Encoder(dict):
         found = self.known.get(word)
         if found is None:
             if len(self.known) >= KEPT_CHUNKS:
-                self.known.clear()
-            found = self.known[word] = self.automaton.encode(word)
+                self.known_before, self.known = self.known, {}
+            found = self.known_before.get(word)
+            if found is None:
+                found = self.automaton.encode(word)
+            self.known[word] = found
         return found
 
     def __missing__(self, chunk: bytes) -> tuple[bytes, bytes]:
         if len(self) >= KEPT_CHUNKS:
+            self.older = dict(self)
             self.clear()
-        ids = self.ids(chunk.decode("utf-8", "surrogatepass"))
-        found = self[chunk] = array("I", ids).tobytes(), self.automaton.decode(ids).encode()
+        found = self.older.get(chunk)
+        if found is None:
+            ids = self.ids(chunk.decode("utf-8", "surrogatepass"))
+            found = array("I", ids).tobytes(), self.automaton.decode(ids).encode()
+        self[chunk] = found
         return found
 
     def encode(self, text: str) -> tuple[bytes, bytes]:
