@@ -7,12 +7,16 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, line_dedup, packing, pii, quality_classifier
+from . import bpe, line_dedup, packing, pii, ppm, quality_classifier
 from . import quality_rules as rules
 from . import simhash_dedup, substring_dedup
 from .common import table
 
 
+def op5_partial_matching(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ppm.scored(table(spark, sf_dir, "documents"))
+
+
 def op7_weak_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier.scored(table(spark, sf_dir, "documents")).select("doc_id", "weak_label", "score", "kept")
 
@@ -53,6 +57,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_automaton_bpe": op2_automaton_bpe,
     "op3_line_winnowing": op3_line_winnowing,
     "op4_sum_of_squares_packing": op4_sum_of_squares_packing,
+    "op5_partial_matching": op5_partial_matching,
     "op7_weak_label_quality": op7_weak_label_quality,
     "op8_quality_rules": op8_quality_rules,
     "op9_simhash_near_dedup": op9_simhash_near_dedup,
