@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from .common import checkpointed, text_or_empty
 
-ORDER, CHUNK_BYTES, BLOCK_BYTES, EDGE = 4, 16 << 20, 4 << 20, 255
+ORDER, CHUNK_BYTES, BLOCK_BYTES, EDGE = 5, 16 << 20, 4 << 20, 255
 ALPHABET = 256  # all bytes; the edge byte, which UTF-8 never has, stands for the end
 
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, line_dedup, packing, pii, ppm, quality_classifier
+from . import bpe, line_dedup, nn_descent, packing, pii, ppm, quality_classifier
 from . import quality_rules as rules
 from . import simhash_dedup, substring_dedup
 from .common import table
@@ -17,6 +17,10 @@ def op5_partial_matching(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ppm.scored(table(spark, sf_dir, "documents"))
 
 
+def op6_nn_descent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nn_descent.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0)
+
+
 def op7_weak_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier.scored(table(spark, sf_dir, "documents")).select("doc_id", "weak_label", "score", "kept")
 
@@ -58,6 +62,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_line_winnowing": op3_line_winnowing,
     "op4_sum_of_squares_packing": op4_sum_of_squares_packing,
     "op5_partial_matching": op5_partial_matching,
+    "op6_nn_descent": op6_nn_descent,
     "op7_weak_label_quality": op7_weak_label_quality,
     "op8_quality_rules": op8_quality_rules,
     "op9_simhash_near_dedup": op9_simhash_near_dedup,
