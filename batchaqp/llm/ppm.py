@@ -7,9 +7,10 @@ next shorter context, from which the bytes of the longer one are excluded. A sho
 escape and exclusion need are three numbers a context: occurrences, distinct bytes, and occurrences of those bytes one level down. A
 document's code length is the sum over its bytes and an end symbol.
 
-No part of the model is broadcast. Texts are dealt to chunks of a bounded number of bytes; a chunk sends each of its distinct words and
-grams once, gets back their counts and probabilities, and scores its documents with these. So a frequent word is a row a chunk, and a
-task holds a chunk and its own part of the model, whatever the size of the corpus.
+Of the model only the ``HEAD`` most frequent grams are broadcast, a bound that no corpus exceeds. Texts are dealt to chunks of a bounded
+number of bytes; a chunk sends each of its distinct words and other grams once, gets back their counts and probabilities, and scores its
+documents with these. So a frequent word is a row a chunk, and a task holds a chunk and its own part of the model, whatever the size of
+the corpus.
 
 Defined cases: null text is the empty text (its end is still scored); a null doc_id counts as the empty string in the split and passes
 through; repeated rows are documents of their own; without training documents all counts are zero; other columns are ignored.
@@ -28,7 +29,9 @@ from pyspark.sql import functions as F
 
 from .common import checkpointed, text_or_empty
 
-ORDER, CHUNK_BYTES, BLOCK_BYTES, EDGE = 5, 16 << 20, 4 << 20, 255
+ORDER, CHUNK_BYTES, BLOCK_BYTES, EDGE = 5, 12 << 20, 1 << 20, 255
+#: Grams that every task is told beforehand: the most frequent ones, 16 bytes each. All others are asked for chunk by chunk.
+HEAD = 1 << 19
 ALPHABET = 256  # all bytes; the edge byte, which UTF-8 never has, stands for the end
 
 
@@ -98,10 +101,10 @@ def gram_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
                     edge = np.flatnonzero(np.r_[True, gram[1:] != gram[:-1]])
                     keys.append(gram[edge])
                     counts.append(np.zeros(len(edge), np.int64) if side else np.diff(np.r_[edge, len(gram)]))
-                    if sum(map(len, keys)) > 2_000_000:
+                    if sum(map(len, keys)) > 1_000_000:
                         found, n = _summed(keys, counts)
                         keys[:], counts[:] = [found], [n]
-                        if len(found) > 1_000_000:
+                        if len(found) > 500_000:
                             yield out()
         if keys:
             yield out()
@@ -110,7 +113,7 @@ def gram_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
 
 
 def resolved(grams: DataFrame, order: int = ORDER) -> DataFrame:
-    """(gram, logp): log10 probability of each gram's last byte after the bytes before it."""
+    """(gram, n, logp): log10 probability of each gram's last byte after the bytes before it."""
     levels = [grams.select("gram", "n")]
     for j in range(order - 1, -1, -1):
         shorter = levels[0].select((F.col("gram").bitwiseAND(F.lit((1 << 8 * (j + 1)) - 1))).alias("gram"), "n")
@@ -142,7 +145,7 @@ def resolved(grams: DataFrame, order: int = ORDER) -> DataFrame:
         else:
             total = F.col("t") + F.col("d")
             p = F.when(seen, F.col("n") / total).when(total > 0, F.col("d") / total * F.col("down")).otherwise(F.col("down"))
-            return stats.select("gram", F.log10(p).alias("logp"))
+            return stats.select("gram", "n", F.log10(p).alias("logp"))
     raise ValueError("order must be 0 or more")
 
 
@@ -191,8 +194,12 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
     size = source.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
     chunks = max(1, -(-size // chunk_bytes))
     grams = checkpointed(gram_counts(source, order))
-    model = resolved(grams, order)
+    model = checkpointed(resolved(grams, order))
     width = order + 2
+    top = model.orderBy(F.desc("n"), "gram").limit(HEAD).select("gram", "logp").toArrow()
+    head, head_logp = np.array(top.column("gram"), np.int64), np.array(top.column("logp"), np.float64)
+    by_gram = np.argsort(head)
+    head, head_logp = head[by_gram], head_logp[by_gram]
 
     def keys(table: pa.Table) -> pa.Table:
         """Each distinct word of the chunk with its count in training documents, each distinct gram."""
@@ -207,6 +214,7 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
             if len(found) > 8:
                 found = [np.unique(np.concatenate(found))]
         distinct = np.unique(np.concatenate(found))
+        distinct = distinct[head[np.minimum(np.searchsorted(head, distinct), len(head) - 1)] != distinct]
         shown = np.empty((len(distinct), width), np.uint8)
         shown[:, 0] = EDGE  # no word has it
         shown[:, 1:] = distinct.astype(">i8").view(np.uint8).reshape(-1, 8)[:, 8 - order - 1 :]
@@ -232,7 +240,7 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
         shown = right.column("key").combine_chunks().filter(pa.array(is_gram)).to_pylist()
         wide = np.zeros((len(shown), 8), np.uint8)
         wide[:, 8 - order - 1 :] = np.frombuffer(b"".join(shown), np.uint8).reshape(-1, width)[:, 1:]
-        of_gram = _Table(wide.view(">i8").ravel().astype(np.int64), logp[is_gram])
+        of_gram = _Table(np.r_[head, wide.view(">i8").ravel().astype(np.int64)], np.r_[head_logp, logp[is_gram]])
         words = right.column("key").combine_chunks().filter(pa.array(~is_gram)).to_pylist()
         c = right.column("c").to_numpy()[~is_gram]
         of_word = dict(zip(words, np.log10(c + 0.1).tolist()))
