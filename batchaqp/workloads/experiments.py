@@ -30,7 +30,8 @@ S1 = 1200  # of the grouped ones: 2 % of the smallest experiment
 
 
 def _rounded(df: DataFrame, wanted: AggregateQuery) -> DataFrame:
-    return df.select(*wanted.group_by, *[F.round(a.alias, 6).alias(a.alias) for a in wanted.aggs])
+    """Totals are one product of exact numbers, equal in every engine; quotients are rounded."""
+    return df.select(*wanted.group_by, *[F.col(a.alias) if a.kind in ("sum", "count") else F.round(a.alias, 6).alias(a.alias) for a in wanted.aggs])
 
 
 # --- pricing summary, grouped ------------------------------------------------------------------------------------

@@ -66,7 +66,7 @@ def scaled(query, rows: str, factor: str) -> str:
     for a in query.aggs:
         y, x = f"sum(({a.expr})::HUGEINT)::DOUBLE", f"sum(({a.over if a.kind == 'ratio' else '1'})::HUGEINT)::DOUBLE"
         value = {"sum": f"{y} * ({factor})", "count": f"{x} * ({factor})"}.get(a.kind, f"({y} * ({factor})) / ({x} * ({factor}))")
-        out.append(f"round({value}, 6) AS {a.alias}")
+        out.append(f"{value} AS {a.alias}" if a.kind in ("sum", "count") else f"round({value}, 6) AS {a.alias}")
     group = f" GROUP BY {keys}, d, k" if keys and "k" in factor else f" GROUP BY {keys}" if keys else ""
     return f"SELECT {keys + ', ' if keys else ''}{', '.join(out)} FROM {rows} WHERE {query.where}{group}"
 
