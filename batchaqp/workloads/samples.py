@@ -35,10 +35,10 @@ def rng_sort_key(spark: SparkSession, d: str) -> DataFrame:
     return load(spark, d, "events").select("event_id", random_key([F.col("event_id")], SEED).alias("key"))
 
 
-@query("sort_bitonic", "SELECT (row_number() OVER (ORDER BY user_id * 1000000 + event_id) - 1)::BIGINT AS pos, user_id * 1000000 + event_id AS key FROM events WHERE event_id < 64")
+@query("sort_bitonic", "SELECT (row_number() OVER (ORDER BY n_regionkey * 1000 + n_nationkey) - 1)::BIGINT AS pos, (n_regionkey * 1000 + n_nationkey)::BIGINT AS key FROM nation")
 def sort_bitonic(spark: SparkSession, d: str) -> DataFrame:
-    few = load(spark, d, "events").where("event_id < 64").selectExpr("event_id AS pos", "user_id * 1000000 + event_id AS key")
-    return networks.bitonic_sort(few, "key", 64).where("key IS NOT NULL")
+    nations = load(spark, d, "nation").selectExpr("cast(n_nationkey AS bigint) AS pos", "cast(n_regionkey * 1000 + n_nationkey AS bigint) AS key")
+    return networks.bitonic_sort(nations, "key", 32).where("key IS NOT NULL")
 
 
 _VALUE = "CASE WHEN event_id % 3 = 0 THEN NULL ELSE event_id % 1000 END"
