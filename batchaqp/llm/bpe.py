@@ -63,7 +63,7 @@ class Automaton:
         self.base = {t for t in vocabulary if len(t) == 1}
         for rank, (left, right) in enumerate(merges):
             a, b, c = vocabulary[left], vocabulary[right], vocabulary[left + right]
-            if not self._at(a, b, rank):
+            if a in self.dead or not self._at(a, b, rank):
                 self.dead.add(c)  # no state has the path, so no arc is made
             self.made[c], self.path[c] = rank, (a, b)
             self.taken.setdefault(a * size + b, rank)

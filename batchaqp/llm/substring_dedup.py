@@ -52,7 +52,7 @@ def later_spans(docs: DataFrame, unit: str = "sentence", least_words: int = LEAS
     """(doc_id, text_key, removed): sorted [start, stop) spans of units that occur earlier, for documents that have such."""
     later = later_occurrences(checkpointed(units(docs, unit, least_words)))
     span = F.struct(F.col("place").alias("start"), "stop")
-    return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_list(span)).alias("removed"))
+    return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_set(span)).alias("removed"))
 
 
 @F.udf(StringType(), useArrow=True)
