@@ -40,7 +40,7 @@ def later_runs(docs: DataFrame, run: int = RUN) -> DataFrame:
     """(doc_id, text_key, removed): sorted numbers of the lines that later repeated runs cover, for documents that have such."""
     rows = checkpointed(windows(docs, run))
     place = F.xxhash64("doc_id", "text_key", "chosen_at")
-    shared = rows.groupBy("chosen").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a <> b").select("chosen")
+    shared = checkpointed(rows.groupBy("chosen").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a <> b").select("chosen"))
     extended = rows.join(shared, "chosen").drop("chosen", "chosen_at")
     later = later_occurrences(extended)
     return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("lines")))).alias("removed"))
