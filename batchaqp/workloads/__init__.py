@@ -1,6 +1,6 @@
 """The experiments' queries on the given tables, the operators around them, and DuckDB twins."""
 
-from . import experiments, operators, samples
+from . import experiments, measures, operators, samples
 from .registry import ORACLES, QUERIES
 
-__all__ = ["ORACLES", "QUERIES", "experiments", "operators", "samples"]
+__all__ = ["ORACLES", "QUERIES", "experiments", "measures", "operators", "samples"]

@@ -239,3 +239,19 @@ def test_served_queries(spark, lines, tmp_path):
     reply = lambda name: answer(pool, queries.PRICING_TOTAL)
     streaming.serve(stream, reply, str(tmp_path / "out"), str(tmp_path / "cp")).awaitTermination(180)
     assert spark.read.parquet(str(tmp_path / "out/total")).count() == 2 and pool.catalog()[0]["free"] == 2
+
+
+def test_fixed_shapes_do_not_depend_on_data(spark):
+    from batchaqp import fixed_shape
+
+    dim = spark.createDataFrame([(0, "x"), (1, "y")], "k long, name string")
+    shapes = []
+    for modulus in (2, 7):
+        rows = spark.range(40).select("id", (F.col("id") % modulus).alias("k"), F.lit(True).alias("is_real"))
+        joined = fixed_shape.joined(rows, dim, "k")
+        slots = fixed_shape.quota_slots(fixed_shape.stratum_slots(joined, ["k"], 8), 8)
+        groups = fixed_shape.aggregated(joined, AggregateQuery((Agg("sum", "s", "id"),), "id < 20", ("name",)), 8)
+        shapes.append((joined.count(), fixed_shape.filtered(joined, "id < 3").count(), slots.count(), groups.count()))
+        assert slots.where("NOT is_real AND (k > 0 OR d > 0)").isEmpty()
+        assert groups.where("is_real").count() == 2
+    assert shapes[0] == shapes[1] == (40, 40, 8, 8)
