@@ -244,12 +244,12 @@ def test_served_queries(spark, lines, tmp_path):
 def test_fixed_shapes_do_not_depend_on_data(spark):
     from batchaqp import fixed_shape
 
-    dim = spark.createDataFrame([(0, "x"), (1, "y")], "k long, name string")
+    dim = spark.createDataFrame([(0, "x"), (1, "y")], "key long, name string")
     shapes = []
     for modulus in (2, 7):
-        rows = spark.range(40).select("id", (F.col("id") % modulus).alias("k"), F.lit(True).alias("is_real"))
-        joined = fixed_shape.joined(rows, dim, "k")
-        slots = fixed_shape.quota_slots(fixed_shape.stratum_slots(joined, ["k"], 8), 8)
+        rows = spark.range(40).select("id", (F.col("id") % modulus).alias("key"), F.lit(True).alias("is_real"))
+        joined = fixed_shape.joined(rows, dim, "key")
+        slots = fixed_shape.quota_slots(fixed_shape.stratum_slots(joined, ["key"], 8), 8)
         groups = fixed_shape.aggregated(joined, AggregateQuery((Agg("sum", "s", "id"),), "id < 20", ("name",)), 8)
         shapes.append((joined.count(), fixed_shape.filtered(joined, "id < 3").count(), slots.count(), groups.count()))
         assert slots.where("NOT is_real AND (k > 0 OR d > 0)").isEmpty()
