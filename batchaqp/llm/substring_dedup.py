@@ -1,7 +1,8 @@
 """Substring dedup: texts are cut into units, unit digests are grouped over all documents, all but the first occurrence go.
 
 Units are lines, paragraphs (ended by an empty line), or the sentences of lines, which also find passages inside a line. They are
-compared lower-cased with white space collapsed, and take part from ``least_words`` words on. A unit's offsets in the original text are
+compared lower-cased with white space collapsed. A unit of fewer than ``least_words`` words is common by chance, so it is compared together
+with its neighbours: inside a passage that repeats it goes, elsewhere it stays. A unit's offsets in the original text are
 in code points, end exclusive, and removed spans keep them; adjacent removed units make one span.
 
 Defined cases: null text is the empty text; rows with equal doc_id and text are one document and get the same result; the earliest
@@ -11,6 +12,7 @@ occurrence is by doc_id (null first), then place; a document whose units all go
 from __future__ import annotations
 
 import re
+import struct
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -19,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from .common import checkpointed, keyed
+from .common import keyed
 from .repeats import later_occurrences, rewritten
 
 #: Patterns of units; what they leave out is white space between units.
@@ -28,7 +30,7 @@ LEAST_WORDS = 8
 
 
 def units(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS) -> DataFrame:
-    """A row for each unit with enough words: doc_id, text_key, place (its start), stop, k1 and k2 (digest); narrow."""
+    """A row for each unit: doc_id, text_key, place (its start), stop, k1 and k2 (digest); narrow."""
     found = re.compile(UNITS[unit]).finditer
     names = ["doc_id", "text_key", "place", "stop", "k1", "k2"]
 
@@ -36,21 +38,42 @@ def units(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORD
         for batch in batches:
             rows: list[tuple] = []
             for doc_id, key, text in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "text_key", "text"))):
-                for m in found(text):
-                    words = m[0].lower().split()
-                    if len(words) >= least_words:
-                        digest = xxhash.xxh3_128_digest(" ".join(words).encode("utf-8", "surrogatepass"))
-                        halves = (int.from_bytes(digest[:8], "big", signed=True), int.from_bytes(digest[8:], "big", signed=True))
-                        rows.append((doc_id, key, m.start(), m.end(), *halves))
+                parts = [(*m.span(), m[0].lower().split()) for m in found(text)]
+                for (start, stop, _), content in zip(parts, contents([p[2] for p in parts], least_words)):
+                    if content is not None:
+                        digest = xxhash.xxh3_128_digest(content.encode("utf-8", "surrogatepass"))
+                        rows.append((doc_id, key, start, stop, *struct.unpack(">qq", digest)))
             columns = list(zip(*rows)) or [()] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=names)
 
     return keyed(docs).mapInArrow(run, ", ".join(f"{n} long" for n in names))
 
 
+def contents(parts: list[list[str]], least_words: int) -> list[str | None]:
+    """What each unit is compared by: its words, or for a short one the words of its neighbourhood and its place there.
+
+    A neighbourhood grows by a unit on each side until it has ``least_words`` words. None: the text as a whole has fewer.
+    """
+    out: list[str | None] = []
+    for k, words in enumerate(parts):
+        if len(words) >= least_words:
+            out.append(" ".join(words))
+            continue
+        low, high, total = k, k, len(words)
+        while total < least_words and (low > 0 or high < len(parts) - 1):
+            if low > 0:
+                low -= 1
+                total += len(parts[low])
+            if high < len(parts) - 1:
+                high += 1
+                total += len(parts[high])
+        out.append(f"{k - low}\x1f" + "\x1f".join(" ".join(p) for p in parts[low : high + 1]) if total >= least_words else None)
+    return out
+
+
 def later_spans(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS) -> DataFrame:
     """(doc_id, text_key, removed): sorted [start, stop) spans of units that occur earlier, for documents that have such."""
-    later = later_occurrences(checkpointed(units(docs, unit, least_words)))
+    later = later_occurrences(units(docs, unit, least_words))
     span = F.struct(F.col("place").alias("start"), "stop")
     return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_set(span)).alias("removed"))
 

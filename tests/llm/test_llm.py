@@ -131,12 +131,17 @@ def test_substring_dedup(docs, empty, unit):
     documents = sorted({(r[0], r[1] or "") for r in odd_rows()}, key=lambda x: (x[0] is not None, x[0] or 0, xxh(x[1])))
     seen, spans = set(), defaultdict(list)
     for doc in documents:
-        for m in found(doc[1]):
-            ws = m[0].lower().split()
-            if len(ws) >= 4:
-                if tuple(ws) in seen:
-                    spans[doc].append(m.span())
-                seen.add(tuple(ws))
+        parts = [(m.span(), tuple(m[0].lower().split())) for m in found(doc[1])]
+        for k, (span, ws) in enumerate(parts):
+            reach = 0
+            while len(ws) < 4 and sum(len(p) for _, p in parts[max(0, k - reach) : k + reach + 1]) < 4 and reach < len(parts):
+                reach += 1
+            near = parts[max(0, k - reach) : k + reach + 1]
+            if sum(len(p) for _, p in near) >= 4:
+                content = (min(k, reach), *(p for _, p in near))
+                if content in seen:
+                    spans[doc].append(span)
+                seen.add(content)
     rows = substring_dedup.dedup_substrings(docs, unit, 4).collect()
     assert len(rows) == len(odd_rows())
     originals = Counter((r[0], r[1] or "") for r in odd_rows())
@@ -145,6 +150,13 @@ def test_substring_dedup(docs, empty, unit):
     assert substring_dedup.dedup_substrings(empty, unit).count() == 0
 
 
+def test_short_units_go_with_their_passage(spark):
+    passage = "It rained. All of the people in the town stayed at home that day. No one came. They read. Then the sun came out again over all the roofs. Good."
+    df = spark.createDataFrame([(0, f"Alpha one. {passage} Omega one."), (1, f"Beta two. {passage} Psi two."), (2, "No one came. That was it for the whole of the long week.")], "doc_id long, text string")
+    texts = {r["doc_id"]: r["text"] for r in substring_dedup.dedup_substrings(df).collect()}
+    assert passage in texts[0] and "No one came" not in texts[1] and "They read" not in texts[1] and texts[2].startswith("No one came") and "Beta two." in texts[1] and "Psi two." in texts[1]
+
+
 def test_passage_inside_a_line_goes(spark):
     passage = ". ".join(f"this is sentence number {k} of a passage that many documents share" for k in range(6))
     df = spark.createDataFrame([(k, f"opening words of {k} alone. {passage}. closing words {k}.") for k in range(4)], "doc_id long, text string")
