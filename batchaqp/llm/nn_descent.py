@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .common import checkpointed
 
-NEIGHBOURS, TREES, LEAF, SAMPLE, ROUNDS, MEETING, WIDTH = 24, 4, 256, 8192, 3, 64, 128
+NEIGHBOURS, TREES, LEAF, SAMPLE, ROUNDS, MEETING, WIDTH = 32, 4, 256, 8192, 5, 64, 256
 
 
 def _top(df: DataFrame, by: str, order: list, k: int) -> DataFrame:
