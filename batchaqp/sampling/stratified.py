@@ -81,15 +81,20 @@ def allocate(sizes: DataFrame, s: int, policy: str = "threshold", weight: Column
 
 
 def offsets(alloc: DataFrame) -> DataFrame:
-    """Adds p, the number of rows in earlier strata."""
-    return settled(prefix_scan(alloc, ["j"], "d", "sum", "__end").withColumn("p", F.col("__end") - F.col("d")).drop("__end"))
+    """Adds p, the number of rows in earlier strata, and q, the number of places that they have in a sample."""
+    rows = prefix_scan(prefix_scan(alloc, ["j"], "d", "sum", "__d"), ["j"], "k", "sum", "__k")
+    return settled(rows.withColumn("p", F.col("__d") - F.col("d")).withColumn("q", F.col("__k") - F.col("k")).drop("__d", "__k"))
 
 
 def draws(alloc: DataFrame, samples: int, seed: int) -> DataFrame:
-    """(sid, j, floor, a, b): every stratum's draws in every sample. floor is the last id that isn't a step of its own."""
-    spark = alloc.sparkSession
-    slots = alloc.select("j", "d", "k", "p", F.explode(F.sequence(F.lit(1).cast("long"), F.col("k"))).alias("o"))
-    each = slots.crossJoin(F.broadcast(spark.range(samples).withColumnRenamed("id", "sid"))) if samples <= 1024 else slots.join(spark.range(samples).withColumnRenamed("id", "sid"))
+    """(sid, j, floor, a, b): every stratum's draws in every sample. floor is the last id that isn't a step of its own.
+
+    All places of all samples come from a range, which is as parallel as the result is large; each looks up what its place is.
+    """
+    spark, places = alloc.sparkSession, alloc.agg(F.sum("k")).first()[0] or 0
+    slots = alloc.select("j", "d", "k", "p", "q", F.explode(F.sequence(F.lit(1).cast("long"), F.col("k"))).alias("o")).withColumn("slot", F.col("q") + F.col("o") - 1)
+    at = spark.range(samples * places).select(F.floor(F.col("id") / max(1, places)).alias("sid"), (F.col("id") % max(1, places)).alias("slot"))
+    each = at.join(slots, "slot")
     reach = F.col("d") - F.col("k") + F.col("o")
     a = F.col("p") + draw_index([F.col("sid"), F.col("j"), F.col("o")], reach, seed, "strat")
     return each.select("sid", "j", (F.col("p") + F.col("d") - F.col("k")).alias("floor"), a.alias("a"), (F.col("p") + reach).alias("b"))
