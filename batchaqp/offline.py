@@ -24,14 +24,14 @@ def denormalise(fact: DataFrame, dims: list[tuple[DataFrame, str]], check: bool
 def prepare(pool: SamplePool, table: DataFrame, order: list[str], s: int, strata: list[tuple[str, ...]] = (), samples: int | None = None, seed: int | None = None, kinds: tuple[str, ...] = ("without",), policy: str = "threshold") -> list[str]:
     """Adds batches of size s over ``table`` to the pool: one for each kind, and a stratified one for each grouping."""
     seed = fresh_seed() if seed is None else seed
-    numbered = table if "eid" in table.columns else ranked(table, order)
-    n, made = numbered.count(), []
+    n, made = table.count(), []
+    numbered = table if "eid" in table.columns or not kinds else ranked(table, order)
     for kind in kinds:
         build = {"without": without_replacement.batch, "with": batches.replacement_batch}.get(kind)
         rows = batches.shuffle_batch(numbered, s, seed, n) if kind == "shuffle" else build(numbered, s, seed, samples, n)
         made.append(pool.add(kind, rows, n, s))
     for keys in strata:
-        rows, alloc = stratified.batch(numbered, list(keys), order, s, seed, policy, samples)
+        rows, alloc = stratified.batch(table, list(keys), order, s, seed, policy, samples)
         made.append(pool.add("stratified", rows, n, s, keys, alloc))
     return made
 

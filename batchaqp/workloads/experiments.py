@@ -18,7 +18,7 @@ from ..primitives.rank import ranked
 from ..rng import digest_sql, draw_sql, uniform_sql
 from ..sampling import batches, poisson, stratified
 from ..sampling import without_replacement as wor
-from ..tables import LINE_ORDER, flat, flat_with_ids, lineitem_with_ids, visits
+from ..tables import LINE_ORDER, flat, flat_with_ids, lineitem_fixed, lineitem_with_ids, visits
 from . import queries as q
 from . import twins as t
 from .registry import query
@@ -40,7 +40,7 @@ _SQL_SHIPPED = AggregateQuery(q.PRICING_AGGS, q.SHIPPED, q.PRICING.group_by)
 
 @query("w1_exact", f"WITH {t.lines()} {t.exact(_SQL_SHIPPED, 'l')}")
 def w1_exact(spark: SparkSession, d: str) -> DataFrame:
-    return engines.exact_flat(lineitem_with_ids(spark, d), q.PRICING)
+    return engines.exact_flat(lineitem_fixed(spark, d), q.PRICING)
 
 
 _W1 = f"WITH RECURSIVE {t.lines()}, {t.strata('l', 'returnflag, linestatus')}, {t.threshold(S1)}, {t.sequential_strata('al', 1, SEED)}, n AS (SELECT row_number() OVER (ORDER BY returnflag, linestatus, {', '.join(LINE_ORDER)})::BIGINT AS eid, * EXCLUDE (eid) FROM l), x AS (SELECT * FROM kept JOIN n USING (eid))"
@@ -53,7 +53,7 @@ def _one_stratified(table: DataFrame, wanted: AggregateQuery, order: list[str],
 
 @query("w1_strat", f"{_W1} {t.scaled(q.PRICING, 'x', 'd::DOUBLE / k')}")
 def w1_strat(spark: SparkSession, d: str) -> DataFrame:
-    return _rounded(_one_stratified(lineitem_with_ids(spark, d), q.PRICING, LINE_ORDER, S1), q.PRICING)
+    return _rounded(_one_stratified(lineitem_fixed(spark, d), q.PRICING, LINE_ORDER, S1), q.PRICING)
 
 
 def _poisson_sql(wanted: AggregateQuery, source: str) -> str:
@@ -91,7 +91,7 @@ def w1_sql(spark: SparkSession, d: str) -> DataFrame:
 # --- pricing summary, ungrouped ----------------------------------------------------------------------------------
 @query("w2_exact", f"WITH {t.lines()} {t.exact(q.PRICING_TOTAL, 'l')}")
 def w2_exact(spark: SparkSession, d: str) -> DataFrame:
-    return exact(lineitem_with_ids(spark, d), q.PRICING_TOTAL)
+    return exact(lineitem_fixed(spark, d), q.PRICING_TOTAL)
 
 
 _NS = f"({N_LINES})::DOUBLE / {S2}"
@@ -239,7 +239,7 @@ def _pool(spark: SparkSession) -> SamplePool:
 def answer_grouped(spark: SparkSession, d: str) -> DataFrame:
     """Offline: a stratified batch into a pool. Online: a sample claimed and used up, estimates with bounds."""
     pool = _pool(spark)
-    offline.prepare(pool, lineitem_with_ids(spark, d), LINE_ORDER, S1, [q.PRICING.group_by], samples=1, seed=SEED, kinds=())
+    offline.prepare(pool, lineitem_fixed(spark, d), LINE_ORDER, S1, [q.PRICING.group_by], samples=1, seed=SEED, kinds=())
     return _rounded(answer(pool, q.PRICING), q.PRICING)
 
 
