@@ -126,7 +126,7 @@ def improved(edges: DataFrame, nodes: DataFrame, neighbours: int, meeting: int,
     dealt = _blocks(lists.withColumn("h", F.xxhash64("c", "m", F.lit(turn))), ["c"], meeting)
     limits = edges.groupBy("v").agg(F.when(F.count("*") >= neighbours, F.max("d")).otherwise(float("inf")).alias("limit"))
     known = nodes.select(F.col("cls").alias("m"), F.col("vec").cast("array<float>").alias("vec")).join(limits.withColumnRenamed("v", "m"), "m", "left")
-    sent = dealt.join(known, "m").withColumn("task", F.pmod(F.xxhash64("c", "part"), F.greatest(F.lit(1), F.lit(0) + nodes.count() // 512).cast("long")))
+    sent = dealt.join(known, "m").withColumn("task", F.pmod(F.xxhash64("c", "part"), F.lit(max(1, nodes.count() // 512))))
 
     def meet(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values(["c", "part"], ignore_index=True)

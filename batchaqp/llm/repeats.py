@@ -14,9 +14,10 @@ def later_occurrences(units: DataFrame) -> DataFrame:
     Earlier: by doc_id (null first), text_key, place. Counting combines on the map side, so a unit that a third of all documents have
     costs a row per task; the joins are plain ones, which adaptive execution splits where one key is large.
     """
-    # written first, so that the join reads shuffles on both sides and a large key can be split between tasks
-    counted = checkpointed(units.groupBy("k1", "k2").agg(F.count("*").alias("__n")).where("__n > 1").drop("__n"))
-    repeated = checkpointed(units.join(counted, ["k1", "k2"]))
+    # half the key finds all that may repeat with less to move; the whole key decides below. Written first, so that the join reads
+    # shuffles on both sides and a large key can be split between tasks
+    counted = checkpointed(units.groupBy("k1").agg(F.count("*").alias("__n")).where("__n > 1").drop("__n"))
+    repeated = checkpointed(units.join(counted, "k1"))
     here = F.struct("doc_id", "text_key", "place")
     first = checkpointed(repeated.groupBy("k1", "k2").agg(F.min(here).alias("__first")))
     return repeated.join(first, ["k1", "k2"]).where(~F.col("__first").eqNullSafe(here)).drop("__first")
