@@ -13,6 +13,7 @@ from ..baselines import exact as engines
 from ..online.answer import answer
 from ..online.estimate import estimate, exact
 from ..online.spec import AggregateQuery, OwnerPolicy, grouping_of
+from ..plans import answer_sql
 from ..pool import SamplePool
 from ..primitives.rank import ranked
 from ..rng import digest_sql, draw_sql, uniform_sql
@@ -267,6 +268,21 @@ def answer_sql_grouping(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(k,) for k in grouping_of(spark.sql(text))], "key string")
 
 
+_SQL = """SELECT returnflag, linestatus, count(*) AS n_lines, sum(qty) AS sum_qty, sum(price_cents * (100 - disc_pct)) AS sum_volume, avg(qty) AS avg_qty
+FROM flat_lines WHERE l_shipdate <= timestamp_ntz '2001-08-03 00:00:00' GROUP BY returnflag, linestatus"""
+_FROM_SQL = AggregateQuery(tuple(a for a in q.PRICING_AGGS if a.alias in ("n_lines", "sum_qty", "sum_volume", "avg_qty")), q.SHIPPED, q.PRICING.group_by)
+
+
+@query("answer_sql", f"{_W1} {t.scaled(_FROM_SQL, 'x', 'd::DOUBLE / k')}")
+def answer_sql_text(spark: SparkSession, d: str) -> DataFrame:
+    """The same as SQL text: the analysed plan gives keys, filter and aggregates, the sample takes the table's place."""
+    lines = lineitem_fixed(spark, d)
+    lines.createOrReplaceTempView("flat_lines")
+    pool = _pool(spark)
+    offline.prepare(pool, lines, LINE_ORDER, S1, [q.PRICING.group_by], samples=1, seed=SEED, kinds=())
+    return _rounded(answer_sql(spark, pool, _SQL), _FROM_SQL)
+
+
 @query("pool_claims", "SELECT c::INT AS claim, c::INT AS sid, (4 - c)::INT AS free_after FROM range(0, 5) u(c)")
 def pool_claims(spark: SparkSession, d: str) -> DataFrame:
     """Each claim takes a sample that no one has; what is left shrinks by one."""

@@ -8,7 +8,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .. import functions, sources, streaming
+from .. import functions, operators, sources, streaming
 from ..rng import uniform_sql
 from ..tables import load
 from .registry import query
@@ -100,25 +100,24 @@ def join_anti(spark: SparkSession, d: str) -> DataFrame:
 @query("join_range", "SELECT a.event_id, b.event_id AS other FROM events a JOIN events b ON a.event_type = b.event_type AND b.event_id > a.event_id AND b.event_id <= a.event_id + 10")
 def join_range(spark: SparkSession, d: str) -> DataFrame:
     """Ids within a distance: an equi-join on buckets as wide as the distance and their neighbours, then the range."""
-    events = _events(spark, d).select("event_id", "event_type", F.floor(F.col("event_id") / 10).alias("b"))
-    left = events.withColumn("b", F.explode(F.array("b", F.col("b") + 1)))
-    right = events.withColumnRenamed("event_id", "other")
-    return left.join(right, ["event_type", "b"]).where("other > event_id AND other <= event_id + 10").select("event_id", "other")
+    left = _events(spark, d).select("event_id", "event_type")
+    right = left.withColumnRenamed("event_id", "other")
+    return operators.range_join(left, right, ["event_type"], "event_id", "other", 10).select("event_id", "other")
 
 
 @query("join_asof", "SELECT a.event_id, max(b.event_id) AS click FROM events a LEFT JOIN events b ON b.user_id = a.user_id AND b.event_type = 'click' AND b.event_id <= a.event_id GROUP BY a.event_id")
 def join_asof(spark: SparkSession, d: str) -> DataFrame:
     """The last click of the user at or before each event: a scan in place of a theta join."""
-    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0)
-    click = F.when(F.col("event_type") == "click", F.col("event_id"))
-    return _events(spark, d).select("event_id", F.last(click, ignorenulls=True).over(w).alias("click"))
+    events = _events(spark, d).select("user_id", "event_id", "event_type")
+    clicks = events.where("event_type = 'click'").select("user_id", "event_id", F.col("event_id").alias("click"))
+    return operators.asof_join(events, clicks, ["user_id"], "event_id", "click").select("event_id", "click")
 
 
 @query("join_interval", "SELECT a.event_id, count(*) AS near FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts - INTERVAL 1 HOUR AND a.ts GROUP BY a.event_id")
 def join_interval(spark: SparkSession, d: str) -> DataFrame:
     """Events of the user in the hour up to each event: a range frame over time."""
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-3_600_000_000, 0)
-    return _events(spark, d).withColumn("ts", F.col("ts").cast("timestamp")).select("event_id", F.count("*").over(w).alias("near"))
+    timed = _events(spark, d).withColumn("ts", F.col("ts").cast("timestamp"))
+    return operators.count_within(timed, ["user_id"], F.unix_micros("ts"), 3_600_000_000, "near").select("event_id", "near")
 
 
 @query("join_outer", "SELECT n_nationkey, count(s_suppkey) AS n FROM nation FULL JOIN supplier ON s_nationkey = n_nationkey GROUP BY n_nationkey")

@@ -255,3 +255,27 @@ def test_fixed_shapes_do_not_depend_on_data(spark):
         assert slots.where("NOT is_real AND (k > 0 OR d > 0)").isEmpty()
         assert groups.where("is_real").count() == 2
     assert shapes[0] == shapes[1] == (40, 40, 8, 8)
+
+
+def test_sql_text_becomes_a_query(spark, lines):
+    from batchaqp.plans import parse
+
+    lines.createOrReplaceTempView("t_lines")
+    got = parse(spark, "SELECT returnflag, count(*) AS c, sum(qty * 2) AS s FROM t_lines WHERE qty > 3 AND linestatus = 'F' GROUP BY returnflag ORDER BY c")
+    assert got.group_by == ("returnflag",) and [a.kind for a in got.aggs] == ["count", "sum"]
+    want = spark.sql("SELECT returnflag, count(*) AS c, sum(qty * 2) AS s FROM t_lines WHERE qty > 3 AND linestatus = 'F' GROUP BY returnflag")
+    assert sorted(map(tuple, exact(lines, got).collect())) == sorted(map(tuple, want.collect()))
+    for text in ("SELECT max(qty) AS m FROM t_lines", "SELECT count(DISTINCT qty) AS m FROM t_lines", "SELECT qty FROM t_lines"):
+        with pytest.raises(Rejected):
+            parse(spark, text)
+
+
+def test_asof_and_range_joins(spark):
+    from batchaqp import operators
+
+    left = spark.createDataFrame([("a", 1), ("a", 5), ("b", 9)], "k string, t long")
+    right = spark.createDataFrame([("a", 2, 20), ("a", 5, 50), ("a", 6, 60)], "k string, t long, v long")
+    got = {(r["k"], r["t"]): r["v"] for r in operators.asof_join(left, right, ["k"], "t", "v").collect()}
+    assert got == {("a", 1): None, ("a", 5): 50, ("b", 9): None}
+    pairs = operators.range_join(left, right.withColumnRenamed("t", "u"), ["k"], "t", "u", 4).select("t", "u").collect()
+    assert sorted(map(tuple, pairs)) == [(1, 2), (1, 5), (5, 6)]
