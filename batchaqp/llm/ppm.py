@@ -149,6 +149,19 @@ def resolved(grams: DataFrame, order: int = ORDER) -> DataFrame:
     raise ValueError("order must be 0 or more")
 
 
+def _most_frequent(model: DataFrame) -> DataFrame:
+    """HEAD grams at most: those of the upper classes of counts. There are few classes, and no task sorts or sees all grams."""
+    level = F.floor(F.log2("n") * 16).cast("int")
+    sizes = sorted(((r["level"], r["count"]) for r in model.where("n > 0").groupBy(level.alias("level")).count().collect()), reverse=True)
+    taken, cut = 0, None
+    for at, size in sizes:
+        taken += size
+        if taken > HEAD:
+            break
+        cut = at
+    return model.where("n > 0").where(level >= cut if cut is not None else F.lit(False))
+
+
 class _Table:
     """Gathers values of 64-bit keys: open addressing, all keys at once."""
 
@@ -196,7 +209,7 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
     grams = checkpointed(gram_counts(source, order))
     model = checkpointed(resolved(grams, order))
     width = order + 2
-    top = model.orderBy(F.desc("n"), "gram").limit(HEAD).select("gram", "logp").toArrow()
+    top = _most_frequent(model).select("gram", "logp").toArrow()
     head, head_logp = np.array(top.column("gram"), np.int64), np.array(top.column("logp"), np.float64)
     by_gram = np.argsort(head)
     head, head_logp = head[by_gram], head_logp[by_gram]
