@@ -56,3 +56,10 @@ def words_sql(text: str = "text") -> str:
 
 def without_spaces_sql(text: str) -> str:
     return f"translate({text}, ' \\t\\n\\u000b\\u000c\\r', '')"
+
+
+def smallest(df: DataFrame, rank: Column, size: int, count: int) -> DataFrame:
+    """The ``size`` rows with the smallest ``rank``, a 64-bit hash. Of ``count`` rows only about twice as many are sorted, however many there are."""
+    share = 2.0 * (size + 100) / max(1, count)
+    few = df if share >= 1 else df.where(rank < F.lit(int(-(2**63) + share * 2**64)).cast("long"))
+    return few.orderBy(rank).limit(size)

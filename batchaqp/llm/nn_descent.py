@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import checkpointed
+from .common import checkpointed, smallest
 
 NEIGHBOURS, TREES, LEAF, SAMPLE, ROUNDS, MEETING, WIDTH = 32, 4, 256, 8192, 5, 64, 256
 
@@ -97,7 +97,7 @@ def _blocks(dealt: DataFrame, by: list[str], size: int) -> DataFrame:
 def first_graph(nodes: DataFrame, neighbours: int, trees: int, leaf: int, sample: int) -> DataFrame:
     """(v, u, d): for each class the nearest others in its leaves."""
     count = nodes.count()
-    chosen = nodes.select("vec").orderBy(F.xxhash64("vec")).limit(sample).collect()
+    chosen = smallest(nodes.select("vec"), F.xxhash64("vec"), sample, count).collect()
     points = np.array([r["vec"] for r in chosen], np.float32)
     forest = [Tree(points, int(leaf / 2 * len(points) / max(1, count)), seed) for seed in range(trees)] if count else []
 

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpointed, keyed, text_or_empty
+from .common import checkpointed, keyed, smallest, text_or_empty
 from .quality_rules import STOP_WORDS
 
 GOOD, BAD, ABSTAIN = 1, 0, 2
@@ -152,8 +152,9 @@ def scored(docs: DataFrame, threshold: float = THRESHOLD, sample: int = SAMPLE,
     labelled = cast.join(F.broadcast(known), "pattern")
     rank = F.xxhash64("doc_id", "text_key")
     chosen = None
-    for side in ("weak_label >= 0.9", "weak_label <= 0.1"):
-        part = labelled.where(side).select("doc_id", "text_key", "weak_label").distinct().orderBy(rank).limit(sample)
+    for side, votes_so in (("weak_label >= 0.9", posterior >= 0.9), ("weak_label <= 0.1", posterior <= 0.1)):
+        rows = labelled.where(side).select("doc_id", "text_key", "weak_label")
+        part = smallest(rows, rank, 2 * sample, int(counts[votes_so].sum())).distinct().orderBy(rank).limit(sample)
         chosen = part if chosen is None else chosen.unionByName(part)
     chosen = checkpointed(chosen)
     source = keyed(docs)
