@@ -49,6 +49,20 @@ def same_document(a: DataFrame, b: DataFrame) -> Column:
     return a["doc_id"].eqNullSafe(b["doc_id"]) & (a["text_key"] == b["text_key"])
 
 
+def smallest_row() -> Column:
+    """Aggregate over rows of :func:`keyed`: (none, doc_id, text_key) of the first by doc_id (null last), then text_key."""
+    return F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_key"))
+
+
+def rows_of(docs: DataFrame, chosen: DataFrame) -> DataFrame:
+    """The row of ``docs`` for each ``one`` (doc_id, text_key) of ``chosen``; of several rows equal in both, the same one at every run."""
+    row, all_columns = F.struct(*[F.col(f"`{c}`") for c in docs.columns]), [F.col(f"`{c}`") for c in docs.columns]
+    left = docs.select(row.alias("__row"), F.xxhash64(*all_columns).alias("__hash"), F.col("doc_id").cast("long").alias("__id"), F.xxhash64(text_or_empty()).alias("__key"))
+    ones = chosen.selectExpr("one.doc_id AS __one_id", "one.text_key AS __one_key")
+    found = left.join(ones, F.col("__id").eqNullSafe(F.col("__one_id")) & (F.col("__key") == F.col("__one_key")))
+    return found.groupBy("__id", "__key").agg(F.min_by("__row", "__hash").alias("__row")).select("__row.*")
+
+
 def words_sql(text: str = "text") -> str:
     """SQL for the array of words of a text; no word is empty."""
     return f"array_remove(split(translate({text}, '\\t\\n\\u000b\\u000c\\r', '     '), ' '), '')"

@@ -1,5 +1,7 @@
 """The pipeline's stages: what each keeps and returns, and the whole against its parts."""
 
+import random
+
 import pytest
 
 from .test_llm import SCHEMA, check_places, odd_rows
@@ -43,3 +45,37 @@ def test_decisions_take_effect(spark, stages):
     assert {r["doc_id"] for r in near.collect()} >= {1} and near.where("doc_id = 2").isEmpty()
     masked = {r["doc_id"]: r for r in stages["pii"](spark, docs, "").collect()}
     assert "[EMAIL]" in masked[1]["text"] and "a.b@" not in masked[1]["text"] and masked[1]["n_chars"] == len(masked[1]["text"])
+
+
+def shingles_of(text):
+    words = text.lower().split()
+    return {tuple(words[k : k + 5]) for k in range(max(1, len(words) - 4))}
+
+
+def alike(a, b):
+    a, b = shingles_of(a), shingles_of(b)
+    return len(a & b) / len(a | b) >= 0.8
+
+
+def test_edited_copies_go(spark, stages):
+    rng = random.Random(3)
+    rows, gone = [], set()
+    for k in range(40):
+        words = [f"w{rng.randrange(4000)}" for _ in range(rng.choice([80, 200, 600, 2000]))]
+        rows.append((1000 + k, " ".join(words), "en", "s", 1))
+        for at in rng.sample(range(5, len(words) - 5), max(1, len(words) // 80)):
+            words[at] = "edited"
+        rows.append((2000 + k, " ".join(words), "en", "s", 1))
+        assert alike(rows[-2][1], rows[-1][1])
+        gone.add(2000 + k)
+        rows.append((3000 + k, " ".join(words[: len(words) // 2] + [f"x{rng.randrange(4000)}" for _ in range(len(words) // 2)]), "en", "s", 1))
+        assert not alike(rows[-3][1], rows[-1][1])
+    kept = [r["doc_id"] for r in stages["simhash_near_dedup"](spark, spark.createDataFrame(rows, SCHEMA), "").collect()]
+    assert sorted(kept) == [r[0] for r in sorted(rows) if r[0] not in gone]
+
+
+def test_large_near_copy_group_leaves_one(spark, stages):
+    rng = random.Random(4)
+    words = [f"w{k}" for k in range(300)]
+    rows = [(k, " ".join(["edited" if j == at else w for j, w in enumerate(words)]), "en", "s", 1) for k, at in enumerate(rng.sample(range(300), 120))]
+    assert [r["doc_id"] for r in stages["simhash_near_dedup"](spark, spark.createDataFrame(rows, SCHEMA), "").collect()] == [0]
