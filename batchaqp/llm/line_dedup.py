@@ -5,6 +5,9 @@ occurs twice has a selected line in common at the same place. Selected lines are
 places or more, the match is extended to the windows around it, both ways. Of equal windows the first by (doc_id, line) stays and
 the lines of later ones go. Windows overlap, so together they cover each later repeated run from end to end.
 
+With ``alone``, a line of at least that many words is a window of its own too, so a long line that is repeated between different
+neighbours goes as well; and a document of fewer lines than a run is one window, equal only to another such document as a whole.
+
 Defined cases: lines end at \\n and are compared without surrounding spaces; blank lines belong to no run and always stay; null text is the
 empty text; rows with equal doc_id and text are one document and get the same result; null doc_ids come first; a document whose lines all
 go keeps its row with an empty text; other columns are kept as they are.
@@ -15,16 +18,24 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpointed, keyed
+from .common import checkpointed, keyed, words_sql
 from .quality_rules import let
 from .repeats import later_occurrences, rewritten
 
 RUN = 2
+#: Words from which a line repeated by itself is no chance, for callers that take single lines.
+ALONE = 10
+
+
+def _window(place: str, lines: str, chosen: str, content: str) -> str:
+    """SQL for a window that is its own choice."""
+    return f"struct({place} AS place, {lines} AS lines, struct({chosen} AS h, -({place}) AS at) AS chosen, xxhash64({content}) AS k1, xxhash64('alone', {content}) AS k2)"
 
 
-def windows(docs: DataFrame, run: int = RUN) -> DataFrame:
+def windows(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
     """A row for each window of lines: doc_id, text_key, place, lines (their numbers), chosen (hash), chosen_at, k1 and k2 (content)."""
-    lines = "filter(transform(split(text, '\\n'), (l, i) -> struct(i AS i, xxhash64(trim(l)) AS h, trim(l) <> '' AS some)), x -> x.some)"
+    many = "" if alone is None else f", size({words_sql('l')}) >= {alone} AS many"
+    lines = f"filter(transform(split(text, '\\n'), (l, i) -> struct(i AS i, xxhash64(trim(l)) AS h, trim(l) <> '' AS some{many})), x -> x.some)"
     members = ", ".join(f"ls[s + {k}].h" for k in range(run))
     options = ", ".join(f"struct(ls[s + {k}].h AS h, -(s + {k}) AS at)" for k in range(run))
     window = (
@@ -32,13 +43,18 @@ def windows(docs: DataFrame, run: int = RUN) -> DataFrame:
         f" xxhash64({members}) AS k1, xxhash64({run}, {members}) AS k2)"
     )
     every = f"CASE WHEN size(ls) >= {run} THEN transform(sequence(0, size(ls) - {run}), s -> {window}) END"
+    if alone is not None:
+        spots = "filter(transform(ls, (x, i) -> struct(x AS x, i AS i)), y -> y.x.many)"
+        single = f"transform({spots}, y -> {_window('y.i', 'array(y.x.i)', 'y.x.h', '1, y.x.h')})"
+        whole = f"array({_window('0', 'transform(ls, x -> x.i)', 'ls[0].h', "'whole', transform(ls, x -> x.h)")})"
+        every = f"concat(coalesce({every}, array()), {single}, CASE WHEN size(ls) BETWEEN 1 AND {run - 1} THEN {whole} ELSE array() END)"
     rows = keyed(docs).select("doc_id", "text_key", F.explode(F.expr(let("ls", lines, every))).alias("w"))
     return rows.selectExpr("doc_id", "text_key", "w.place", "w.lines", "w.chosen.h AS chosen", "-w.chosen.at AS chosen_at", "w.k1", "w.k2")
 
 
-def later_runs(docs: DataFrame, run: int = RUN) -> DataFrame:
+def later_runs(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
     """(doc_id, text_key, removed): sorted numbers of the lines that later repeated runs cover, for documents that have such."""
-    rows = checkpointed(windows(docs, run))
+    rows = checkpointed(windows(docs, run, alone))
     place = F.xxhash64("doc_id", "text_key", "chosen_at")
     shared = checkpointed(rows.groupBy("chosen").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a <> b").select("chosen"))
     extended = rows.join(shared, "chosen").drop("chosen", "chosen_at")
@@ -46,7 +62,7 @@ def later_runs(docs: DataFrame, run: int = RUN) -> DataFrame:
     return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("lines")))).alias("removed"))
 
 
-def dedup_lines(docs: DataFrame, run: int = RUN) -> DataFrame:
+def dedup_lines(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
     """``docs`` with later repeated runs out of text, and removed_lines (numbers of the lines taken, from 0)."""
     kept = "array_join(transform(array_except(sequence(0, size(split(x.text, '\\n')) - 1), d.removed), i -> l[i]), '\\n')"
-    return rewritten(docs, later_runs(docs, run), let("l", "split(x.text, '\\n')", kept), {"removed_lines": "coalesce(d.removed, array())"})
+    return rewritten(docs, later_runs(docs, run, alone), let("l", "split(x.text, '\\n')", kept), {"removed_lines": "coalesce(d.removed, array())"})

@@ -79,3 +79,17 @@ def test_large_near_copy_group_leaves_one(spark, stages):
     words = [f"w{k}" for k in range(300)]
     rows = [(k, " ".join(["edited" if j == at else w for j, w in enumerate(words)]), "en", "s", 1) for k, at in enumerate(rng.sample(range(300), 120))]
     assert [r["doc_id"] for r in stages["simhash_near_dedup"](spark, spark.createDataFrame(rows, SCHEMA), "").collect()] == [0]
+
+
+def test_long_lines_go_between_different_neighbours(spark, stages):
+    passage = " ".join(f"passage{k}" for k in range(50))
+    rows = [
+        (1, f"first above\n{passage}\nfirst below\nYes.", "en", "s", 1),
+        (2, f"second above\n {passage}\nsecond below\nYes.\nsecond end", "en", "s", 1),
+        (3, passage, "en", "s", 1),
+        (4, "one short line", "en", "s", 1),
+        (5, "\none short line ", "en", "s", 1),
+        (6, "other words\none short line\nmore words", "en", "s", 1),
+    ]
+    texts = {r["doc_id"]: r["text"] for r in stages["line_dedup"](spark, spark.createDataFrame(rows, SCHEMA), "").collect()}
+    assert texts == {1: rows[0][1], 2: "second above\nsecond below\nYes.\nsecond end", 3: "", 4: "one short line", 5: "", 6: rows[5][1]}
