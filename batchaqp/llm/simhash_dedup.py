@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpointed, text_or_empty
+from .common import checkpointed, keyed, rows_of, smallest_row
 from .components import components
 
 SEED = 42
@@ -43,14 +43,13 @@ def fingerprint(text: str, width: int) -> int:
 
 
 def fingerprints(docs: DataFrame, width: int = 3) -> DataFrame:
-    """(doc_id, fp) for each row; narrow."""
+    """(doc_id, text_key, fp) for each row; narrow."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             yield pd.DataFrame({"doc_id": batch["doc_id"], "fp": np.array([fingerprint(t, width) for t in batch["text"]], dtype="i8")})
 
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-    return slim.mapInArrow(_arrow(run), "doc_id long, fp long")
+    return keyed(docs).mapInArrow(_arrow(run), "doc_id long, text_key long, fp long")
 
 
 def _arrow(run):
@@ -61,7 +60,7 @@ def _arrow(run):
         for batch in batches:
             texts = pd.DataFrame({"doc_id": 0, "text": batch.column("text").to_pylist()})
             out = next(iter(run([texts])))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out["fp"].to_numpy())], names=["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_key"), pa.array(out["fp"].to_numpy())], names=["doc_id", "text_key", "fp"])
 
     return convert
 
@@ -106,19 +105,22 @@ def _bits_outside(mask: int) -> Column:
     return F.array(*[_literal(x) for x in free])
 
 
+def _grouped(rows: DataFrame, bits: int) -> DataFrame:
+    """(fp, first, root) for each fingerprint: its smallest row and its component."""
+    classes = rows.groupBy("fp").agg(smallest_row().alias("first"))
+    linked = components(links(classes.select("fp"), bits))
+    return classes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
+
+
 def simhash_components(docs: DataFrame, width: int = 3, bits: int = 2) -> DataFrame:
     """(doc_id, fp, component_id) for each row."""
     rows = checkpointed(fingerprints(docs, width))
-    classes = rows.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
-    linked = components(links(classes.select("fp"), bits))
-    grouped = classes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
-    ids = grouped.groupBy("root").agg(F.min("first_id").alias("component_id"))
+    grouped = _grouped(rows, bits)
+    ids = grouped.groupBy("root").agg(F.min("first").getField("doc_id").alias("component_id"))
     return rows.join(grouped.join(ids, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
 def one_of_each(docs: DataFrame, width: int = 3, bits: int = 2) -> DataFrame:
-    """The rows of ``docs`` that stand for their component: the one with its smallest doc_id; of repeated rows only one."""
-    columns = docs.columns
-    kept = simhash_components(docs, width, bits).where("doc_id <=> component_id").groupBy("doc_id").agg(F.count("*").alias("n")).drop("n")
-    chosen = docs.join(kept.withColumnRenamed("doc_id", "__kept_id"), F.col("doc_id").eqNullSafe(F.col("__kept_id"))).select(columns)
-    return chosen.dropDuplicates(["doc_id"]).select(columns)
+    """The rows of ``docs`` that stand for their component: one each, with the smallest doc_id (null last), then text_key."""
+    grouped = _grouped(checkpointed(fingerprints(docs, width)), bits)
+    return rows_of(docs, grouped.groupBy("root").agg(F.min("first").alias("one")))

@@ -4,6 +4,8 @@ import random
 
 import pytest
 
+from batchaqp.llm import simhash_dedup
+
 from .test_llm import SCHEMA, check_places, odd_rows
 
 
@@ -93,3 +95,16 @@ def test_long_lines_go_between_different_neighbours(spark, stages):
     ]
     texts = {r["doc_id"]: r["text"] for r in stages["line_dedup"](spark, spark.createDataFrame(rows, SCHEMA), "").collect()}
     assert texts == {1: rows[0][1], 2: "second above\nsecond below\nYes.\nsecond end", 3: "", 4: "one short line", 5: "", 6: rows[5][1]}
+
+
+def test_null_and_repeated_ids_lose_no_group(spark, stages):
+    rng = random.Random(5)
+    texts = [" ".join(f"w{rng.randrange(4000)}" for _ in range(100)) for _ in range(6)]
+    # texts 0 and 1 share id 7, 2 and 3 have none, 4 stands under 9 only as a copy of 3's row, 5 under 7 as a copy of id 1
+    rows = [(7, texts[0], "en", "a", 1), (7, texts[1], "en", "a", 1), (None, texts[2], "en", "b", 2), (None, texts[3], "en", "b", 2)]
+    rows += [(7, texts[5], "en", "c", 3), (1, texts[5], "en", "c", 3), (None, texts[4], "en", "d", 4), (9, texts[4], "en", "d", 4), (9, texts[4], "en", "e", 5)]
+    docs = spark.createDataFrame(rows, SCHEMA).repartition(3)
+    want = sorted([(7, texts[0]), (7, texts[1]), (0, texts[2]), (0, texts[3]), (1, texts[5]), (9, texts[4])])
+    for dedup in (simhash_dedup.one_of_each, lambda d: stages["simhash_near_dedup"](spark, d, "")):
+        found = {tuple(sorted((r["doc_id"] or 0, r["text"]) for r in dedup(docs.repartition(k)).collect())) for k in (1, 3)}
+        assert found == {tuple(want)}
