@@ -1,12 +1,13 @@
 """Line dedup by winnowing over line hashes, in DataFrame functions alone.
 
-In every window of ``run`` lines the line with the smallest hash is selected (ties: the later), so any run of that many lines that
-occurs twice has a selected line in common at the same place. Selected lines are counted over all documents; where one occurs at two
-places or more, the match is extended to the windows around it, both ways. Of equal windows the first by (doc_id, line) stays and
-the lines of later ones go. Windows overlap, so together they cover each later repeated run from end to end.
+In every window of ``run`` lines the line with the smallest hash is selected (ties: the later). Selected lines alone are fingerprints, a row
+each: any run of that many lines that occurs twice has a fingerprint in common at the same place of the run. Fingerprints that occur at
+one place only go no further. The positions of the others are joined, and each match is extended both ways over the neighbouring hashes
+that a fingerprint carries: where they equal those around an earlier position, the lines belong to a repeated run. Of equal runs the first
+by (doc_id, line) stays; the later ones, merged to their full length, go.
 
-With ``alone``, a line of at least that many words is a window of its own too, so a long line that is repeated between different
-neighbours goes as well; and a document of fewer lines than a run is one window, equal only to another such document as a whole.
+With ``alone``, a line of at least that many words is a fingerprint that needs no neighbours, so a long line that is repeated between
+different neighbours goes as well; and a document of fewer lines than a run is one run, equal only to another such document as a whole.
 
 Defined cases: lines end at \\n and are compared without surrounding spaces; blank lines belong to no run and always stay; null text is the
 empty text; rows with equal doc_id and text are one document and get the same result; null doc_ids come first; a document whose lines all
@@ -27,38 +28,50 @@ RUN = 2
 ALONE = 10
 
 
-def _window(place: str, lines: str, chosen: str, content: str) -> str:
-    """SQL for a window that is its own choice."""
-    return f"struct({place} AS place, {lines} AS lines, struct({chosen} AS h, -({place}) AS at) AS chosen, xxhash64({content}) AS k1, xxhash64('alone', {content}) AS k2)"
+def fingerprints(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
+    """A row for each selected line: doc_id, text_key, place (among lines with text), h (its hash), near (lines and hashes around it, as
+    far as a run through it can reach), own (its place in near), many (long enough alone), short (fewer lines than a run in all)."""
+    many = "false" if alone is None else f"size({words_sql('l')}) >= {alone}"
+    lines = f"filter(transform(split(text, '\\n'), (l, i) -> struct(i AS i, xxhash64(trim(l)) AS h, trim(l) <> '' AS some, {many} AS many)), x -> x.some)"
+    smallest = _smallest("ls", "s", run)
+    picked = f"CASE WHEN size(ls) >= {run} THEN transform(sequence(0, size(ls) - {run}), s -> {smallest}) WHEN size(ls) > 0 THEN array(0) ELSE array() END"
+    spots = "transform(filter(transform(ls, (x, i) -> struct(x.many AS many, i AS i)), y -> y.many), y -> y.i)"
+    places = f"array_distinct({picked if alone is None else f'concat({picked}, {spots})'})"
+    start = f"greatest(p - {run - 1}, 0)"
+    near = f"transform(slice(ls, {start} + 1, least(p + {run}, size(ls)) - {start}), x -> struct(x.i AS i, x.h AS h))"
+    row = f"struct(p AS place, ls[p].h AS h, {near} AS near, p - {start} AS own, ls[p].many AS many, size(ls) < {run} AS short)"
+    rows = keyed(docs).select("doc_id", "text_key", F.explode(F.expr(let("ls", lines, f"transform({places}, p -> {row})"))).alias("f"))
+    return rows.select("doc_id", "text_key", "f.*")
 
 
-def windows(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
-    """A row for each window of lines: doc_id, text_key, place, lines (their numbers), chosen (hash), chosen_at, k1 and k2 (content)."""
-    many = "" if alone is None else f", size({words_sql('l')}) >= {alone} AS many"
-    lines = f"filter(transform(split(text, '\\n'), (l, i) -> struct(i AS i, xxhash64(trim(l)) AS h, trim(l) <> '' AS some{many})), x -> x.some)"
-    members = ", ".join(f"ls[s + {k}].h" for k in range(run))
-    options = ", ".join(f"struct(ls[s + {k}].h AS h, -(s + {k}) AS at)" for k in range(run))
-    window = (
-        f"struct(s AS place, transform(slice(ls, s + 1, {run}), x -> x.i) AS lines, array_min(array({options})) AS chosen,"
-        f" xxhash64({members}) AS k1, xxhash64({run}, {members}) AS k2)"
-    )
-    every = f"CASE WHEN size(ls) >= {run} THEN transform(sequence(0, size(ls) - {run}), s -> {window}) END"
+def _smallest(lines: str, start: str, run: int) -> str:
+    """SQL for the place of the smallest hash among ``run`` lines from ``start``; of equal ones the last."""
+    return "-array_min(array(" + ", ".join(f"struct({lines}[{start} + {k}].h AS h, -({start} + {k}) AS at)" for k in range(run)) + ")).at"
+
+
+def extended(shared: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
+    """(doc_id, text_key, place, lines, k1, k2): the runs through each fingerprint, by the hashes of its neighbours.
+
+    A run is stated at the fingerprint that was selected in it, so it is stated once.
+    """
+    hashes = ", ".join(f"near[s + {k}].h" for k in range(run))
+    through = f"filter(sequence(0, size(near) - {run}), s -> {_smallest('near', 's', run)} = own)"
+    whole_run = f"struct(place - own + s AS place, transform(slice(near, s + 1, {run}), x -> x.i) AS lines, xxhash64({hashes}) AS k1, xxhash64({run}, {hashes}) AS k2)"
+    runs = f"CASE WHEN NOT short THEN transform({through}, s -> {whole_run}) ELSE array() END"
     if alone is not None:
-        spots = "filter(transform(ls, (x, i) -> struct(x AS x, i AS i)), y -> y.x.many)"
-        single = f"transform({spots}, y -> {_window('y.i', 'array(y.x.i)', 'y.x.h', '1, y.x.h')})"
-        whole = f"array({_window('0', 'transform(ls, x -> x.i)', 'ls[0].h', "'whole', transform(ls, x -> x.h)")})"
-        every = f"concat(coalesce({every}, array()), {single}, CASE WHEN size(ls) BETWEEN 1 AND {run - 1} THEN {whole} ELSE array() END)"
-    rows = keyed(docs).select("doc_id", "text_key", F.explode(F.expr(let("ls", lines, every))).alias("w"))
-    return rows.selectExpr("doc_id", "text_key", "w.place", "w.lines", "w.chosen.h AS chosen", "-w.chosen.at AS chosen_at", "w.k1", "w.k2")
+        single = "CASE WHEN many THEN array(struct(place AS place, array(near[own].i) AS lines, xxhash64('alone', h) AS k1, xxhash64(h, 'alone') AS k2)) ELSE array() END"
+        all_of_it = "transform(near, x -> x.h)"
+        whole = f"CASE WHEN short AND own = 0 THEN array(struct(place AS place, transform(near, x -> x.i) AS lines, xxhash64('whole', {all_of_it}) AS k1, xxhash64({all_of_it}, 'whole') AS k2)) ELSE array() END"
+        runs = f"concat({runs}, {single}, {whole})"
+    return shared.select("doc_id", "text_key", F.explode(F.expr(runs)).alias("r")).select("doc_id", "text_key", "r.*")
 
 
 def later_runs(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
     """(doc_id, text_key, removed): sorted numbers of the lines that later repeated runs cover, for documents that have such."""
-    rows = checkpointed(windows(docs, run, alone))
-    place = F.xxhash64("doc_id", "text_key", "chosen_at")
-    shared = checkpointed(rows.groupBy("chosen").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a <> b").select("chosen"))
-    extended = rows.join(shared, "chosen").drop("chosen", "chosen_at")
-    later = later_occurrences(extended)
+    marks = checkpointed(fingerprints(docs, run, alone))
+    place = F.xxhash64("doc_id", "text_key", "place")
+    repeated = checkpointed(marks.groupBy("h").agg(F.min(place).alias("a"), F.max(place).alias("b")).where("a <> b").select("h"))
+    later = later_occurrences(extended(marks.join(repeated, "h"), run, alone))
     return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("lines")))).alias("removed"))
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .line_dedup import RUN
+from .line_dedup import ALONE, RUN
 from .quality_rules import LEAST_WORDS, MOST_REPEATED_PERCENT, RULES, STOP_WORDS
 
 _SPACE = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
@@ -41,10 +41,15 @@ SELECT doc_id, n_words::BIGINT AS n_words, word_chars, n_symbols::BIGINT AS n_sy
 _LINE_WINNOWING = f"""
 WITH a AS (SELECT doc_id, coalesce(text, '') AS text, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
 l AS (SELECT doc_id, unnest(ls) AS line, generate_subscripts(ls, 1) - 1 AS i FROM a),
-n AS (SELECT doc_id, i, trim(line, ' ') AS line, row_number() OVER (PARTITION BY doc_id ORDER BY i) AS o FROM l WHERE trim(line, ' ') <> ''),
-w AS (SELECT x.doc_id, x.o, x.i AS i0, y.i AS i1, x.line AS l0, y.line AS l1 FROM n x JOIN n y ON x.doc_id = y.doc_id AND y.o = x.o + {RUN - 1}),
-f AS (SELECT *, row_number() OVER (PARTITION BY l0, l1 ORDER BY doc_id, o) AS k FROM w),
-r AS (SELECT DISTINCT doc_id, unnest([i0, i1]) AS i FROM f WHERE k > 1),
+n AS (SELECT doc_id, i, trim(line, ' ') AS line, row_number() OVER (PARTITION BY doc_id ORDER BY i) AS o, count(*) OVER (PARTITION BY doc_id) AS lines
+      FROM l WHERE trim(line, ' ') <> ''),
+w AS (SELECT doc_id, o, list(line) OVER v AS content, list(i) OVER v AS places FROM n
+      WINDOW v AS (PARTITION BY doc_id ORDER BY o ROWS BETWEEN CURRENT ROW AND {RUN - 1} FOLLOWING)),
+e AS (SELECT 'run' AS kind, doc_id, o, content, places FROM w WHERE len(places) = {RUN}
+      UNION ALL SELECT 'whole', doc_id, 1, list(line ORDER BY o), list(i ORDER BY o) FROM n WHERE lines < {RUN} GROUP BY doc_id
+      UNION ALL SELECT 'alone', doc_id, o, [line], [i] FROM n WHERE len(regexp_extract_all(line, '[^ \\t\\n\\x0B\\f\\r]+')) >= {ALONE}),
+f AS (SELECT *, row_number() OVER (PARTITION BY kind, content ORDER BY doc_id, o) AS k FROM e),
+r AS (SELECT DISTINCT doc_id, unnest(places) AS i FROM f WHERE k > 1),
 k AS (SELECT l.doc_id, string_agg(l.line, chr(10) ORDER BY l.i) AS text FROM l ANTI JOIN r USING (doc_id, i) GROUP BY l.doc_id),
 g AS (SELECT doc_id, list(i::INT ORDER BY i) AS removed_lines FROM r GROUP BY doc_id)
 SELECT a.doc_id, coalesce(k.text, '') AS text, coalesce(g.removed_lines, []) AS removed_lines

@@ -45,7 +45,7 @@ def op2_automaton_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_line_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return line_dedup.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), alone=line_dedup.ALONE)
 
 
 def op4_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -85,16 +85,19 @@ def test_quality_rules_stay_lazy_under_filters(docs):
 
 
 # --- line dedup ----------------------------------------------------------------------------------------------------
-def brute_lines(rows, run):
+def brute_lines(rows, run, alone=None):
     documents = sorted({(r[0], r[1] or "") for r in rows}, key=lambda x: (x[0] is not None, x[0] or 0, xxh(x[1])))
     seen, out = set(), {}
     for doc in documents:
         lines = [(i, x.strip(" ")) for i, x in enumerate(doc[1].split("\n")) if x.strip(" ")]
+        spans = [("run", lines[s : s + run]) for s in range(len(lines) - run + 1)]
+        if alone is not None:
+            spans += [("alone", [x]) for x in lines if len(words_of(x[1])) >= alone] + ([("whole", lines)] if 0 < len(lines) < run else [])
         gone = set()
-        for s in range(len(lines) - run + 1):
-            key = tuple(x for _, x in lines[s : s + run])
+        for kind, span in spans:
+            key = (kind, *(x for _, x in span))
             if key in seen:
-                gone |= {i for i, _ in lines[s : s + run]}
+                gone |= {i for i, _ in span}
             seen.add(key)
         out[doc] = ("\n".join(x for i, x in enumerate(doc[1].split("\n")) if i not in gone), sorted(gone))
     return out
@@ -105,10 +108,10 @@ def xxh(text):
     return h - (1 << 64) if h >> 63 else h
 
 
-@pytest.mark.parametrize("run", [1, 2, 3])
-def test_line_dedup(docs, run):
-    want = brute_lines(odd_rows(), run)
-    got = line_dedup.dedup_lines(docs, run)
+@pytest.mark.parametrize("run,alone", [(1, None), (2, None), (3, None), (2, 9), (4, 8)])
+def test_line_dedup(docs, run, alone):
+    want = brute_lines(odd_rows(), run, alone)
+    got = line_dedup.dedup_lines(docs, run, alone)
     assert set(docs.columns) < set(got.columns)
     rows = got.collect()
     assert len(rows) == len(odd_rows())
@@ -119,6 +122,15 @@ def test_line_dedup(docs, run):
     assert Counter((r["doc_id"], r["text"], tuple(r["removed_lines"])) for r in rows) == expected
 
 
+def test_only_selected_lines_are_sent(docs):
+    """Fingerprints thin out as runs grow, and every run has one."""
+    lines = len({(d, t, i) for d, t, *_ in odd_rows() for i, x in enumerate((t or "").split("\n")) if x.strip(" ")})
+    sent = [line_dedup.fingerprints(docs, run).select("doc_id", "text_key", "place").distinct().count() for run in (1, 2, 4, 6)]
+    assert sent[0] == lines > sent[1] > sent[2] > sent[3] > 0
+    for r in line_dedup.fingerprints(docs, 3).where("NOT short").collect():
+        assert r["near"][r["own"]]["h"] == r["h"] and 3 <= len(r["near"]) <= 5
+
+
 def test_line_dedup_is_native(docs, empty):
     plan = line_dedup.dedup_lines(docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and line_dedup.dedup_lines(empty).count() == 0
