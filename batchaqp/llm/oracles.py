@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from . import substring_dedup
 from .line_dedup import ALONE, RUN
 from .quality_rules import LEAST_WORDS, MOST_REPEATED_PERCENT, RULES, STOP_WORDS
 
@@ -55,4 +56,25 @@ g AS (SELECT doc_id, list(i::INT ORDER BY i) AS removed_lines FROM r GROUP BY do
 SELECT a.doc_id, coalesce(k.text, '') AS text, coalesce(g.removed_lines, []) AS removed_lines
 FROM a LEFT JOIN k USING (doc_id) LEFT JOIN g USING (doc_id)"""
 
-ORACLES = {"op3_line_winnowing": _LINE_WINNOWING, "op8_quality_rules": _quality_rules()}
+_GAP, _SENTENCE = "[ \\t\\n\\x0B\\f\\r.!?]*", "[^ \\t\\n\\x0B\\f\\r.!?][^\\n.!?]*[.!?]*"
+
+_UNIT_HASH = f"""
+WITH a AS (SELECT doc_id, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '({_GAP})({_SENTENCE})', 1) AS gaps,
+        regexp_extract_all(coalesce(text, ''), '({_GAP})({_SENTENCE})', 2) AS parts FROM documents),
+s AS (SELECT doc_id, unnest(gaps) AS gap, unnest(parts) AS part, generate_subscripts(parts, 1) AS i FROM a),
+p AS (SELECT doc_id, i, gap, part, (sum(length(gap) + length(part)) OVER w)::BIGINT AS stop, lower(array_to_string(regexp_extract_all(part, '[^ \\t\\n\\x0B\\f\\r]+'), ' ')) AS words,
+        len(regexp_extract_all(part, '[^ \\t\\n\\x0B\\f\\r]+')) AS size FROM s WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
+t AS (SELECT *, sum(size) OVER (PARTITION BY doc_id) AS total,
+        coalesce(sum((size >= {substring_dedup.LEAST_WORDS})::INT) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS closed FROM p),
+u AS (SELECT doc_id, total < {substring_dedup.RUN_WORDS} AS short, CASE WHEN total < {substring_dedup.RUN_WORDS} THEN 0 ELSE closed END AS unit, string_agg(words, ' ' ORDER BY i) AS words,
+        sum(size) AS size, min(stop - length(part)) AS start, max(stop) AS stop FROM t GROUP BY ALL),
+f AS (SELECT *, row_number() OVER (PARTITION BY short, words ORDER BY doc_id, unit) AS k FROM u),
+r AS (SELECT *, unit - row_number() OVER (PARTITION BY doc_id ORDER BY unit) AS run FROM f WHERE k > 1),
+g AS (SELECT doc_id, min(start) AS start, max(stop) AS stop FROM r GROUP BY doc_id, run HAVING bool_or(short) OR sum(size) >= {substring_dedup.RUN_WORDS}),
+h AS (SELECT doc_id, start, stop, lag(stop, 1, 0) OVER (PARTITION BY doc_id ORDER BY start) AS free FROM g),
+k AS (SELECT doc_id, string_agg(CASE WHEN free > 0 THEN ltrim(substr(text, free + 1, start - free), ' ' || chr(9)) ELSE substr(text, 1, start) END, '' ORDER BY start) AS kept,
+        max(stop) AS last, list(start::BIGINT || ':' || stop::BIGINT ORDER BY start) AS spans FROM h JOIN a USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, CASE WHEN last IS NULL THEN text ELSE kept || ltrim(substr(text, last + 1), ' ' || chr(9)) END AS text, coalesce(spans, []) AS removed_spans
+FROM a LEFT JOIN k USING (doc_id)"""
+
+ORACLES = {"op3_line_winnowing": _LINE_WINNOWING, "op10_unit_hash_dedup": _UNIT_HASH, "op8_quality_rules": _quality_rules()}

@@ -1,12 +1,13 @@
 """Substring dedup: texts are cut into units, unit digests are grouped over all documents, all but the first occurrence go.
 
-Units are lines, paragraphs (ended by an empty line), or the sentences of lines, which also find passages inside a line. They are
-compared lower-cased with white space collapsed. A unit of fewer than ``least_words`` words is common by chance, so it is compared together
-with its neighbours: inside a passage that repeats it goes, elsewhere it stays. A unit's offsets in the original text are
-in code points, end exclusive, and removed spans keep them; adjacent removed units make one span.
+Units are lines, paragraphs (ended by an empty line), or lines that are broken after each sentence, which also finds passages inside a
+line. They are compared lower-cased with white space collapsed. A unit of fewer than ``least_words`` words is joined with what follows it. Units
+that occur earlier go where they make a run of at least ``run_words`` words: a single sentence or stock phrase that documents share is left
+alone, a passage isn't. Offsets are code points of the original text, end exclusive; a removed span is a whole run.
 
 Defined cases: null text is the empty text; rows with equal doc_id and text are one document and get the same result; the earliest
-occurrence is by doc_id (null first), then place; a document whose units all go keeps its row with an empty text; other columns stay.
+occurrence is by doc_id (null first), then place; a text of fewer than ``run_words`` words in all goes only as a copy of another as a
+whole; a document whose units all go keeps its row with an empty text; other columns stay.
 """
 
 from __future__ import annotations
@@ -17,65 +18,76 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
 from .common import keyed
 from .repeats import later_occurrences, rewritten
 
-#: Patterns of units; what they leave out is white space between units.
-UNITS = {"line": r"[^\n]+", "paragraph": r"[^\n]+(?:\n[^\n]+)*", "sentence": r"[^\s.!?][^\n.!?]*+[.!?]*+"}
-LEAST_WORDS = 8
+#: Patterns of units; what they leave out is white space (of ASCII) between units.
+_SPACE = r" \t\n\x0b\x0c\r"
+UNITS = {"line": rf"[^{_SPACE}][^\n]*+", "paragraph": rf"[^{_SPACE}][^\n]*+(?:\n[^\n]+)*+", "sentence": rf"[^{_SPACE}.!?][^\n.!?]*+[.!?]*+"}
+#: A unit of fewer words is joined with what follows; runs of repeated units of fewer words stay.
+LEAST_WORDS, RUN_WORDS = 8, 25
 
 
-def units(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS) -> DataFrame:
-    """A row for each unit: doc_id, text_key, place (its start), stop, k1 and k2 (digest); narrow."""
+def joined(parts: list[tuple[int, int, list[str]]], least_words: int) -> list[tuple[int, int, list[str]]]:
+    """Units of ``least_words`` words or more, but for the last: each ends with the first part that is that long by itself.
+
+    Where a unit ends depends on the part there alone, so a passage is cut alike wherever it stands.
+    """
+    out: list[tuple[int, int, list[str]]] = []
+    open_at, words = None, []
+    for start, stop, more in parts:
+        open_at = start if open_at is None else open_at
+        words = words + more if words else more
+        if len(more) >= least_words:
+            out.append((open_at, stop, words))
+            open_at, words = None, []
+    if open_at is not None:
+        out.append((open_at, parts[-1][1], words))
+    return out
+
+
+def units(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS, run_words: int = RUN_WORDS) -> DataFrame:
+    """A row for each unit: doc_id, text_key, place (its number, its words), span (start, stop), k1 and k2 (digest); narrow.
+
+    Pairs are packed into a long, 32 bits each. A text of fewer than ``run_words`` words is one unit, equal only to another such text.
+    """
     found = re.compile(UNITS[unit]).finditer
-    names = ["doc_id", "text_key", "place", "stop", "k1", "k2"]
+    names = ["doc_id", "text_key", "place", "span", "k1", "k2"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows: list[tuple] = []
             for doc_id, key, text in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "text_key", "text"))):
                 parts = [(*m.span(), m[0].lower().split()) for m in found(text)]
-                for (start, stop, _), content in zip(parts, contents([p[2] for p in parts], least_words)):
-                    if content is not None:
-                        digest = xxhash.xxh3_128_digest(content.encode("utf-8", "surrogatepass"))
-                        rows.append((doc_id, key, start, stop, *struct.unpack(">qq", digest)))
+                total = sum(len(p[2]) for p in parts)
+                if 0 < total < run_words:
+                    cut = [(parts[0][0], parts[-1][1], ["\x1f", *(w for p in parts for w in p[2])])]
+                else:
+                    cut = joined(parts, least_words)
+                for number, (start, stop, words) in enumerate(cut):
+                    size = run_words if total < run_words else len(words)
+                    digest = xxhash.xxh3_128_digest(" ".join(words).encode("utf-8", "surrogatepass"))
+                    rows.append((doc_id, key, number << 32 | size, start << 32 | stop, *struct.unpack(">qq", digest)))
             columns = list(zip(*rows)) or [()] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=names)
 
     return keyed(docs).mapInArrow(run, ", ".join(f"{n} long" for n in names))
 
 
-def contents(parts: list[list[str]], least_words: int) -> list[str | None]:
-    """What each unit is compared by: its words, or for a short one the words of its neighbourhood and its place there.
-
-    A neighbourhood grows by a unit on each side until it has ``least_words`` words. None: the text as a whole has fewer.
-    """
-    out: list[str | None] = []
-    for k, words in enumerate(parts):
-        if len(words) >= least_words:
-            out.append(" ".join(words))
-            continue
-        low, high, total = k, k, len(words)
-        while total < least_words and (low > 0 or high < len(parts) - 1):
-            if low > 0:
-                low -= 1
-                total += len(parts[low])
-            if high < len(parts) - 1:
-                high += 1
-                total += len(parts[high])
-        out.append(f"{k - low}\x1f" + "\x1f".join(" ".join(p) for p in parts[low : high + 1]) if total >= least_words else None)
-    return out
-
-
-def later_spans(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS) -> DataFrame:
-    """(doc_id, text_key, removed): sorted [start, stop) spans of units that occur earlier, for documents that have such."""
-    later = later_occurrences(units(docs, unit, least_words))
-    span = F.struct(F.col("place").alias("start"), "stop")
-    return later.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_set(span)).alias("removed"))
+def later_spans(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS, run_words: int = RUN_WORDS) -> DataFrame:
+    """(doc_id, text_key, removed): sorted [start, stop) spans of runs of units that occur earlier, for documents that have such."""
+    low = F.lit((1 << 32) - 1)
+    later = later_occurrences(units(docs, unit, least_words, run_words)).select("doc_id", "text_key", F.shiftright("place", 32).alias("number"), F.col("place").bitwiseAND(low).alias("words"), "span").distinct()
+    # neighbours in a run have the same distance from their rank; a document's own units are all that a window holds
+    rank = F.row_number().over(Window.partitionBy("doc_id", "text_key").orderBy("number"))
+    runs = later.withColumn("run", F.col("number") - rank).groupBy("doc_id", "text_key", "run").agg(F.sum("words").alias("words"), F.min("span").alias("first"), F.max("span").alias("last"))
+    long_enough = runs.where(F.col("words") >= run_words)
+    span = F.struct(F.shiftright("first", 32).alias("start"), F.col("last").bitwiseAND(low).alias("stop"))
+    return long_enough.groupBy("doc_id", "text_key").agg(F.sort_array(F.collect_list(span)).alias("removed"))
 
 
 @F.udf(StringType(), useArrow=True)
@@ -92,9 +104,9 @@ def without(text, spans):
     return "".join(out) + text[at:]
 
 
-def dedup_substrings(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS) -> DataFrame:
+def dedup_substrings(docs: DataFrame, unit: str = "sentence", least_words: int = LEAST_WORDS, run_words: int = RUN_WORDS) -> DataFrame:
     """``docs`` with later occurrences out of text, and removed_spans (array of start, stop in the original text)."""
     empty = "cast(array() AS array<struct<start: bigint, stop: bigint>>)"
-    marked = rewritten(docs, later_spans(docs, unit, least_words), "x.text", {"removed_spans": f"coalesce(d.removed, {empty})"})
+    marked = rewritten(docs, later_spans(docs, unit, least_words, run_words), "x.text", {"removed_spans": f"coalesce(d.removed, {empty})"})
     cut = F.when(F.size("removed_spans") > 0, without("text", "removed_spans")).otherwise(F.col("text"))
     return marked.select(*[cut.alias(c) if c == "text" else F.col(f"`{c}`") for c in marked.columns])

@@ -137,24 +137,30 @@ def test_line_dedup_is_native(docs, empty):
 
 
 # --- substring dedup -----------------------------------------------------------------------------------------------
-@pytest.mark.parametrize("unit", ["line", "paragraph", "sentence"])
-def test_substring_dedup(docs, empty, unit):
+@pytest.mark.parametrize("unit,least,run", [("line", 4, 8), ("paragraph", 1, 1), ("sentence", 4, 10), ("sentence", 8, 25)])
+def test_substring_dedup(docs, empty, unit, least, run):
     found = re.compile(substring_dedup.UNITS[unit]).finditer
     documents = sorted({(r[0], r[1] or "") for r in odd_rows()}, key=lambda x: (x[0] is not None, x[0] or 0, xxh(x[1])))
     seen, spans = set(), defaultdict(list)
     for doc in documents:
-        parts = [(m.span(), tuple(m[0].lower().split())) for m in found(doc[1])]
-        for k, (span, ws) in enumerate(parts):
-            reach = 0
-            while len(ws) < 4 and sum(len(p) for _, p in parts[max(0, k - reach) : k + reach + 1]) < 4 and reach < len(parts):
-                reach += 1
-            near = parts[max(0, k - reach) : k + reach + 1]
-            if sum(len(p) for _, p in near) >= 4:
-                content = (min(k, reach), *(p for _, p in near))
-                if content in seen:
-                    spans[doc].append(span)
+        parts = [(m.start(), m.end(), m[0].lower().split()) for m in found(doc[1])]
+        total, cut = sum(len(p[2]) for p in parts), [[]]
+        for k, part in enumerate(parts):
+            cut[-1].append(part)
+            if total >= run and len(part[2]) >= least and k + 1 < len(parts):
+                cut.append([])
+        chain = []
+        for unit_parts in [*cut, []]:
+            content = (total < run, *(w for p in unit_parts for w in p[2]))
+            if unit_parts and content in seen:
+                chain += unit_parts
+            else:
+                if chain and (total < run or sum(len(p[2]) for p in chain) >= run):
+                    spans[doc].append((chain[0][0], chain[-1][1]))
+                chain = []
+            if unit_parts:
                 seen.add(content)
-    rows = substring_dedup.dedup_substrings(docs, unit, 4).collect()
+    rows = substring_dedup.dedup_substrings(docs, unit, least, run).collect()
     assert len(rows) == len(odd_rows())
     originals = Counter((r[0], r[1] or "") for r in odd_rows())
     by_spans = Counter((r["doc_id"], tuple((s["start"], s["stop"]) for s in r["removed_spans"])) for r in rows)
@@ -163,10 +169,17 @@ def test_substring_dedup(docs, empty, unit):
 
 
 def test_short_units_go_with_their_passage(spark):
-    passage = "It rained. All of the people in the town stayed at home that day. No one came. They read. Then the sun came out again over all the roofs. Good."
-    df = spark.createDataFrame([(0, f"Alpha one. {passage} Omega one."), (1, f"Beta two. {passage} Psi two."), (2, "No one came. That was it for the whole of the long week.")], "doc_id long, text string")
+    passage = "It rained. All of the people in the town stayed at home that day. No one came. They read. Then the sun came out again over all the roofs."
+    df = spark.createDataFrame([(0, f"Alpha one. Once there was a house at the edge of town. {passage} Omega one."), (1, f"Beta two. Far away a ship set out for the open sea. {passage} Psi two."), (2, "No one came. That was it for the whole of the long week.")], "doc_id long, text string")
     texts = {r["doc_id"]: r["text"] for r in substring_dedup.dedup_substrings(df).collect()}
-    assert passage in texts[0] and "No one came" not in texts[1] and "They read" not in texts[1] and texts[2].startswith("No one came") and "Beta two." in texts[1] and "Psi two." in texts[1]
+    assert passage in texts[0] and texts[1] == "Beta two. Far away a ship set out for the open sea. Psi two." and texts[2].startswith("No one came")
+
+
+def test_stock_sentences_stay_and_short_copies_go(spark):
+    stock = "All rights are reserved by the authors of this text."
+    rows = [(k, f"{stock} Document number {k} has words of its own, as every one of its kind should have.") for k in range(5)] + [(10, "Short legal text."), (11, "short  LEGAL text."), (12, "Short legal text. More.")]
+    got = {r["doc_id"]: r["text"] for r in substring_dedup.dedup_substrings(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {**dict(rows), 11: ""}
 
 
 def test_passage_inside_a_line_goes(spark):
