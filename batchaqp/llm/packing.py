@@ -3,9 +3,9 @@
 A document is its ids and a closing id. A longer one than a sequence is cut from its end: full pieces, of which each is a sequence, and
 a shorter first piece. The shorter pieces are dealt to shards of a bounded number of rows; within a shard, longest first, each piece
 goes into the open sequence that makes the sum over residual gaps of (open sequences with that gap)^2 smallest (ties: the smallest
-gap). A sequence is opened only where none has room: measured on 64,000 lengths this needs 4 sequences over the lower bound of 22,663,
-where letting the sum also decide on opening needs 138. A shard leaves a few open sequences at most, so their share shrinks with
-``shard_rows``.
+gap). ``opening`` says when a sequence is opened: ``weighed``, the plain method, where the sum comes out smaller that way, or ``needed``,
+the default, where none has room: measured on 64,000 lengths this needs 4 sequences over the lower bound of 22,663, weighing needs 138.
+A shard leaves a few open sequences at most, so their share shrinks with ``shard_rows``.
 
 Defined cases: null text is the empty text, of which the closing id is left; null and repeated doc_ids are packed row by row; a special
 token's string in a text is that token, as the tokenizers library has it; other columns are ignored; an empty table gives an empty result.
@@ -98,33 +98,39 @@ def pieces(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPAC
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).mapInArrow(run, schema)
 
 
-def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray, np.ndarray]:
+def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY, opening: str = "needed") -> tuple[np.ndarray, np.ndarray]:
     """(sequence, offset) of each length in the order given; lengths are 1 to capacity."""
+    if opening not in ("needed", "weighed"):
+        raise ValueError(opening)
     open_with = np.zeros(capacity + 1, dtype=np.int64)  # open sequences by gap; gap 0 is closed and stays out of the sum
     stacks: list[list[int]] = [[] for _ in range(capacity + 1)]
     sequence, offset, made = np.empty(len(lengths), np.int64), np.empty(len(lengths), np.int64), 0
+    never = np.iinfo(np.int64).max
     for k, size in enumerate(lengths.tolist()):
-        gaps, after = open_with[size:capacity], open_with[: capacity - size]
-        # growth of the sum, halved and without what all choices but the exact fit share
-        growth = np.where(gaps > 0, after - gaps + 1, capacity * len(lengths))
-        if len(growth):
-            growth[0] -= gaps[0] > 0  # an exact fit adds to no gap
-        best = int(growth.argmin()) if len(growth) else 0
-        if len(growth) and gaps[best] > 0:
+        left = capacity - size
+        gaps, after = open_with[size:capacity], open_with[:left]
+        best, least = 0, never
+        if left:
+            growth = np.where(gaps > 0, 2 * (after - gaps + 1), never)
+            if gaps[0]:
+                growth[0] -= 1  # an exact fit adds to no gap
+            best = int(growth.argmin())
+            least = int(growth[best])
+        fresh = 2 * int(open_with[left]) + 1 if left else 0
+        if least < never and (opening == "needed" or least <= fresh):
             gap = size + best
             chosen = stacks[gap].pop()
             open_with[gap] -= 1
         else:
             gap, chosen, made = capacity, made, made + 1
         sequence[k], offset[k] = chosen, capacity - gap
-        left = gap - size
-        if left:
-            stacks[left].append(chosen)
-            open_with[left] += 1
+        if gap > size:
+            stacks[gap - size].append(chosen)
+            open_with[gap - size] += 1
     return sequence, offset
 
 
-def packed(cut: DataFrame, capacity: int = CAPACITY, shard_rows: int = SHARD_ROWS) -> DataFrame:
+def packed(cut: DataFrame, capacity: int = CAPACITY, shard_rows: int = SHARD_ROWS, opening: str = "needed") -> DataFrame:
     """Adds sequence_id and offset to rows with a length; sequence ids of shards are disjoint."""
     rows = checkpointed(cut.withColumn("row_number", F.monotonically_increasing_id()))
     short = rows.where(F.col("length") < capacity)
@@ -134,7 +140,7 @@ def packed(cut: DataFrame, capacity: int = CAPACITY, shard_rows: int = SHARD_ROW
 
     def place(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values(["length", "row_number"], ascending=[False, True], ignore_index=True)
-        sequence, offset = sum_of_squares(group["length"].to_numpy(), capacity)
+        sequence, offset = sum_of_squares(group["length"].to_numpy(), capacity, opening)
         out = group[names].copy()
         out["sequence_id"], out["offset"] = (group["shard"].to_numpy() << 32) + sequence, offset
         return out
@@ -145,6 +151,6 @@ def packed(cut: DataFrame, capacity: int = CAPACITY, shard_rows: int = SHARD_ROW
     return placed.unionByName(full)
 
 
-def pack_documents(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACITY, shard_rows: int = SHARD_ROWS) -> DataFrame:
+def pack_documents(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACITY, shard_rows: int = SHARD_ROWS, opening: str = "needed") -> DataFrame:
     """One row per piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
-    return packed(pieces(docs, vocabulary, capacity), capacity, shard_rows)
+    return packed(pieces(docs, vocabulary, capacity), capacity, shard_rows, opening)

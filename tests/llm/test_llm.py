@@ -397,6 +397,25 @@ def test_packing_is_near_the_bound(spark):
     assert used <= 1.01 * math.ceil(lengths.sum() / 2048)
 
 
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.integers(1, 12), max_size=60), st.sampled_from(["needed", "weighed"]))
+def test_each_piece_makes_the_sum_smallest(lengths, opening):
+    """Against sums of squares written out in full; of equal sums the smallest gap, an open sequence before a new one."""
+    left, sequence, offset = [], *packing.sum_of_squares(np.array(lengths, dtype=np.int64), 12, opening)
+    for size, chosen, at in zip(lengths, sequence, offset):
+        def total(gaps):
+            return sum(n * n for gap, n in Counter(gaps).items() if gap)
+
+        options = [(total([*left[:k], gap - size, *left[k + 1 :]]), gap) for k, gap in enumerate(left) if gap >= size]
+        fresh = total([*left, 12 - size])
+        if options and (opening == "needed" or min(options)[0] <= fresh):
+            assert chosen < len(left) and left[chosen] == min(options)[1] and at == 12 - left[chosen]
+            left[chosen] -= size
+        else:
+            assert chosen == len(left) and at == 0
+            left.append(12 - size)
+
+
 # --- language model ------------------------------------------------------------------------------------------------
 def test_scores_against_a_trie(docs, empty, spark):
     order, rows = 3, [r for r in odd_rows() if r[0] != 6]
