@@ -2,7 +2,10 @@
 
 1. Each labeller votes good (1), bad (0) or abstains (2) on each whole text. A document's votes make a pattern; there are 3^labellers
    patterns at most, so counts of patterns over all documents are a table of bounded size, on which expectation-maximisation runs on
-   the driver: each labeller's accuracy on good and on bad documents, and the share of good ones.
+   the driver. Junk is of several kinds, and a labeller sees few of them; so the model has one class of good documents and one class of
+   bad ones for each labeller to begin with, and estimates each labeller's accuracy on each class and the share of each class. The
+   priors are ``PRIOR_VOTES`` votes a class; nothing is clamped. A kind that one labeller alone can see can't be told from its errors:
+   labellers overlap, two or more to a kind.
 2. Posterior labels of a bounded sample (``sample`` documents a class, those with the smallest hashes) train a logistic scorer on hashed
    byte n-grams and word repetition.
 3. The scorer scores every document; those under ``threshold`` are rejected.
@@ -27,13 +30,10 @@ from .quality_rules import STOP_WORDS
 
 GOOD, BAD, ABSTAIN = 1, 0, 2
 BUCKETS, SAMPLE, THRESHOLD = 2048, 2048, 0.5
-#: Prior votes (right, wrong) of each labeller on good and on bad documents. Detectors of one kind of junk hardly ever fire on a good
-#: document and miss most other junk; the two stop-word labellers judge all documents.
-_DETECTOR, _JUDGE = ((99_999.0, 1.0), (3.0, 7.0)), ((90.0, 10.0), (9.0, 1.0))
-_KINDS = (_DETECTOR, _JUDGE, _DETECTOR, _DETECTOR, _DETECTOR, _DETECTOR, _DETECTOR, _JUDGE)
-PRIOR_GOOD, PRIOR_BAD = np.array([k[0] for k in _KINDS]), np.array([k[1] for k in _KINDS])
-#: Least accuracy on good documents: keeps a detector's kind of junk from becoming a part of the good class.
-LEAST_GOOD = np.array([0.99999 if k is _DETECTOR else 0.6 for k in _KINDS])
+LABELLERS = 9
+#: Prior: this many votes of a labeller on each class, with these shares of bad votes: on good documents, on the kind of junk that the
+#: labeller is there for, on other kinds. They name the classes; from some hundred documents on the data decide.
+PRIOR_VOTES, BAD_ON_GOOD, BAD_ON_OWN, BAD_ON_OTHER, SHARE_GOOD = 20.0, 0.02, 0.9, 0.3, 0.9
 #: Words from which on the scorer's evidence counts in full; below, the score leans to the share of good documents.
 FULL_WORDS = 50
 _STOPS = frozenset(STOP_WORDS)
@@ -52,7 +52,7 @@ def votes(text: str) -> tuple[int, ...]:
     words = text.split()
     n = len(words)
     if n < 5:
-        return (ABSTAIN,) * 8
+        return (ABSTAIN,) * LABELLERS
     chars = sum(map(len, words))
     lower = [w.lower() for w in words]
     common = sum(map(_STOPS.__contains__, lower))
@@ -65,6 +65,7 @@ def votes(text: str) -> tuple[int, ...]:
         _vote(sum(map(eq, lower, lower[1:])) / n, 0.05, 0.25),
         _vote(1 - sum(map(str.isalnum, {*map(_trimmed, words)})) / len({*map(_trimmed, words)}), 0.2, 0.5),
         _vote(3 - len(_STOPS.intersection(lower)), 0, 3) if n >= 30 else ABSTAIN,
+        _vote(n**0.5 / len({*lower}), 0.3, 0.45) if n >= 20 else ABSTAIN,
     )
 
 
@@ -84,22 +85,26 @@ def patterns(docs: DataFrame) -> DataFrame:
     return keyed(docs).mapInArrow(run, "doc_id long, text_key long, pattern int")
 
 
-def expectation_maximisation(codes: np.ndarray, counts: np.ndarray, labellers: int = 8, rounds: int = 100) -> dict:
-    """Posterior of good for each pattern, and what the labellers' accuracies and the share of good documents come out as."""
+def expectation_maximisation(codes: np.ndarray, counts: np.ndarray, labellers: int = LABELLERS, rounds: int = 200) -> dict:
+    """posterior: of good, for each pattern; share: of good documents; on_good: each labeller's accuracy on good documents; on_bad: that
+    on bad ones of all kinds; kinds: the shares of the kinds; bad_votes: the share of bad votes by class (0: good) and labeller."""
     cast = np.stack([codes // 3 ** (labellers - 1 - k) % 3 for k in range(labellers)], axis=1) if len(codes) else np.zeros((0, labellers), int)
-    said_good, said_bad = cast == GOOD, cast == BAD
-    prior_good, prior_bad = PRIOR_GOOD[:labellers], PRIOR_BAD[:labellers]
-    share, on_good, on_bad = 0.9, prior_good[:, 0] / prior_good.sum(1), prior_bad[:, 0] / prior_bad.sum(1)
-    posterior = np.full(len(codes), share)
+    said_good, said_bad = (cast == GOOD).astype(float), (cast == BAD).astype(float)
+    prior = np.full((labellers + 1, labellers), BAD_ON_OTHER)
+    prior[0] = BAD_ON_GOOD
+    prior[np.arange(labellers) + 1, np.arange(labellers)] = BAD_ON_OWN
+    mix_prior = np.r_[SHARE_GOOD, np.full(labellers, (1 - SHARE_GOOD) / labellers)]
+    rate, mix = prior, mix_prior
+    weight = np.zeros((len(codes), labellers + 1))
     for _ in range(rounds):
-        odds = np.log(share / (1 - share)) + said_good @ np.log(on_good / (1 - on_bad)) + said_bad @ np.log((1 - on_good) / on_bad)
-        posterior = 1 / (1 + np.exp(-np.clip(odds, -500, 500)))
-        good, bad = counts * posterior, counts * (1 - posterior)
-        share = float((good.sum() + 9) / (counts.sum() + 10))
-        said = said_good | said_bad
-        on_good = np.maximum((good @ said_good + prior_good[:, 0]) / (good @ said + prior_good.sum(1)), LEAST_GOOD[:labellers])
-        on_bad = np.clip((bad @ said_bad + prior_bad[:, 0]) / (bad @ said + prior_bad.sum(1)), 0.05, 0.95)
-    return {"posterior": posterior, "share": share, "on_good": on_good, "on_bad": on_bad}
+        likely = np.log(mix) + said_good @ np.log(1 - rate).T + said_bad @ np.log(rate).T
+        weight = np.exp(likely - likely.max(axis=1, keepdims=True)) if len(codes) else weight
+        weight /= weight.sum(axis=1, keepdims=True)
+        mass = counts[:, None] * weight
+        mix = (mass.sum(axis=0) + PRIOR_VOTES * mix_prior) / (counts.sum() + PRIOR_VOTES)
+        rate = (mass.T @ said_bad + PRIOR_VOTES * prior) / (mass.T @ (said_good + said_bad) + PRIOR_VOTES)
+    bad = mix[1:] / mix[1:].sum()
+    return {"posterior": weight[:, 0], "share": float(mix[0]), "on_good": 1 - rate[0], "on_bad": bad @ rate[1:], "kinds": mix[1:], "bad_votes": rate}
 
 
 def features(text: str, buckets: int = BUCKETS) -> np.ndarray:
@@ -171,20 +176,19 @@ def scored(docs: DataFrame, threshold: float = THRESHOLD, sample: int = SAMPLE,
     if len(y) and (y > 0.5).any() and (y < 0.5).any():
         weights = fitted(np.stack([np.frombuffer(r["x"], np.float32) for r in rows]).astype(np.float64), y)
 
-    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            scores, labels = [], []
-            for text in batch.column("text"):
-                text, code = text.as_py(), 0
-                for v in votes(text):
-                    code = 3 * code + v
-                labels.append(by_code[code])
-                scores.append(by_code[code] if weights is None else scored_text(text, weights, share))
-            kept = [s >= threshold for s in scores]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_key"), pa.array(labels), pa.array(scores), pa.array(kept)], names=names)
+    labels = labelled.select(F.col("doc_id").alias("i"), F.col("text_key").alias("k"), "weak_label").distinct()
+    here = F.expr("doc_id <=> i AND text_key = k")
+    if weights is None:
+        out = cast.join(labels, here).withColumn("score", F.col("weak_label"))
+    else:
+
+        def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                scores = [scored_text(text.as_py(), weights, share) for text in batch.column("text")]
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_key"), pa.array(scores, pa.float64())], names=["doc_id", "text_key", "score"])
 
-    names = ["doc_id", "text_key", "weak_label", "score", "kept"]
-    return source.mapInArrow(score, "doc_id long, text_key long, weak_label double, score double, kept boolean")
+        out = source.mapInArrow(score, "doc_id long, text_key long, score double").join(labels, here)
+    return out.select("doc_id", "text_key", "weak_label", "score", (F.col("score") >= threshold).alias("kept"))
 
 
 def good_documents(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

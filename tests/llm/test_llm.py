@@ -458,6 +458,18 @@ def test_scores_against_a_trie(docs, empty, spark):
     assert ppm.scored(empty).count() == 0
 
 
+def test_scores_without_training_documents(spark):
+    """All held out: no count is above zero, every byte is as likely as any other."""
+    ids = [k for k in range(60) if zlib.crc32(str(k).encode()) % 10 == 0]
+    df = spark.createDataFrame([(k, "A word, or two") for k in ids] + [(ids[0], None)], "doc_id long, text string")
+    rows = ppm.scored(df).collect()
+    assert len(rows) == len(ids) + 1
+    for r in rows:
+        assert r["held_out"] and r["n_known"] == 0 and r["train_tokens"] == 0
+        length = (14 if r["n_tokens"] == 5 else 0) + 1
+        assert math.isclose(r["score"], -length * math.log10(256), rel_tol=1e-9) and math.isclose(r["base_score"], 0, abs_tol=1e-9)
+
+
 # --- neighbours ----------------------------------------------------------------------------------------------------
 def test_neighbours(spark):
     rng = np.random.default_rng(1)
@@ -491,19 +503,30 @@ def test_few_and_no_vectors(spark):
 
 
 # --- quality classifier --------------------------------------------------------------------------------------------
-def test_labellers_accuracies_are_found():
-    rng = np.random.default_rng(0)
-    good = rng.random(20_000) < 0.85
-    kinds = quality_classifier._KINDS
-    cast = np.full((len(good), len(kinds)), quality_classifier.ABSTAIN)
-    for k, kind in enumerate(kinds):
-        right = rng.random(len(good)) < np.where(good, 0.999 if kind is quality_classifier._DETECTOR else 0.95, 0.5 if kind is quality_classifier._DETECTOR else 0.9)
-        cast[:, k] = np.where(right, good, ~good)
-    codes = (cast * 3 ** np.arange(len(kinds))[::-1]).sum(1)
+@pytest.mark.parametrize("good_share", [0.6, 0.85])
+def test_labellers_accuracies_are_found(good_share):
+    """Votes drawn with accuracies that are far from the priors: two kinds of junk, each seen by some labellers, some careless ones."""
+    rng, n, m = np.random.default_rng(0), 40_000, quality_classifier.LABELLERS
+    kind = rng.choice(3, n, p=[good_share, (1 - good_share) / 2, (1 - good_share) / 2])
+    bad_votes = np.array([[0.1, 0.02, 0.15, 0.01, 0.05, 0.02, 0.1, 0.03, 0.02], [0.8, 0.7, 0.15, 0.9, 0.05, 0.02, 0.6, 0.03, 0.02], [0.1, 0.02, 0.7, 0.01, 0.85, 0.6, 0.1, 0.9, 0.75]])
+    cast = np.where(rng.random((n, m)) < bad_votes[kind], quality_classifier.BAD, quality_classifier.GOOD)
+    cast[rng.random((n, m)) < 0.1] = quality_classifier.ABSTAIN
+    codes = (cast * 3 ** np.arange(m)[::-1]).sum(1)
     found, counts = np.unique(codes, return_counts=True)
-    posterior = quality_classifier.expectation_maximisation(found, counts.astype(float))["posterior"]
-    label = dict(zip(found, posterior > 0.5))
-    assert np.mean([label[c] == g for c, g in zip(codes, good)]) > 0.97
+    model = quality_classifier.expectation_maximisation(found, counts.astype(float))
+    assert abs(model["share"] - good_share) < 0.02 and np.abs(model["on_good"] - (1 - bad_votes[0])).max() < 0.02
+    assert np.abs(model["on_bad"] - bad_votes[1:].mean(axis=0)).max() < 0.05
+    label = dict(zip(found, model["posterior"] > 0.5))
+    likely = np.log([good_share, (1 - good_share) / 2, (1 - good_share) / 2]) + (cast == 1) @ np.log(1 - bad_votes).T + (cast == 0) @ np.log(bad_votes).T
+    best = np.mean((np.exp(likely[:, 0]) > np.exp(likely[:, 1:]).sum(axis=1)) == (kind == 0))  # what the true accuracies would give
+    assert np.mean([label[c] == (k == 0) for c, k in zip(codes, kind)]) > best - 0.005
+
+
+def test_one_class_of_labels(spark):
+    """All documents alike: there is nothing to fit, the posterior is the score."""
+    rows = [(k, f"The house of the man and the dog is in the town number {k} for all of us to see.") for k in range(8)]
+    out = quality_classifier.scored(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(out) == 8 and all(r["kept"] and r["score"] == r["weak_label"] for r in out)
 
 
 def test_classifier_on_labelled_documents(spark):
