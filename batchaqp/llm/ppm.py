@@ -7,10 +7,11 @@ next shorter context, from which the bytes of the longer one are excluded. A sho
 escape and exclusion need are three numbers a context: occurrences, distinct bytes, and occurrences of those bytes one level down. A
 document's code length is the sum over its bytes and an end symbol.
 
-Of the model only the ``HEAD`` most frequent grams are broadcast, a bound that no corpus exceeds. Texts are dealt to chunks of a bounded
-number of bytes; a chunk sends each of its distinct words and other grams once, gets back their counts and probabilities, and scores its
-documents with these. So a frequent word is a row a chunk, and a task holds a chunk and its own part of the model, whatever the size of
-the corpus.
+Of the model only the ``HEAD`` most frequent grams and the ``HEAD_WORDS`` most frequent words are broadcast, bounds that no corpus exceeds.
+Texts are dealt to chunks of a bounded number of bytes; a chunk sends each of its other distinct words and grams once, gets back their
+counts and probabilities by a join with the tables of words and grams, and scores its documents with these. Words are counted with
+partial sums before any shuffle; so no task gathers a frequent word, and a task holds a chunk and its own part of the model, whatever the
+size of the corpus.
 
 Defined cases: null text is the empty text (its end is still scored); a null doc_id counts as the empty string in the split and passes
 through; repeated rows are documents of their own; without training documents all counts are zero; other columns are ignored.
@@ -32,6 +33,8 @@ from .common import checkpointed, text_or_empty
 ORDER, CHUNK_BYTES, BLOCK_BYTES, EDGE = 5, 12 << 20, 1 << 20, 255
 #: Grams that every task is told beforehand: the most frequent ones, 16 bytes each. All others are asked for chunk by chunk.
 HEAD = 1 << 19
+#: Words that every task is told beforehand.
+HEAD_WORDS = 1 << 16
 ALPHABET = 256  # all bytes; the edge byte, which UTF-8 never has, stands for the end
 
 
@@ -149,17 +152,39 @@ def resolved(grams: DataFrame, order: int = ORDER) -> DataFrame:
     raise ValueError("order must be 0 or more")
 
 
-def _most_frequent(model: DataFrame) -> DataFrame:
-    """HEAD grams at most: those of the upper classes of counts. There are few classes, and no task sorts or sees all grams."""
-    level = F.floor(F.log2("n") * 16).cast("int")
-    sizes = sorted(((r["level"], r["count"]) for r in model.where("n > 0").groupBy(level.alias("level")).count().collect()), reverse=True)
+def word_counts(docs: DataFrame) -> DataFrame:
+    """(key, c): the words of training documents with their counts. ``docs``: held boolean, text. Summed in each task before they move."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts: Counter[bytes] = Counter()
+
+        def out() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(list(counts), pa.binary()), pa.array(list(counts.values()), pa.int64())], names=["key", "c"])
+
+        for batch in batches:
+            for text in _lowered(batch.column("text")):
+                counts.update(text.split())
+            if len(counts) > 500_000:
+                yield out()
+                counts.clear()
+        if counts:
+            yield out()
+
+    return docs.where("NOT held").select("text").mapInArrow(run, "key binary, c long").groupBy("key").agg(F.sum("c").alias("c"))
+
+
+def most_frequent(counts: DataFrame, column: str, most: int) -> DataFrame:
+    """``most`` rows at most: those of the upper classes of counts. There are few classes, and no task sorts or sees all rows."""
+    level = F.floor(F.log2(column) * 16).cast("int")
+    seen = counts.where(F.col(column) > 0)
+    sizes = sorted(((r["level"], r["count"]) for r in seen.groupBy(level.alias("level")).count().collect()), reverse=True)
     taken, cut = 0, None
     for at, size in sizes:
         taken += size
-        if taken > HEAD:
+        if taken > most:
             break
         cut = at
-    return model.where("n > 0").where(level >= cut if cut is not None else F.lit(False))
+    return seen.where(level >= cut if cut is not None else F.lit(False))
 
 
 class _Table:
@@ -208,43 +233,44 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
     chunks = max(1, -(-size // chunk_bytes))
     grams = checkpointed(gram_counts(source, order))
     model = checkpointed(resolved(grams, order))
+    words_table = checkpointed(word_counts(source))
+    distinct, words = words_table.agg(F.count("*"), F.sum("c")).first()
+    ends = source.where("NOT held").count()
     width = order + 2
-    top = _most_frequent(model).select("gram", "logp").toArrow()
+    top = most_frequent(model, "n", HEAD).select("gram", "logp").toArrow()
     head, head_logp = np.array(top.column("gram"), np.int64), np.array(top.column("logp"), np.float64)
     by_gram = np.argsort(head)
     head, head_logp = head[by_gram], head_logp[by_gram]
+    top_words = {r["key"]: r["c"] for r in most_frequent(words_table, "c", HEAD_WORDS).toLocalIterator()}
+    told_words = docs.sparkSession.sparkContext.broadcast({bytes(k): c for k, c in top_words.items()})
 
     def keys(table: pa.Table) -> pa.Table:
-        """Each distinct word of the chunk with its count in training documents, each distinct gram."""
-        chunk, counts, others, found = table.column("chunk")[0].as_py(), Counter(), set(), []
-        texts, held = _lowered(table.column("text")), table.column("held").to_pylist()
-        for text, h in zip(texts, held):
-            (others if h else counts).update(text.split())
-        words = [*counts, *others.difference(counts)]
+        """Each distinct word and gram of the chunk that isn't known beforehand."""
+        chunk, found, seen = table.column("chunk")[0].as_py(), [], set()
+        texts = _lowered(table.column("text"))
+        for text in texts:
+            seen.update(text.split())
+        words = list(seen.difference(told_words.value))
         for gram, _, _ in _blocks(texts, order):
             gram.sort()
             found.append(gram[np.r_[True, gram[1:] != gram[:-1]]])
             if len(found) > 8:
                 found = [np.unique(np.concatenate(found))]
         distinct = np.unique(np.concatenate(found))
-        distinct = distinct[head[np.minimum(np.searchsorted(head, distinct), len(head) - 1)] != distinct]
+        if len(head):
+            distinct = distinct[head[np.minimum(np.searchsorted(head, distinct), len(head) - 1)] != distinct]
         shown = np.empty((len(distinct), width), np.uint8)
         shown[:, 0] = EDGE  # no word has it
         shown[:, 1:] = distinct.astype(">i8").view(np.uint8).reshape(-1, 8)[:, 8 - order - 1 :]
-        n = np.zeros(len(words) + len(distinct), np.int64)
-        n[: len(counts)] = list(counts.values())
         key = pa.concat_arrays([pa.array(words, pa.binary()), _binary(shown)])
-        return pa.table({"key": key, "chunk": pa.array(np.full(len(n), chunk, np.int64)), "n": pa.array(n), "logp": pa.nulls(len(n), pa.float64())})
+        return pa.table({"key": key, "chunk": pa.array(np.full(len(key), chunk, np.int64))})
 
     dealt = source.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)))
-    of_chunks = dealt.groupBy("chunk").applyInArrow(keys, "key binary, chunk long, n long, logp double")
+    of_chunks = dealt.groupBy("chunk").applyInArrow(keys, "key binary, chunk long")
     as_key = F.unhex(F.concat(F.lit(f"{EDGE:02X}"), F.lpad(F.hex("gram"), 2 * (order + 1), "0")))
-    of_model = model.select(as_key.alias("key"), F.lit(None).cast("long").alias("chunk"), F.lit(0).cast("long").alias("n"), "logp")
-    # a key has a row for each chunk at most, and one of the model
-    w = Window.partitionBy("key")
-    told = of_chunks.unionByName(of_model).select(
-        "key", "chunk", F.sum("n").over(w).alias("c"), F.max("logp").over(w).alias("logp"), (F.min("chunk").over(w) == F.col("chunk")).alias("first")
-    ).where("chunk IS NOT NULL")
+    of_model = model.select(as_key.alias("key"), F.lit(None).cast("long").alias("c"), "logp")
+    known = of_model.unionByName(words_table.select("key", "c", F.lit(None).cast("double").alias("logp")))
+    told = of_chunks.join(known, "key", "left").select("chunk", "key", "c", "logp")
 
     def score(left: pa.Table, right: pa.Table) -> pa.Table:
         texts = _lowered(left.column("text"))
@@ -254,31 +280,25 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
         wide = np.zeros((len(shown), 8), np.uint8)
         wide[:, 8 - order - 1 :] = np.frombuffer(b"".join(shown), np.uint8).reshape(-1, width)[:, 1:]
         of_gram = _Table(np.r_[head, wide.view(">i8").ravel().astype(np.int64)], np.r_[head_logp, logp[is_gram]])
-        words = right.column("key").combine_chunks().filter(pa.array(~is_gram)).to_pylist()
-        c = right.column("c").to_numpy()[~is_gram]
-        of_word = dict(zip(words, np.log10(c + 0.1).tolist()))
-        new_words = int((right.column("first").to_numpy(zero_copy_only=False).astype(bool)[~is_gram] & (c > 0)).sum())
-        unseen, n, known, base = math.log10(0.1) + 1e-9, [], [], []
+        others = right.column("key").combine_chunks().filter(pa.array(~is_gram)).to_pylist()
+        c = np.nan_to_num(right.column("c").to_numpy().astype(np.float64)[~is_gram])
+        of_word = told_words.value | dict(zip(others, c.astype(np.int64).tolist()))
+        logs_of = {w: math.log10(c + 0.1) for w, c in of_word.items()}
+        n, seen, base = [], [], []
         for text in texts:
-            logs = list(map(of_word.__getitem__, text.split()))
-            n.append(len(logs))
-            known.append(sum(x > unseen for x in logs))
-            base.append(math.fsum(logs))
+            tokens = text.split()
+            n.append(len(tokens))
+            seen.append(sum(map(bool, map(of_word.__getitem__, tokens))))
+            base.append(math.fsum(map(logs_of.__getitem__, tokens)))
         total = np.zeros(len(texts))
         for gram, starts, owners in _blocks(texts, order):
             total += np.bincount(owners, weights=np.add.reduceat(of_gram.get(gram), starts), minlength=len(texts))
-        part = np.zeros(len(texts), np.int64)
-        part[0] = new_words
-        columns = [left.column("doc_id"), left.column("held"), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(total), pa.array(part)]
-        return pa.table(columns, names=["doc_id", "held_out", "n", "known", "base", "score", "new_words"])
-
-    schema = "doc_id long, held_out boolean, n long, known long, base double, score double, new_words long"
-    rows = checkpointed(dealt.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(score, schema))
-    train = F.col("held_out") == F.lit(False)
-    ends, words, distinct = rows.agg(F.sum(train.cast("long")), F.sum(F.when(train, F.col("n")).otherwise(0)), F.sum("new_words")).first()
-    ends, words, distinct = ends or 0, words or 0, (distinct or 0) + bool(ends)
-    tokens = words + ends
-    share = math.log10(tokens + 0.1 * (distinct + 1))
+        columns = [left.column("doc_id"), left.column("held"), pa.array(n, pa.int64()), pa.array(seen, pa.int64()), pa.array(base, pa.float64()), pa.array(total)]
+        return pa.table(columns, names=["doc_id", "held_out", "n", "known", "base", "score"])
+
+    rows = dealt.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(score, "doc_id long, held_out boolean, n long, known long, base double, score double")
+    tokens = (words or 0) + ends
+    share = math.log10(tokens + 0.1 * (distinct + bool(ends) + 1))
     return rows.select(
         "doc_id",
         "held_out",
