@@ -4,7 +4,8 @@ Equal vectors are one class, named by its smallest vec_id, so copies cost nothin
 random-projection trees, which are fitted on a bounded sample (``sample`` classes, those with the smallest hashes) while every class is
 indexed. A round sends each class to the classes it is listed with, in either direction; classes that meet there are compared, and a pair
 better than what one of the two has is proposed to it. Where many meet, they are dealt to blocks of ``meeting`` anew in each round, so no
-task compares a crowd with itself; no class is left out. A query starts at its own class and walks the graph: the best classes found so
+task compares a crowd with itself; no class is left out. Rounds go on until less than ``still`` of all list entries change in one, so a
+large table whose trees are coarse gets more of them. A query starts at its own class and walks the graph: the best classes found so
 far that weren't expanded yet give their neighbours, until the best ``width`` have all been expanded.
 
 Defined cases: null vectors, vectors with a null or non-finite component, zero vectors, vectors of another length than the longest and rows
@@ -23,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .common import checkpointed, smallest
 
-NEIGHBOURS, TREES, LEAF, SAMPLE, ROUNDS, MEETING, WIDTH = 32, 4, 256, 8192, 5, 64, 256
+NEIGHBOURS, TREES, LEAF, SAMPLE, MEETING, WIDTH, STILL = 32, 4, 256, 8192, 64, 256, 0.02
 
 
 def _top(df: DataFrame, by: str, order: list, k: int) -> DataFrame:
@@ -38,7 +39,8 @@ def classes(vectors: DataFrame, k: int) -> DataFrame:
     usable = rows.where("vec_id IS NOT NULL AND forall(vec, x -> x IS NOT NULL AND abs(x) < double('infinity')) AND exists(vec, x -> x <> 0)")
     longest = usable.agg(F.max(F.size("vec"))).first()[0] or 0
     usable = usable.where(F.size("vec") == longest).withColumn("key", F.xxhash64("vec", F.lit(1))).withColumn("key2", F.xxhash64(F.lit(2), "vec"))
-    w = Window.partitionBy("key", "key2").orderBy("vec_id")
+    usable = usable.dropDuplicates(["key", "key2", "vec_id"])  # before the limit, so that a repeated vec_id takes one place
+    w = Window.partitionBy("key", "key2").orderBy("vec_id")  # limited in each task before the shuffle
     first = usable.withColumn("r", F.row_number().over(w)).where(F.col("r") <= k + 1)
     found = first.groupBy("key", "key2").agg(F.min("vec_id").alias("cls"), F.sort_array(F.collect_set("vec_id")).alias("members"), F.min_by("vec", "vec_id").alias("vec"))
     return checkpointed(found.select("cls", "vec", "members"))
@@ -117,7 +119,9 @@ def first_graph(nodes: DataFrame, neighbours: int, trees: int, leaf: int, sample
 
 
 def _best(edges: DataFrame, neighbours: int) -> DataFrame:
-    return checkpointed(_top(edges.groupBy("v", "u").agg(F.min("d").alias("d")), "v", [F.col("d"), F.col("u")], neighbours))
+    """(v, u, d, fresh): each class's nearest; fresh tells entries that only this round proposed."""
+    once = edges.groupBy("v", "u").agg(F.min("d").alias("d"), F.min("fresh").alias("fresh"))
+    return checkpointed(_top(once, "v", [F.col("d"), F.col("u")], neighbours))
 
 
 def improved(edges: DataFrame, nodes: DataFrame, neighbours: int, meeting: int, turn: int) -> DataFrame:
@@ -150,32 +154,38 @@ def improved(edges: DataFrame, nodes: DataFrame, neighbours: int, meeting: int,
     return sent.groupBy("task").applyInPandas(meet, "v long, u long, d double")
 
 
-def graph(nodes: DataFrame, neighbours: int = NEIGHBOURS, trees: int = TREES, leaf: int = LEAF, sample: int = SAMPLE, rounds: int = ROUNDS, meeting: int = MEETING) -> DataFrame:
+def graph(nodes: DataFrame, neighbours: int = NEIGHBOURS, trees: int = TREES, leaf: int = LEAF, sample: int = SAMPLE, meeting: int = MEETING, still: float = STILL) -> DataFrame:
     """(v, u, d): the neighbour lists of all classes."""
-    edges = _best(first_graph(nodes, neighbours, trees, leaf, sample), neighbours)
-    for turn in range(rounds):
-        edges = _best(edges.unionByName(improved(edges, nodes, neighbours, meeting, turn)), neighbours)
-    return edges
+    edges = _best(first_graph(nodes, neighbours, trees, leaf, sample).withColumn("fresh", F.lit(True)), neighbours)
+    turn = 0
+    while True:
+        proposed = improved(edges, nodes, neighbours, meeting, turn).withColumn("fresh", F.lit(True))
+        edges = _best(edges.withColumn("fresh", F.lit(False)).unionByName(proposed), neighbours)
+        turn, (count, changed) = turn + 1, edges.agg(F.count("*"), F.sum(F.col("fresh").cast("long"))).first()
+        # entries only get nearer, so changes end; blocks are dealt anew in each round, so one that changes less is no fluke
+        if not changed or changed <= still * count:
+            return edges.select("v", "u", "d")
 
 
 def _distance(a: str, b: str) -> Column:
     return F.expr(f"sqrt(aggregate(zip_with({a}, {b}, (x, y) -> (x - y) * (x - y)), 0D, (s, x) -> s + x))")
 
 
-def walk(starts: DataFrame, edges: DataFrame, nodes: DataFrame, width: int = WIDTH, steps: int = 12) -> DataFrame:
-    """(q, u, d): the best ``width`` classes found for each starting class q, itself included."""
+def walk(starts: DataFrame, edges: DataFrame, nodes: DataFrame, width: int = WIDTH) -> DataFrame:
+    """(q, u, d): the best ``width`` classes found for each starting class q, itself included.
+
+    Ends when all of them are expanded: a class that leaves a list can't come back, so none is expanded twice.
+    """
     links = checkpointed(edges.select("v", "u").union(edges.select("u", "v")).distinct())
     vec_q = nodes.select(F.col("cls").alias("q"), F.col("vec").alias("vq")).join(starts, "q")
     vec_u = nodes.select(F.col("cls").alias("u"), F.col("vec").alias("vu"))
     state = starts.select("q", F.col("q").alias("u"), F.lit(0.0).alias("d"), F.lit(False).alias("expanded"))
-    for _ in range(steps):
+    while not state.where("NOT expanded").isEmpty():
         open_ones = state.where("NOT expanded").select("q", F.col("u").alias("v"))
         reached = open_ones.join(links, "v").select("q", "u").distinct()
         new = reached.join(state.select("q", "u"), ["q", "u"], "left_anti").join(vec_u, "u").join(vec_q, "q")
         measured = new.select("q", "u", _distance("vq", "vu").alias("d"), F.lit(False).alias("expanded"))
         state = checkpointed(_top(state.withColumn("expanded", F.lit(True)).unionByName(measured), "q", [F.col("d"), F.col("u")], width))
-        if state.where("NOT expanded").isEmpty():
-            break
     return state.select("q", "u", "d")
 
 

@@ -502,6 +502,21 @@ def test_few_and_no_vectors(spark):
     assert nn_descent.search(few.where("vec_id < 0"), F.col("vec_id") % 100 == 0).count() == 0
 
 
+def test_repeated_ids_take_one_place(spark):
+    rows = [(0, [1.0, 0.0])] * 13 + [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [0.0, 1.0])]
+    got = sorted((r["query_id"], r["rank"], r["vec_id"]) for r in nn_descent.search(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") == 0).collect())
+    assert got == [(0, 1, 1), (0, 2, 2), (0, 3, 3)]
+
+
+def test_recall_on_the_given_vectors(spark):
+    from batchaqp.llm.queries import op6_nn_descent
+    from batchaqp.llm.recall import recall
+
+    d = "/root/testdata/sf0.01"
+    vectors = spark.read.parquet(f"{d}/embeddings.parquet")
+    assert recall(vectors, op6_nn_descent(spark, d)) >= 0.9
+
+
 # --- quality classifier --------------------------------------------------------------------------------------------
 @pytest.mark.parametrize("good_share", [0.6, 0.85])
 def test_labellers_accuracies_are_found(good_share):
