@@ -1,10 +1,14 @@
-"""BPE as a deterministic automaton, compiled from the merge list gadget by gadget.
+"""BPE as a deterministic automaton, compiled from the merge list gadget by gadget, walked by a table of transitions.
 
 The automaton starts with one state that loops on every base symbol. The gadget of a merge (a, b) -> c adds, in every state with a path
 a then b, an arc c to where that path ends, and then takes the arc b from the state reached by a. All arcs with one label lead to one
-state, so a state is named by the label that leads to it, and the arcs that a state has in the end follow from the gadgets that made
-and took them (``has_arc``). A word has exactly one path of arcs from the start, and its labels are its tokens. Encoding reads a word
-with a table of arcs, longest label first; a prefix has one path at most, so no position is entered twice. Decoding emits arc labels.
+state, so a state is named by the label that leads to it. Arcs between 49,000 labels are too many to write out; which ones a state has in
+the end follows from the gadgets that made and took them, kept in arrays by label (``has_arc``).
+
+For encoding, arcs that spell several symbols are split into steps of one symbol, and the result is made deterministic: a state of the
+table (``Steps``) stands for all arcs that are under way after a prefix, and for the one arc that ends there, as a prefix has exactly one
+path. Transitions are arrays, a row of one cell for each symbol and state; a cell is filled when it is first needed, and from then on a
+word is a walk from cell to cell without a choice. Its tokens are the labels on the way back from the end. Decoding emits arc labels.
 
 Words come pre-split: white space of ASCII ends a chunk, and a chunk's normalised words follow from it alone, so each worker keeps a
 bounded table from chunks to their ids and labels.
@@ -27,6 +31,8 @@ from .common import text_or_empty
 
 #: Chunks that a worker keeps, in each of two generations; the elder is dropped when the younger is full.
 KEPT_CHUNKS = 300_000
+#: States of a table of transitions; a fuller one is begun anew, so a worker's memory is bounded.
+MOST_STATES = 150_000
 
 
 def default_vocabulary() -> str:
@@ -42,24 +48,15 @@ _PLAIN = re.compile("([A-Za-zªµºÀ-ÖØ-öø-ÿ]+)([.,;:!?]*)").fullmatch
 class Automaton:
     def __init__(self, vocabulary: dict[str, int], merges: list[tuple[str, str]], suffix: str = ""):
         self.ids, self.suffix = vocabulary, suffix
-        self.prefix: dict[str, int] = {}  # every beginning of a label -> the label it is by itself, or -1
-        for token, i in vocabulary.items():
-            ends = bool(suffix) and token.endswith(suffix)
-            symbols = token[: -len(suffix)] if ends else token
-            for stop in range(1, len(symbols)):
-                self.prefix.setdefault(symbols[:stop], -1)
-            if not ends:
-                self.prefix[token] = i
         size = max(vocabulary.values(), default=-1) + 1
         self.label = [""] * size
         for token, i in vocabulary.items():
             self.label[i] = token
-        self.made = [-1] * size  # the gadget that made the arcs of a label; base symbols have none
+        self.made = array("q", [-1]) * size  # the gadget that made the arcs of a label; base symbols have none
         self.path: list[tuple[int, int] | None] = [None] * size
         self.taken: dict[int, int] = {}  # pair of labels -> the gadget that took the second from the state of the first
         self.size = size
         self.dead: set[int] = set()
-        self.table: dict[int, bool] = {}
         self.base = {t for t in vocabulary if len(t) == 1}
         for rank, (left, right) in enumerate(merges):
             a, b, c = vocabulary[left], vocabulary[right], vocabulary[left + right]
@@ -67,6 +64,29 @@ class Automaton:
                 self.dead.add(c)  # no state has the path, so no arc is made
             self.made[c], self.path[c] = rank, (a, b)
             self.taken.setdefault(a * size + b, rank)
+        self._spell()
+        self.steps = Steps(self)
+
+    def _spell(self) -> None:
+        """Arrays of how labels are spelt: nodes by symbol, the label that ends at a node, within a word and at its end."""
+        self.symbol: dict[str, int] = {}  # -> number of a symbol, from 1
+        self.child: dict[int, int] = {}  # node * 2^16 + symbol -> node; node 0 is the start of a label
+        self.inner, self.last, self.depth = array("i", [-1]), array("i", [-1]), array("i", [0])
+        for token, i in self.ids.items():
+            ends = bool(self.suffix) and token.endswith(self.suffix)
+            node = 0
+            for c in token[: -len(self.suffix)] if ends else token:
+                key = node << 16 | self.symbol.setdefault(c, len(self.symbol) + 1)
+                node = self.child.setdefault(key, len(self.inner))
+                if node == len(self.inner):
+                    self.inner.append(-1)
+                    self.last.append(-1)
+                    self.depth.append(self.depth[key >> 16] + 1)
+            if i not in self.dead and node:
+                if not ends:
+                    self.inner[node] = i
+                if ends or not self.suffix:
+                    self.last[node] = i
 
     def _at(self, state: int, arc: int, gadgets: int) -> bool:
         """Has the state this arc once the first ``gadgets`` gadgets are in?"""
@@ -90,59 +110,17 @@ class Automaton:
                 state, gadgets = path[state][1], since
 
     def has_arc(self, state: int, arc: int) -> bool:
-        key = state * self.size + arc
-        found = self.table.get(key)
-        if found is None:
-            if len(self.table) > 4_000_000:
-                self.table.clear()
-            found = self.table[key] = self._at(state, arc, 1 << 60)
-        return found
+        """Has the state this arc in the end? The start, -1, has all that were ever made."""
+        return state < 0 or self._at(state, arc, 1 << 60)
 
     def encode(self, word: str) -> list[int]:
         """Labels of the word's path. Symbols that are no base symbol have no arc; they are left out, as for a model without unknowns."""
-        ids, suffix, n = self.ids, self.suffix, len(word)
-        whole = ids.get(word + suffix)
-        if whole is not None and whole not in self.dead:
-            return [whole]  # one arc from the start
-        if n and not (self.base.issuperset(word) and word[-1] + suffix in ids):
-            return [ids[s] for s in (*word[:-1], word[-1] + suffix) if s in ids] if n == 1 else self._patched(word)
-        follow, last, table, size, dead = self.prefix.get, ids.get, self.table, self.size, self.dead
-        tail = word + suffix
-        path: list[tuple[int, int, list[tuple[int, int]]]] = []  # (arc, where it ends, shorter arcs left to try) from the start to here
-        closed = bytearray(n + 1)  # a prefix has one path only, so a position that leads nowhere does so for good
-        start, state, choices = 0, -1, None
-        while start < n:
-            if choices is None:  # arcs that the word spells from here, longest last
-                choices = []
-                for stop in range(start + 1, n):
-                    arc = follow(word[start:stop])
-                    if arc is None:
-                        break
-                    if arc >= 0:
-                        choices.append((arc, stop))
-                else:
-                    arc = last(tail[start:])
-                    if arc is not None:
-                        choices.append((arc, n))
-            while choices:
-                arc, stop = choices.pop()
-                if closed[stop]:
-                    continue
-                if state < 0:
-                    fits = arc not in dead
-                else:
-                    fits = table.get(state * size + arc)
-                    if fits is None:
-                        fits = self.has_arc(state, arc)
-                if fits:
-                    path.append((arc, stop, choices))
-                    start, state, choices = stop, arc, None
-                    break
-            else:
-                closed[start] = 1
-                _, _, choices = path.pop()
-                start, state = (path[-1][1], path[-1][0]) if path else (0, -1)
-        return [step[0] for step in path]
+        ids, suffix = self.ids, self.suffix
+        if word and not (self.base.issuperset(word) and word[-1] + suffix in ids):
+            return [ids[s] for s in (*word[:-1], word[-1] + suffix) if s in ids] if len(word) == 1 else self._patched(word)
+        if len(self.steps.here) > MOST_STATES:
+            self.steps = Steps(self)
+        return self.steps.path([self.symbol[c] for c in word])
 
     def _patched(self, word: str) -> list[int]:
         out: list[int] = []
@@ -154,6 +132,75 @@ class Automaton:
         return " ".join(self.label[i] for i in ids)
 
 
+class Steps:
+    """The automaton by single symbols, made deterministic.
+
+    A state is what is under way: (label before, node of its spelling so far) of each arc that has begun, with the label that ends here.
+    ``cells`` holds the transitions, ``width`` a state; 0 is not known yet. ``here`` and ``back`` are the label that ends in a state and how many
+    symbols it spells; ``final`` is the node's label for the end of a word, with its length in ``reach``, -2 where not known yet.
+    """
+
+    def __init__(self, automaton: Automaton):
+        self.of, self.width = automaton, len(automaton.symbol) + 1
+        self.cells = array("i", [0]) * self.width
+        self.here, self.back = array("i", [-1]), array("i", [0])
+        self.final, self.reach = array("i", [-2]), array("i", [0])
+        self.under_way: list[tuple[tuple[int, int], ...]] = [((-1, 0),)]
+        self.number: dict[tuple, int] = {}
+
+    def path(self, word: list[int]) -> list[int]:
+        """Labels of a word given by numbers of symbols, all of them base symbols."""
+        if not word:
+            return []
+        cells, width, state, states = self.cells, self.width, 0, []
+        for symbol in word:
+            follow = cells[state * width + symbol]
+            state = follow or self._step(state, symbol)
+            states.append(state)
+        label = self.final[state]
+        if label == -2:
+            label = self._finish(state)
+        at, out = len(word) - self.reach[state], [label]
+        while at > 0:
+            state = states[at - 1]
+            out.append(self.here[state])
+            at -= self.back[state]
+        out.reverse()
+        return out
+
+    def _step(self, state: int, symbol: int) -> int:
+        of = self.of
+        child, inner = of.child.get, of.inner
+        moved = [(before, node) for before, at in self.under_way[state] if (node := child(at << 16 | symbol))]
+        label, length = -1, 0
+        for before, node in moved:
+            arc = inner[node]
+            if arc >= 0 and of.has_arc(before, arc):
+                label, length = arc, of.depth[node]
+                break  # a prefix has one path
+        key = (label, *moved)
+        number = self.number.get(key)
+        if number is None:
+            number = self.number[key] = len(self.here)
+            self.under_way.append((*moved, (label, 0)))
+            self.here.append(label)
+            self.back.append(length)
+            self.final.append(-2)
+            self.reach.append(0)
+            self.cells.extend(array("i", [0]) * self.width)
+        self.cells[state * self.width + symbol] = number
+        return number
+
+    def _finish(self, state: int) -> int:
+        of = self.of
+        for before, node in self.under_way[state]:
+            arc = of.last[node]
+            if arc >= 0 and of.has_arc(before, arc):
+                self.final[state], self.reach[state] = arc, of.depth[node]
+                return arc
+        raise ValueError("a word has no path")
+
+
 class Encoder(dict):
     """chunk (bytes without ASCII white space) -> (ids as little-endian bytes, decoded bytes); looks new chunks up in the automaton."""
 
