@@ -1,6 +1,7 @@
-"""Fixed-shape lane: the same results with row counts that depend on public sizes only (n, s, slots), never on the data.
+"""Fixed-shape lane: results whose row counts depend on public sizes only (n, s, slots), never on the data.
 
-Rows that a clear plan would drop become padding: is_real is false, payload null. ``is_real`` decides, null payload does not.
+Rows that a clear plan would drop become padding: is_real is false, payload null. ``is_real`` decides, null payload does not. What is fixed
+is the shape of each function's result; inside, Spark's own steps still see how many rows are real. More groups than places are an error.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from .online.spec import AggregateQuery
 from .primitives.movement import compact, pk_join
 from .primitives.rank import ranked
 from .sampling.stratified import allocate
+from .session import settled
 
 
 def filtered(rows: DataFrame, where: str) -> DataFrame:
@@ -25,9 +27,18 @@ def joined(fact: DataFrame, dim: DataFrame, key: str) -> DataFrame:
     return hit.withColumn("is_real", F.col("is_real") & F.col("__was")).drop("__was")
 
 
+def _fitting(groups: DataFrame, slots: int) -> DataFrame:
+    groups = settled(groups)
+    found = groups.count()
+    if found > slots:
+        raise ValueError(f"{found} groups don't fit {slots} places")
+    return groups
+
+
 def stratum_slots(rows: DataFrame, gid: list[str], slots: int) -> DataFrame:
     """(j, gid..., d, is_real) in ``slots`` places, strata first; padding strata have d = 0, which no draw or quota uses."""
     real = rows.where("is_real").groupBy(*gid).agg(F.count("*").alias("d")).withColumn("is_real", F.lit(True))
+    real = _fitting(real, slots)
     numbered = compact(real, gid, "is_real", slots, "j")
     places = rows.sparkSession.range(1, slots + 1).withColumnRenamed("id", "j")
     return places.join(numbered, "j", "left").withColumns({"d": F.coalesce("d", F.lit(0)), "is_real": F.coalesce("is_real", F.lit(False))})
@@ -46,6 +57,6 @@ def aggregated(rows: DataFrame, query: AggregateQuery, slots: int) -> DataFrame:
     if not query.group_by:
         return kept.agg(*sums, F.max("is_real").alias("is_real"))
     groups = kept.groupBy(*query.group_by).agg(*sums, F.max("is_real").alias("is_real")).where("is_real")
-    numbered = ranked(groups, list(query.group_by), "slot")
+    numbered = ranked(_fitting(groups, slots), list(query.group_by), "slot")
     places = rows.sparkSession.range(1, slots + 1).withColumnRenamed("id", "slot")
     return places.join(numbered, "slot", "left").withColumn("is_real", F.coalesce("is_real", F.lit(False)))

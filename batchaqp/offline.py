@@ -29,10 +29,10 @@ def prepare(pool: SamplePool, table: DataFrame, order: list[str], s: int, strata
     for kind in kinds:
         build = {"without": without_replacement.batch, "with": batches.replacement_batch}.get(kind)
         rows = batches.shuffle_batch(numbered, s, seed, n) if kind == "shuffle" else build(numbered, s, seed, samples, n)
-        made.append(pool.add(kind, rows, n, s))
+        made.append(pool.add(kind, rows, n, s, seed=seed))
     for keys in strata:
         rows, alloc = stratified.batch(table, list(keys), order, s, seed, policy, samples)
-        made.append(pool.add("stratified", rows, n, s, keys, alloc))
+        made.append(pool.add("stratified", rows, n, s, keys, alloc, seed=seed))
     return made
 
 
@@ -46,8 +46,3 @@ def refill(pool: SamplePool, table: DataFrame, order: list[str], **how) -> list[
     made = prepare(pool, table, order, **how)
     pool.drop_spent()
     return made
-
-
-def trimmed(sample: DataFrame, size: int) -> DataFrame:
-    """``size`` rows of a larger sample without replacement: again one without replacement, in the order of a random key."""
-    return batches.single_scan(sample, size, 0)

@@ -15,60 +15,51 @@ from .spec import AggregateQuery
 _WIDE = "decimal(38,0)"
 
 
-def moments(rows: DataFrame, query: AggregateQuery, by: list[str]) -> DataFrame:
-    """Per group and stratum: counts, sums and products of each aggregate's inputs."""
+def moments(rows: DataFrame, query: AggregateQuery, by: list[str], squares: bool = True) -> DataFrame:
+    """Per group and stratum: counts, sums and, with ``squares``, products of each aggregate's inputs."""
     sums: list[Column] = [F.count("*").alias("__n")]
     for a in query.aggs:
         y, x = F.expr(a.expr).cast("long"), F.expr(a.over if a.kind == "ratio" else "1").cast("long")
         wide = lambda c: c.cast("decimal(19,0)")
         sums += [F.sum(wide(y)).alias(f"{a.alias}__y"), F.sum(wide(x)).alias(f"{a.alias}__x")]
-        sums += [F.sum((wide(p) * wide(q)).cast(_WIDE)).alias(f"{a.alias}__{n}") for n, p, q in (("yy", y, y), ("xy", x, y), ("xx", x, x))]
+        if squares:
+            sums += [F.sum((wide(p) * wide(q)).cast(_WIDE)).alias(f"{a.alias}__{n}") for n, p, q in (("yy", y, y), ("xy", x, y), ("xx", x, x))]
     return rows.where(query.where).groupBy(*query.group_by, *by).agg(*sums)
 
 
-def _variance(yy: Column, y: Column, size: Column, taken: Column, replaced: bool) -> Column:
-    """Of a stratum's total estimate: size^2 (1 - taken/size) S^2 / taken; a stratum of one row taken from more has none."""
-    spread = (yy - y * y / taken) / F.greatest(taken - 1, F.lit(1.0))
-    share = F.lit(1.0) if replaced else 1 - taken / size
-    return F.when(taken >= size, 0.0 if not replaced else size * size * spread / taken).otherwise(size * size * share * F.greatest(spread, F.lit(0.0)) / taken)
-
-
 def estimate(rows: DataFrame, query: AggregateQuery, size: Column | int, taken: Column | int, by: tuple[str, ...] = (), level: float = 0.95, replaced: bool = False, bounds: bool = True) -> DataFrame:
     """The query's answer scaled from ``rows`` of one sample.
 
     ``by`` are columns that name a row's stratum; ``size`` and ``taken`` are the stratum's rows and how many of them the sample has (columns
     of ``by``, or numbers for a sample of the whole table). Adds alias_stderr, alias_lo and alias_hi; group sizes in the sample as _rows.
+    The rows are read once: a stratum's variance of y - r x is a polynomial in the ratio r, and its coefficients add up over strata. Null
+    is a group like any other.
     """
     size, taken = (F.lit(v).cast("double") if isinstance(v, (int, float)) else v.cast("double") for v in (size, taken))
-    parts = moments(rows, query, list(by))
-    double = lambda name: F.col(name).cast("double")
+    parts = moments(rows, query, list(by), bounds)
     factor = size / taken
+    # of a stratum's total estimate: size^2 (1 - taken/size) S^2 / taken; one row taken of more shows no spread
+    share = F.lit(1.0) if replaced else F.greatest(F.lit(0.0), 1 - taken / size)
+    weight = size * size * share / (taken * F.greatest(taken - 1, F.lit(1.0)))
     sums: list[Column] = [F.sum("__n").alias("_rows")]
     for a in query.aggs:
-        sums += [F.sum(double(f"{a.alias}__{m}") * factor).alias(f"{a.alias}__t{m}") for m in ("y", "x")]
-    whole = parts.groupBy(*query.group_by).agg(*sums) if query.group_by else parts.agg(*sums)
-    z, out = z_value(level), whole
+        y, x = (F.col(f"{a.alias}__{m}").cast("double") for m in ("y", "x"))
+        sums += [F.sum(y * factor).alias(f"{a.alias}__ty"), F.sum(x * factor).alias(f"{a.alias}__tx")]
+        if bounds:
+            yy, xy, xx = (F.col(f"{a.alias}__{m}").cast("double") for m in ("yy", "xy", "xx"))
+            sums += [F.sum(weight * v).alias(f"{a.alias}__v{k}") for k, v in enumerate((yy - y * y / taken, -2 * (xy - x * y / taken), xx - x * x / taken))]
+    out = parts.groupBy(*query.group_by).agg(*sums) if query.group_by else parts.agg(*sums)
+    z = z_value(level)
     for a in query.aggs:
         y, x = F.coalesce(F.col(f"{a.alias}__ty"), F.lit(0.0)), F.coalesce(F.col(f"{a.alias}__tx"), F.lit(0.0))
         out = out.withColumn(a.alias, {"sum": y, "count": x}.get(a.kind, F.when(x != 0, y / x)))
-    if bounds:
-        joined = parts.join(out.select(*query.group_by, *[F.col(a.alias).alias(f"{a.alias}__r") for a in query.aggs], *[F.col(f"{a.alias}__tx") for a in query.aggs]), list(query.group_by)) if query.group_by else parts.crossJoin(F.broadcast(out.select(*[F.col(a.alias).alias(f"{a.alias}__r") for a in query.aggs], *[F.col(f"{a.alias}__tx") for a in query.aggs])))
-        spreads = []
-        for a in query.aggs:
-            m = {k: double(f"{a.alias}__{k}") for k in ("y", "x", "yy", "xy", "xx")}
-            if a.kind == "count":
-                v = _variance(m["xx"], m["x"], size, taken, replaced)
-            elif a.kind == "sum":
-                v = _variance(m["yy"], m["y"], size, taken, replaced)
-            else:
-                r = F.col(f"{a.alias}__r")
-                v = _variance(m["yy"] - 2 * r * m["xy"] + r * r * m["xx"], m["y"] - r * m["x"], size, taken, replaced) / F.pow(F.col(f"{a.alias}__tx"), F.lit(2))
-            spreads.append(F.sqrt(F.sum(v)).alias(f"{a.alias}_stderr"))
-        spread = joined.groupBy(*query.group_by).agg(*spreads) if query.group_by else joined.agg(*spreads)
-        out = out.join(spread, list(query.group_by)) if query.group_by else out.crossJoin(F.broadcast(spread))
-        for a in query.aggs:
+        if bounds:
+            v0, v1, v2 = (F.col(f"{a.alias}__v{k}") for k in range(3))
+            r = F.col(a.alias)
+            spread = {"sum": v0, "count": v2}.get(a.kind, (v0 + r * v1 + r * r * v2) / (x * x))
+            out = out.withColumn(f"{a.alias}_stderr", F.sqrt(F.greatest(spread, F.lit(0.0))))
             error = F.col(f"{a.alias}_stderr")
-            out = out.withColumn(f"{a.alias}_lo", F.col(a.alias) - z * error).withColumn(f"{a.alias}_hi", F.col(a.alias) + z * error)
+            out = out.withColumn(f"{a.alias}_lo", r - z * error).withColumn(f"{a.alias}_hi", r + z * error)
     shown = [c for a in query.aggs for c in ([a.alias, f"{a.alias}_stderr", f"{a.alias}_lo", f"{a.alias}_hi"] if bounds else [a.alias])]
     return out.select(*query.group_by, *shown, "_rows")
 

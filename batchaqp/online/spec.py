@@ -41,14 +41,21 @@ class Rejected(Exception):
 
 @dataclass
 class OwnerPolicy:
-    """What owners allow: a budget in all, the reach of a row on each aggregate, the fewest rows an answer may rest on."""
+    """What owners allow: a budget in all, the reach of a row on each aggregate, what is spent.
+
+    ``reach[alias]`` is how much one row can change an aggregate's sum (a count: 1); of a ratio's divisor it is ``reach["alias_over"]``. The
+    divisor of an average is the number of rows, which a row changes by 1.
+    """
 
     eps_total: float = float("inf")
     reach: dict[str, float] = field(default_factory=dict)
     spent: float = 0.0
 
     def review(self, query: AggregateQuery, eps: float | None = None, calibration: str = "exact") -> PrivacyBudget | None:
-        """The budget of an approved query (None: released without noise); raises ``Rejected``."""
+        """The budget of an approved query (None: released without noise); raises ``Rejected``. Nothing is spent before ``charge``.
+
+        A query's ``eps`` is shared out evenly over the numbers that it releases: one for a count or a sum, two for a quotient.
+        """
         if not query.aggs:
             raise Rejected("row-level queries are not answered")
         if eps is None:
@@ -57,11 +64,33 @@ class OwnerPolicy:
             return None
         if self.spent + eps > self.eps_total:
             raise Rejected("the privacy budget is spent")
-        missing = [a.alias for a in query.aggs if a.kind in ("count", "sum") and a.alias not in self.reach]
+        gs: dict[str, float] = {}
+        for a in query.aggs:
+            gs |= {part: self.reach.get(key, 1.0 if a.kind in ("count", "avg") and key != a.alias else -1.0) for part, key in parts_of(a).items()}
+        missing = [part for part, reach in gs.items() if reach < 0]
         if missing:
             raise Rejected(f"no reach is agreed for {missing}")
-        self.spent += eps
-        return PrivacyBudget(eps, {a.alias: self.reach[a.alias] for a in query.aggs if a.alias in self.reach}, calibration)
+        return PrivacyBudget(eps, gs, calibration)
+
+    def charge(self, budget: PrivacyBudget) -> None:
+        self.spent += budget.eps
+
+
+def parts_of(agg: Agg) -> dict[str, str]:
+    """Names of the totals that an aggregate is made of -> the keys of their reach."""
+    if agg.kind in ("count", "sum"):
+        return {agg.alias: agg.alias}
+    return {agg.alias: agg.alias, f"{agg.alias}_over": f"{agg.alias}_over"}
+
+
+def totals_of(query: AggregateQuery) -> AggregateQuery:
+    """The query that asks for these totals alone."""
+    aggs: list[Agg] = []
+    for a in query.aggs:
+        aggs.append(Agg("count" if a.kind == "count" else "sum", a.alias, a.expr))
+        if a.kind in ("avg", "ratio"):
+            aggs.append(Agg("sum", f"{a.alias}_over", a.over if a.kind == "ratio" else "1"))
+    return AggregateQuery(tuple(aggs), query.where, query.group_by, query.size)
 
 
 def grouping_of(df: DataFrame) -> list[str]:

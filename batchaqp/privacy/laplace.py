@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..rng import fresh_seed, uniform01
-from .amplification import base_eps, effective_eps
+from .amplification import base_eps
 
 
 @dataclass(frozen=True)
@@ -34,15 +35,19 @@ def sample_scale(gs: float, eps: float, s: int, n: int, calibration: str = "exac
     return gs / base_eps(eps, s / n, calibration)
 
 
-def release(result: DataFrame, budget: PrivacyBudget, group_by: list[str], factor: Column | float, rate: float, seed: int | None = None) -> DataFrame:
-    """Adds noise to each aggregate in ``budget.gs``: on the sample's scale, then times ``factor``. Without a seed, entropy is fresh.
+def release(totals: DataFrame, budget: PrivacyBudget, group_by: list[str], sampled: Column | float, size: Column | float, seed: int | None = None) -> DataFrame:
+    """Adds noise to each total in ``budget.gs``: on the sample's scale, then times size / sampled. Without a seed, entropy is fresh.
 
+    ``sampled`` of ``size`` rows are in the sample: numbers, or columns where each group is a stratum, which then has a scale of its own. Totals
+    share the budget evenly. alias_noise is the standard deviation of what was added, which depends on public sizes only.
     A seed makes the noise reproducible, so it protects nothing: for tests only.
     """
     seed = fresh_seed() if seed is None else seed
     keys = [F.col(g) for g in group_by] or [F.lit("all")]
-    out = result
+    sampled, size = (F.lit(float(v)) if isinstance(v, (int, float)) else v.cast("double") for v in (sampled, size))
+    each, out = budget.eps / max(1, len(budget.gs)), totals
+    base = F.lit(each) * size / sampled if budget.calibration == "linear" else F.log1p(F.lit(math.expm1(each)) * size / sampled)
     for alias, gs in budget.gs.items():
-        scale = gs / base_eps(budget.eps, rate, budget.calibration)
-        out = out.withColumn(alias, F.col(alias) + laplace(scale, keys, seed, alias) * factor)
-    return out.withColumn("_effective_eps", F.lit(effective_eps(budget.eps, rate, budget.calibration)))
+        noise = laplace(F.lit(float(gs)) / base, keys, seed, alias) * size / sampled
+        out = out.withColumn(alias, F.col(alias) + noise).withColumn(f"{alias}_noise", F.lit(math.sqrt(2) * gs) / base * size / sampled)
+    return out

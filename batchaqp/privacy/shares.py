@@ -11,13 +11,13 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..rng import draw_index
+from ..rng import random_key
 
 
 def _pad(keys: list[Column], seed: int, stream: str) -> Column:
-    """64 random bits."""
-    half = 1 << 31
-    high, low = (draw_index(keys, half - 1, seed, f"{stream}{k}") for k in ("h", "l"))
+    """64 random bits, each as likely 0 as 1: two times 32 bits of a digest."""
+    digest = random_key(keys, seed, f"pad|{stream}")
+    high, low = (F.conv(F.substring(digest, at, 8), 16, 10).cast("long") for at in (1, 9))
     return F.shiftleft(high, 32).bitwiseXOR(low)
 
 

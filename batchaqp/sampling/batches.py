@@ -19,8 +19,16 @@ def sample_count(n: int, s: int, samples: int | None) -> int:
     return n // s if samples is None else samples
 
 
+def refuse(table: DataFrame, names: tuple[str, ...]) -> None:
+    """Raises where a table has columns that a sample adds."""
+    clash = sorted(set(names) & set(table.columns))
+    if clash:
+        raise ValueError(f"the table's columns {clash} have names that samples use; rename them")
+
+
 def attach(ids: DataFrame, table: DataFrame, n: int | None = None) -> DataFrame:
     """Drawn ids with the rows they name. Ids are small, so they go to the data's partitioning; only drawn rows go on to their samples."""
+    refuse(table, tuple(c for c in ids.columns if c != "eid"))
     return ids.join(table, "eid")
 
 
@@ -67,6 +75,13 @@ def single_scan(table: DataFrame, s: int, seed: int) -> DataFrame:
     return keyed.orderBy("__key", "eid").limit(s).drop("__key")
 
 
+def trimmed(sample: DataFrame, size: int, seed: int) -> DataFrame:
+    """``size`` rows of a larger sample without replacement: again one without replacement, by a random key of its own for each sample."""
+    sid = F.col("sid") if "sid" in sample.columns else F.lit(0)
+    keyed = sample.withColumn("__key", random_key([sid, F.col("eid")], seed, "trim"))
+    return keyed.orderBy("__key", "eid").limit(size).drop("__key")
+
+
 def prefix(batch: DataFrame, size: int) -> DataFrame:
     """The first rows of each sample: a sample of any smaller size, for shuffle and with-replacement batches."""
     return batch.where(F.col("pos") <= size)

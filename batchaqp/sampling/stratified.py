@@ -6,8 +6,8 @@ that range; strata never share an id, so all of them are solved together. No win
 
 from __future__ import annotations
 
-import numpy as np
-import pandas as pd
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -15,13 +15,19 @@ from ..primitives.rank import ranked
 from ..primitives.scan import prefix_scan
 from ..rng import draw_index
 from ..session import settled
-from .batches import attach
-from .without_replacement import jump_count, jumped, reduced, selected, solve
+from .batches import attach, refuse
+from .without_replacement import KERNEL_ROWS, jump_count, jumped, reduced, sample_slots, selected, solved
+
+#: Strata up to which one window numbers them; more are ranked in parallel.
+FEW_STRATA = 100_000
 
 
 def stratum_sizes(table: DataFrame, gid: list[str]) -> DataFrame:
     """(j, gid..., d): strata numbered by their key. Counts combine on the map side, so a stratum with most rows is no burden."""
-    return ranked(table.groupBy(*gid).agg(F.count("*").alias("d")), gid, "j").select("j", *gid, "d")
+    sizes = settled(table.groupBy(*gid).agg(F.count("*").alias("d")))
+    if sizes.count() > FEW_STRATA:
+        return ranked(sizes, gid, "j").select("j", *gid, "d")
+    return sizes.select(F.row_number().over(Window.orderBy(*gid)).cast("long").alias("j"), *gid, "d")
 
 
 def _by_remainder(sizes: DataFrame, share: Column, s: int) -> DataFrame:
@@ -82,44 +88,46 @@ def allocate(sizes: DataFrame, s: int, policy: str = "threshold", weight: Column
 
 def offsets(alloc: DataFrame) -> DataFrame:
     """Adds p, the number of rows in earlier strata, and q, the number of places that they have in a sample."""
+    alloc = settled(alloc)
+    if alloc.count() <= FEW_STRATA:
+        before = Window.orderBy("j").rowsBetween(Window.unboundedPreceding, -1)
+        zero = F.lit(0).cast("long")
+        return settled(alloc.withColumns({"p": F.coalesce(F.sum("d").over(before), zero), "q": F.coalesce(F.sum("k").over(before), zero)}))
     rows = prefix_scan(prefix_scan(alloc, ["j"], "d", "sum", "__d"), ["j"], "k", "sum", "__k")
     return settled(rows.withColumn("p", F.col("__d") - F.col("d")).withColumn("q", F.col("__k") - F.col("k")).drop("__d", "__k"))
 
 
-def draws(alloc: DataFrame, samples: int, seed: int) -> DataFrame:
+def draws(alloc: DataFrame, samples: int, seed: int, places: int | None = None) -> DataFrame:
     """(sid, j, floor, a, b): every stratum's draws in every sample. floor is the last id that isn't a step of its own.
 
-    All places of all samples come from a range, which is as parallel as the result is large; each looks up what its place is.
+    All places of all samples come from a range, which is as parallel as the result is large; each looks up what its place is. A list of
+    at most ``KERNEL_ROWS`` places is broadcast, and the draws stay where they are, sample by sample.
     """
-    spark, places = alloc.sparkSession, alloc.agg(F.sum("k")).first()[0] or 0
+    places = (alloc.agg(F.sum("k")).first()[0] or 0) if places is None else places
     slots = alloc.select("j", "d", "k", "p", "q", F.explode(F.sequence(F.lit(1).cast("long"), F.col("k"))).alias("o")).withColumn("slot", F.col("q") + F.col("o") - 1)
-    at = spark.range(samples * places).select(F.floor(F.col("id") / max(1, places)).alias("sid"), (F.col("id") % max(1, places)).alias("slot"))
-    each = at.join(slots, "slot")
+    at = sample_slots(alloc.sparkSession, samples if places else 0, max(1, places))
+    each = at.join(F.broadcast(slots) if places <= KERNEL_ROWS else slots, "slot")
     reach = F.col("d") - F.col("k") + F.col("o")
     a = F.col("p") + draw_index([F.col("sid"), F.col("j"), F.col("o")], reach, seed, "strat")
     return each.select("sid", "j", (F.col("p") + F.col("d") - F.col("k")).alias("floor"), a.alias("a"), (F.col("p") + reach).alias("b"))
 
 
-def indices(alloc: DataFrame, s: int, samples: int, seed: int, sigma: int = 40, variant: str = "kernel") -> DataFrame:
-    """(sid, j, eid): ids by stratum order. ``alloc`` has j, d, k, p."""
-    n = alloc.agg(F.sum("d")).first()[0]
-    rounds, drawn = jump_count(n, s, sigma), draws(alloc, samples, seed)
-    if variant == "joins":
+def indices(alloc: DataFrame, s: int, samples: int, seed: int, sigma: int = 40, variant: str = "auto") -> DataFrame:
+    """(sid, j, eid): ids by stratum order. ``alloc`` has j, d, k, p, q."""
+    n, places = alloc.agg(F.sum("d"), F.sum("k")).first()
+    places = places or 0
+    rounds, drawn = jump_count(n or 1, s, sigma), draws(alloc, samples, seed, places)
+    if variant == "joins" or variant == "auto" and places > KERNEL_ROWS:
         by = ["sid", "j"]
         return selected(jumped(reduced(drawn, by), by, rounds), by, "floor").select("sid", "j", "eid")
-
-    def one(group: pd.DataFrame) -> pd.DataFrame:
-        group = group.sort_values(["j", "b"])
-        j, a, b = (group[c].to_numpy() for c in ("j", "a", "b"))
-        cuts = np.flatnonzero(np.r_[True, j[1:] != j[:-1]])
-        found = [solve(a[x:y], b[x:y], rounds) for x, y in zip(cuts, np.r_[cuts[1:], len(j)])]
-        return pd.DataFrame({"sid": group["sid"].to_numpy(), "j": j, "eid": np.concatenate(found)})
-
-    return drawn.groupBy("sid").applyInPandas(one, "sid long, j long, eid long")
+    if places > KERNEL_ROWS:
+        raise ValueError(f"the kernel takes samples of {KERNEL_ROWS} rows at most")
+    return solved(drawn, max(1, places), rounds, ["j"])
 
 
-def batch(table: DataFrame, gid: list[str], order: list[str], s: int, seed: int, policy: str = "threshold", samples: int | None = None, variant: str = "kernel", **how: Column) -> tuple[DataFrame, DataFrame]:
-    """(samples with rows and j, d, k; the allocation). eid counts by stratum, then ``order``."""
+def batch(table: DataFrame, gid: list[str], order: list[str], s: int, seed: int, policy: str = "threshold", samples: int | None = None, variant: str = "auto", **how: Column) -> tuple[DataFrame, DataFrame]:
+    """(samples with rows and j, d, k; the allocation). eid counts by stratum, then ``order``; an eid that the table has gives way."""
+    refuse(table, ("sid", "j", "d", "k"))
     alloc = offsets(allocate(stratum_sizes(table, gid), s, policy, **how))
     n = alloc.agg(F.sum("d")).first()[0]
     numbered = ranked(table.drop("eid"), [*gid, *order])
@@ -128,7 +136,11 @@ def batch(table: DataFrame, gid: list[str], order: list[str], s: int, seed: int,
 
 
 def public_batch(table: DataFrame, gid: list[str], order: list[str], quotas: DataFrame, samples: int, seed: int) -> DataFrame:
-    """Where sizes and quotas are public: the same draws without padding, quotas given as (gid..., k)."""
-    alloc = offsets(stratum_sizes(table, gid).join(quotas, gid).withColumn("k", F.least("k", "d")))
+    """Where sizes and quotas are public: the same draws without padding, quotas given as (gid..., k). Null is a stratum like any other."""
+    refuse(table, ("sid", "j", "d", "k"))
+    given = quotas.select(*[F.col(g).alias(f"__{g}") for g in gid], F.col("k").alias("__k"))
+    same = reduce(lambda x, y: x & y, [F.col(g).eqNullSafe(F.col(f"__{g}")) for g in gid])
+    sizes = stratum_sizes(table, gid).join(given, same).select("j", *gid, "d", F.least("__k", "d").alias("k"))
+    alloc = offsets(sizes)
     ids = indices(alloc, max(2, alloc.agg(F.max("k")).first()[0]), samples, seed)
     return attach(ids.join(alloc.select("j", "d", "k"), "j"), ranked(table.drop("eid"), [*gid, *order]))

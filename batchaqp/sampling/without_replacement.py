@@ -4,12 +4,15 @@ Drawing s of n one after another, step i draws a in 1..b with b = n - s + i and
 Once every repeated draw is a loop on its own b, the edges form paths; the last node of a path that starts at or below n - s gives way to
 that start, all others are taken themselves. The start of each path is found by pointer jumping.
 
-Two forms with equal results: ``joins`` (any size of sample) and ``kernel`` (a sample per task in numpy, no join).
+Two forms with equal results: ``joins`` for samples of any size, whose windows hold one repeated draw or one path each, and ``kernel`` for
+samples of ``KERNEL_ROWS`` rows at most, where each task draws and solves its own run of samples in numpy and nothing is shuffled.
+``auto`` picks by that bound.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -17,9 +20,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..rng import draw_index
-from ..session import settled
+from ..session import partitions, settled
 from .batches import attach, sample_count
 
+#: Largest sample that a task solves in memory (32 bytes a row and step).
+KERNEL_ROWS = 1 << 20
+
 
 def jump_count(n: int, s: int, sigma: int = 40, mode: str = "reduced") -> int:
     """Rounds of jumping: ``exact`` always suffices; ``reduced`` fails with probability 2^-sigma at most."""
@@ -39,8 +45,8 @@ def edges(spark: SparkSession, n: int, s: int, seed: int, samples: int | None =
 
 def reduced(drawn: DataFrame, by: list[str]) -> DataFrame:
     """Repeats of a tail become loops, so a node has one edge in and one out at most, loops apart."""
-    w = Window.partitionBy(*by).orderBy("a", "b")
-    return drawn.withColumn("a", F.when(F.lag("a").over(w) == F.col("a"), F.col("b")).otherwise(F.col("a")))
+    w = Window.partitionBy(*by, "a").orderBy("b")  # repeats of one draw only, never a whole sample
+    return drawn.withColumn("__turn", F.row_number().over(w)).withColumn("a", F.when(F.col("__turn") > 1, F.col("b")).otherwise(F.col("a"))).drop("__turn")
 
 
 def jumped(paths: DataFrame, by: list[str], rounds: int, early_stop: bool = False) -> DataFrame:
@@ -63,43 +69,72 @@ def jumped(paths: DataFrame, by: list[str], rounds: int, early_stop: bool = Fals
 
 def selected(rooted: DataFrame, by: list[str], limit: str) -> DataFrame:
     """eid of each edge: its own b, but for the last edge of a start at or below ``limit``, which gives that start."""
-    w = Window.partitionBy(*by).orderBy("a", "b")
-    last = ~F.lead("a").over(w).eqNullSafe(F.col("a"))
-    return rooted.withColumn("eid", F.when((F.col("a") <= F.expr(limit)) & last, F.col("a")).otherwise(F.col("b")))
-
-
-def solve(a: np.ndarray, b: np.ndarray, rounds: int) -> np.ndarray:
-    """ids of one sample whose b are consecutive and ascending: the three steps on arrays."""
-    base = b[0]
-    order = np.lexsort((b, a))
-    tail, head = a[order], b[order]
-    repeat = np.r_[False, tail[1:] == tail[:-1]]
-    tail = np.where(repeat, head, tail)
+    w = Window.partitionBy(*by, "a").orderBy(F.desc("b"))  # one path
+    last = F.col("__turn") == 1
+    marked = rooted.withColumn("__turn", F.row_number().over(w))
+    return marked.withColumn("eid", F.when((F.col("a") <= F.expr(limit)) & last, F.col("a")).otherwise(F.col("b"))).drop("__turn")
+
+
+def solve(a: np.ndarray, b: np.ndarray, rounds: int, first: np.ndarray | None = None) -> np.ndarray:
+    """ids of one sample whose b are consecutive and ascending, or of many at once: ``first`` is the place where each row's sample begins."""
+    first = np.zeros(len(b), np.int64) if first is None else first
+    base = b[first] if len(b) else b
+    order = np.lexsort((b, a, first))
+    tail, head, group = a[order], b[order], first[order]
+    repeat = np.r_[False, (tail[1:] == tail[:-1]) & (group[1:] == group[:-1])][: len(b)]
     parent = np.empty(len(b), np.int64)
-    parent[head - base] = tail
+    parent[order] = np.where(repeat, head, tail)
     for _ in range(rounds):
-        inner = parent >= base
-        parent[inner] = parent[parent[inner] - base]
-    order = np.lexsort((b, parent))
-    root, node = parent[order], b[order]
-    last = np.r_[root[1:] != root[:-1], True]
-    return np.where((root < base) & last, root, node)
-
-
-def indices(spark: SparkSession, n: int, s: int, seed: int, samples: int | None = None, sigma: int = 40, mode: str = "reduced", variant: str = "kernel") -> DataFrame:
+        inner = np.flatnonzero(parent >= base)
+        parent[inner] = parent[first[inner] + parent[inner] - base[inner]]
+    order = np.lexsort((b, parent, first))
+    root, group = parent[order], first[order]
+    last = np.r_[(root[1:] != root[:-1]) | (group[1:] != group[:-1]), True][: len(b)]
+    out = np.empty(len(b), np.int64)
+    out[order] = np.where((root < base[order]) & last, root, b[order])
+    return out
+
+
+def sample_slots(spark: SparkSession, samples: int, places: int) -> DataFrame:
+    """(sid, slot): all places of all samples, those of a sample next to each other in one partition. No shuffle."""
+    tasks = max(partitions(spark), samples * places >> 22)
+    sids = spark.range(0, samples, 1, max(1, min(samples, tasks))).withColumnRenamed("id", "sid")
+    return sids.select("sid", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(places - 1).cast("long"))).alias("slot"))
+
+
+def solved(drawn: DataFrame, places: int, rounds: int, groups: list[str]) -> DataFrame:
+    """(sid, groups..., eid) of draws that come sample by sample, ``places`` rows each, by group and b; in place."""
+    names = ["sid", *groups, "a", "b"]
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        rest: pd.DataFrame | None = None
+        for batch in batches:
+            rows = batch if rest is None or not len(rest) else pd.concat([rest, batch], ignore_index=True)
+            whole = len(rows) // places * places
+            now, rest = rows.iloc[:whole], rows.iloc[whole:]
+            if whole:
+                keys = now[["sid", *groups]].to_numpy()
+                edge = np.r_[True, (keys[1:] != keys[:-1]).any(axis=1)]
+                first = np.maximum.accumulate(np.where(edge, np.arange(whole), 0))
+                yield now[["sid", *groups]].assign(eid=solve(now["a"].to_numpy(), now["b"].to_numpy(), rounds, first))
+
+    return drawn.select(*names).mapInPandas(run, ", ".join(f"{c} long" for c in ["sid", *groups, "eid"]))
+
+
+def indices(spark: SparkSession, n: int, s: int, seed: int, samples: int | None = None, sigma: int = 40, mode: str = "reduced", variant: str = "auto") -> DataFrame:
     """(sid, eid) of all samples."""
-    drawn, rounds = edges(spark, n, s, seed, samples), jump_count(n, s, sigma, mode)
-    if variant == "joins":
+    rounds = jump_count(n, s, sigma, mode)
+    if variant == "joins" or variant == "auto" and s > KERNEL_ROWS:
+        drawn = edges(spark, n, s, seed, samples)
         return selected(jumped(reduced(drawn, ["sid"]), ["sid"], rounds), ["sid"], str(n - s)).select("sid", "eid")
-
-    def one(group: pd.DataFrame) -> pd.DataFrame:
-        group = group.sort_values("b")
-        return pd.DataFrame({"sid": group["sid"].to_numpy(), "eid": solve(group["a"].to_numpy(), group["b"].to_numpy(), rounds)})
-
-    return drawn.groupBy("sid").applyInPandas(one, "sid long, eid long")
+    if s > KERNEL_ROWS:
+        raise ValueError(f"the kernel takes samples of {KERNEL_ROWS} rows at most")
+    b = F.lit(n - s).cast("long") + F.col("i")
+    at = sample_slots(spark, sample_count(n, s, samples), s).select("sid", (F.col("slot") + 1).alias("i")).withColumn("b", b)
+    return solved(at.withColumn("a", draw_index([F.col("sid"), F.col("i")], F.col("b"), seed, "wor")), s, rounds, [])
 
 
-def batch(table: DataFrame, s: int, seed: int, samples: int | None = None, n: int | None = None, sigma: int = 40, variant: str = "kernel") -> DataFrame:
+def batch(table: DataFrame, s: int, seed: int, samples: int | None = None, n: int | None = None, sigma: int = 40, variant: str = "auto") -> DataFrame:
     """Samples without replacement with their rows; ``n`` is the number of real rows where padding follows them."""
     n = table.count() if n is None else n
     return attach(indices(table.sparkSession, n, s, seed, samples, sigma, variant=variant), table)

@@ -8,9 +8,11 @@ from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.types import StructType
 
+from ..pool import BUCKET
+
 
 class SamplePoolSource(DataSource):
-    """Options: path of the batch's data folder, sid, per_bucket. For pools on file systems that the executors mount; Spark's own reader
+    """Options: path of the batch's data folder, sid, per_bucket (64, or as the batch's meta file says). For pools on file systems that the executors mount; Spark's own reader
     (``SamplePool.claim``) serves all others."""
 
     @classmethod
@@ -35,7 +37,7 @@ class _Reader(DataSourceReader):
         import pyarrow.dataset as ds
 
         sid, per_bucket = partition.value, int(self.options.get("per_bucket", 64))
-        bucket = f"{self.options['path'].removeprefix('file://')}/bucket={sid // per_bucket}"
+        bucket = f"{self.options['path'].removeprefix('file://')}/{BUCKET}={sid // per_bucket}"
         yield from ds.dataset(bucket, format="parquet").to_table(columns=list(self.names), filter=ds.field("sid") == sid).to_batches()
 
 

@@ -26,6 +26,9 @@ SCHEMAS = {
 #: A total order of lineitem: order key and line number alone repeat.
 LINE_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_quantity", "l_shipdate"]
 
+#: Whole numbers that name a line for a draw, without numbering the table; lines that agree in all of them are drawn alike.
+LINE_NAME = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "price_cents", "qty")
+
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A given table; star tables are held against their schema."""

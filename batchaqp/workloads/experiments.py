@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,14 +11,15 @@ from .. import offline
 from ..baselines import exact as engines
 from ..online.answer import answer
 from ..online.estimate import estimate, exact
-from ..online.spec import AggregateQuery, OwnerPolicy, grouping_of
+from ..online.spec import Agg, AggregateQuery, OwnerPolicy, grouping_of
 from ..plans import answer_sql
 from ..pool import SamplePool
 from ..primitives.rank import ranked
 from ..rng import digest_sql, draw_sql, uniform_sql
 from ..sampling import batches, poisson, stratified
 from ..sampling import without_replacement as wor
-from ..tables import LINE_ORDER, flat, flat_with_ids, lineitem_fixed, lineitem_with_ids, visits
+from ..session import shared_folder
+from ..tables import LINE_NAME, LINE_ORDER, flat, lineitem_fixed, lineitem_with_ids, visits
 from . import queries as q
 from . import twins as t
 from .registry import query
@@ -58,19 +58,19 @@ def w1_strat(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _poisson_sql(wanted: AggregateQuery, source: str) -> str:
-    rows = f"(SELECT * FROM {source} WHERE {uniform_sql(['eid'], SEED, 'poisson')} < {RATE})"
+    rows = f"(SELECT * FROM {source} WHERE {uniform_sql(list(LINE_NAME), SEED, 'poisson')} < {RATE})"
     return t.scaled(wanted, rows, f"1.0::DOUBLE / {RATE}::DOUBLE")
 
 
 def _poisson(table: DataFrame, wanted: AggregateQuery) -> DataFrame:
     """A new sample by a scan, scaled by the inverse rate."""
-    rows = poisson.sample(table, RATE, SEED)
+    rows = poisson.sample(table, RATE, SEED, keys=LINE_NAME)
     return _rounded(estimate(rows, wanted, 1.0, RATE, bounds=False), wanted)
 
 
 @query("w1_poisson", f"WITH {t.lines()} {_poisson_sql(q.PRICING, 'l')}")
 def w1_poisson(spark: SparkSession, d: str) -> DataFrame:
-    return _poisson(lineitem_with_ids(spark, d), q.PRICING)
+    return _poisson(lineitem_fixed(spark, d), q.PRICING)
 
 
 _W1_SQL = """SELECT l_returnflag AS returnflag, l_linestatus AS linestatus, count(*) AS n_lines, sum(cast(round(l_extendedprice * 100) AS BIGINT)) AS sum_price
@@ -125,7 +125,7 @@ def w2_shuffle(spark: SparkSession, d: str) -> DataFrame:
 
 @query("w2_poisson", f"WITH {t.lines()} {_poisson_sql(q.PRICING_TOTAL, 'l')}")
 def w2_poisson(spark: SparkSession, d: str) -> DataFrame:
-    return _poisson(lineitem_with_ids(spark, d), q.PRICING_TOTAL)
+    return _poisson(lineitem_fixed(spark, d), q.PRICING_TOTAL)
 
 
 _BOUNDS = f"""WITH RECURSIVE {t.lines()}, {t.sequential_draws(N_LINES, S2, 1, SEED)}, m AS (SELECT ({N_LINES})::DOUBLE AS n, {S2}::DOUBLE AS s, sum(y)::DOUBLE AS y, sum(y::HUGEINT * y)::DOUBLE AS yy
@@ -175,7 +175,7 @@ def w3_joins(spark: SparkSession, d: str) -> DataFrame:
 
 @query("w3_poisson", f"WITH {t.flat()} {_poisson_sql(q.MARKET_SHARE, 'f')}")
 def w3_poisson(spark: SparkSession, d: str) -> DataFrame:
-    return _poisson(flat_with_ids(spark, d), q.MARKET_SHARE)
+    return _poisson(flat(spark, d), q.MARKET_SHARE)
 
 
 _W3_SQL = """SELECT year(o_orderdate) AS order_year, sum(cast(round(l_extendedprice * 100) AS BIGINT) * (100 - cast(round(l_discount * 100) AS BIGINT))) AS volume
@@ -213,7 +213,7 @@ def w4_decomposed(spark: SparkSession, d: str) -> DataFrame:
 
 @query("w4_poisson", f"WITH {t.flat()} {_poisson_sql(q.PROFIT_BY_NATION, 'f')}")
 def w4_poisson(spark: SparkSession, d: str) -> DataFrame:
-    return _poisson(flat_with_ids(spark, d), q.PROFIT_BY_NATION)
+    return _poisson(flat(spark, d), q.PROFIT_BY_NATION)
 
 
 # --- the introductory example ------------------------------------------------------------------------------------
@@ -232,8 +232,7 @@ def w0_strat(spark: SparkSession, d: str) -> DataFrame:
 
 # --- pool, answers -----------------------------------------------------------------------------------------------
 def _pool(spark: SparkSession) -> SamplePool:
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="pool-")
-    return SamplePool(spark, f"{base}/pool-{uuid.uuid4().hex}")
+    return SamplePool(spark, f"{shared_folder(spark)}/pool-{uuid.uuid4().hex}")
 
 
 @query("answer_grouped", f"{_W1} {t.scaled(q.PRICING, 'x', 'd::DOUBLE / k')}")
@@ -251,13 +250,56 @@ def answer_total(spark: SparkSession, d: str) -> DataFrame:
     return _rounded(answer(pool, q.PRICING_TOTAL), q.PRICING_TOTAL)
 
 
-@query("answer_noisy")
+_COUNT = AggregateQuery((q.PRICING_AGGS[0],), q.SHIPPED)
+_EPS = 1.0
+
+
+def _noise_sql(keys: list[str], alias: str, gs: float, share: float, rate: str) -> str:
+    """Laplace noise on the sample's scale, scaled up."""
+    u = f"({uniform_sql(keys, SEED, alias)} - 0.5)"
+    return f"(-({gs}::DOUBLE / ln(1 + (exp({share}::DOUBLE) - 1) / ({rate}))) * sign({u}) * ln(1 - 2 * abs({u})) / ({rate}))"
+
+
+_RATE = f"({S2}::DOUBLE / ({N_LINES}))"
+
+
+@query(
+    "answer_noisy",
+    f"WITH RECURSIVE {t.lines()}, {t.sequential_draws(N_LINES, S2, 1, SEED)}, c AS (SELECT count(*)::DOUBLE / {_RATE} AS n FROM kept JOIN l USING (eid) WHERE {q.SHIPPED}) SELECT round(n + {_noise_sql([chr(39) + 'all' + chr(39)], 'n_lines', 1.0, _EPS, _RATE)}, 4) AS n_lines, round(sqrt(2) / ln(1 + (exp({_EPS}::DOUBLE) - 1) / {_RATE}) / {_RATE}, 4) AS n_lines_noise FROM c",
+)
 def answer_noisy(spark: SparkSession, d: str) -> DataFrame:
-    """With a privacy budget: fresh noise each time."""
+    """With a privacy budget: noisy totals only. Seeded here; without a seed noise is fresh each time."""
     pool = _pool(spark)
     offline.prepare(pool, lineitem_with_ids(spark, d), LINE_ORDER, S2, samples=1, seed=SEED)
-    counts = AggregateQuery((q.PRICING_AGGS[0],), q.SHIPPED)
-    return answer(pool, counts, OwnerPolicy(2.0, {"n_lines": 1.0}), eps=1.0)
+    out = answer(pool, _COUNT, OwnerPolicy(2.0, {"n_lines": 1.0}), eps=_EPS, seed=SEED)
+    return out.select(F.round("n_lines", 4).alias("n_lines"), F.round("n_lines_noise", 4).alias("n_lines_noise"))
+
+
+_PRIVATE = AggregateQuery(tuple(a for a in q.PRICING_AGGS if a.alias in ("n_lines", "sum_qty", "avg_qty")), q.SHIPPED, q.PRICING.group_by)
+_KEYS = list(q.PRICING.group_by)
+
+
+@query(
+    "answer_noisy_grouped",
+    f"{_W1}, s AS (SELECT returnflag, linestatus, al.k::DOUBLE / al.d AS rate, count(x.eid) AS n, coalesce(sum(x.qty), 0) AS y FROM al LEFT JOIN (SELECT * FROM x WHERE {q.SHIPPED}) x USING (returnflag, linestatus) GROUP BY ALL),"
+    f" t AS (SELECT returnflag, linestatus, n / rate + {_noise_sql(_KEYS, 'n_lines', 1.0, 0.25, 'rate')} AS n_lines, y / rate + {_noise_sql(_KEYS, 'sum_qty', 50.0, 0.25, 'rate')} AS sum_qty,"
+    f" y / rate + {_noise_sql(_KEYS, 'avg_qty', 50.0, 0.25, 'rate')} AS a, n / rate + {_noise_sql(_KEYS, 'avg_qty_over', 1.0, 0.25, 'rate')} AS b FROM s)"
+    " SELECT returnflag, linestatus, round(n_lines, 3) AS n_lines, round(sum_qty, 3) AS sum_qty, round(CASE WHEN b > 0 THEN a / b END, 5) AS avg_qty FROM t",
+)
+def answer_noisy_grouped(spark: SparkSession, d: str) -> DataFrame:
+    """Grouped: a budget of 1 over four totals, each stratum with its own rate; the average is of noisy totals."""
+    pool = _pool(spark)
+    offline.prepare(pool, lineitem_fixed(spark, d), LINE_ORDER, S1, [q.PRICING.group_by], samples=1, seed=SEED, kinds=())
+    out = answer(pool, _PRIVATE, OwnerPolicy(2.0, {"n_lines": 1.0, "sum_qty": 50.0, "avg_qty": 50.0}), eps=_EPS, seed=SEED)
+    return out.select(*_KEYS, F.round("n_lines", 3).alias("n_lines"), F.round("sum_qty", 3).alias("sum_qty"), F.round("avg_qty", 5).alias("avg_qty"))
+
+
+@query("estimate_null_groups", f"WITH labelled AS (SELECT doc_id, quality FROM documents LEFT JOIN labels USING (doc_id)), {t.strata('labelled', 'quality')} SELECT quality, d::DOUBLE AS n, 0.0::DOUBLE AS n_stderr FROM z")
+def estimate_null_groups(spark: SparkSession, d: str) -> DataFrame:
+    """Unlabelled documents are a group, bounds or not; the whole table as a sample is exact."""
+    docs = spark.read.parquet(f"{d}/documents.parquet").select("doc_id").join(spark.read.parquet(f"{d}/labels.parquet"), "doc_id", "left")
+    n = docs.count()
+    return estimate(docs, AggregateQuery((Agg("count", "n"),), "true", ("quality",)), n, n).select("quality", "n", "n_stderr")
 
 
 @query("answer_sql_grouping", "SELECT 'returnflag' AS key UNION ALL SELECT 'linestatus'")
@@ -293,6 +335,17 @@ def pool_claims(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "claim int, sid int, free_after int")
 
 
+_W12 = 200
+
+
+@query("w12_answer", f"WITH RECURSIVE {t.lines()}, {t.sequential_draws(N_LINES, 256, 1, SEED + 8)}, x AS (SELECT l.* FROM kept JOIN l USING (eid) ORDER BY {digest_sql(['0', 'eid'], SEED + 8, 'trim')}, eid LIMIT {_W12}) {t.scaled(q.PRICING_TOTAL, 'x', f'({N_LINES})::DOUBLE / {_W12}')}")
+def w12_answer(spark: SparkSession, d: str) -> DataFrame:
+    """A size chosen at query time: the next rung's sample, cut to the very size, gives the answer."""
+    pool = _pool(spark)
+    offline.build_ladder(pool, lineitem_with_ids(spark, d), LINE_ORDER, 60, 1000, samples=1, seed=SEED)
+    return _rounded(answer(pool, AggregateQuery(q.PRICING_AGGS, q.SHIPPED, size=_W12)), q.PRICING_TOTAL)
+
+
 @query("w12_drilldown", "SELECT s::INT AS size, least(1024, 2 ** ceil(log2(s)))::INT AS sample_rows FROM (VALUES (60), (64), (200), (1000)) u(s)")
 def w12_drilldown(spark: SparkSession, d: str) -> DataFrame:
     """Sizes chosen at query time: the ladder gives the next power of two."""

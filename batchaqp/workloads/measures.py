@@ -15,7 +15,7 @@ from ..online.estimate import exact
 from ..online.spec import Agg, AggregateQuery
 from ..primitives.rank import ranked
 from ..privacy import amplification as amp
-from ..rng import draw_sql
+from ..rng import draw_sql, uniform_sql
 from ..sampling import batches
 from ..sampling import without_replacement as wor
 from ..tables import flat_with_ids, lineitem_with_ids, load
@@ -118,13 +118,20 @@ def privacy_rates(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "rate double, amplified double, base_exact double, base_linear double")
 
 
-@query("privacy_replacement")
+_LOSS = "exp(lgamma(s + 1) - lgamma(k + 1) - lgamma(s - k + 1) - k * ln(60000) + (s - k) * ln(1 - 1.0::DOUBLE / 60000))"
+
+
+@query(
+    "privacy_replacement",
+    f"SELECT s::BIGINT AS s, round(ln(1 + (1 - exp(s * ln(1 - 1.0::DOUBLE / 60000))) * (exp(1.0::DOUBLE) - 1)), 9) AS eps, round(sum({_LOSS} * (0.5 - 0.5 / k)) * 1e6, 6) AS delta_printed,"
+    f" round(sum({_LOSS} * (1 - exp(-(k - 1) / 2.0::DOUBLE))) * 1e6, 6) AS delta_group FROM (SELECT s::DOUBLE AS s, k::DOUBLE AS k FROM (VALUES (20), (200), (2000)) u(s), range(2, 2001) v(k) WHERE k <= s) GROUP BY s",
+)
 def privacy_replacement(spark: SparkSession, d: str) -> DataFrame:
-    """With replacement a delta remains: both bounds for it."""
+    """With replacement a delta remains: both bounds for it, in millionths."""
     rows = []
     for s in (20, 200, 2000):
         eps = amp.amplified("with", 1.0, 60_000, s)[0]
-        rows.append((s, eps, *(amp.amplified("with", 1.0, 60_000, s, form)[1] for form in ("printed", "laplace_group"))))
+        rows.append((s, round(eps, 9), *(round(1e6 * amp.amplified("with", 1.0, 60_000, s, form)[1], 6) for form in ("printed", "laplace_group"))))
     return spark.createDataFrame(rows, "s long, eps double, delta_printed double, delta_group double")
 
 
@@ -157,7 +164,15 @@ def fixed_shape_quotas(spark: SparkSession, d: str) -> DataFrame:
     return fixed_shape.quota_slots(fixed_shape.stratum_slots(rows, ["event_type"], 64), 64).select("j", "event_type", "d", "k", "is_real")
 
 
-@query("w5_generation")
+_W5_K = "n AS (SELECT count(*)::BIGINT AS n FROM events), z AS (SELECT count(*)::BIGINT AS d FROM events GROUP BY event_type), k AS (SELECT max(c) AS c FROM range(1, 51) t(c) WHERE (SELECT sum(least(d, c)) FROM z) <= 50)"
+
+
+@query(
+    "w5_generation",
+    f"WITH {_W5_K}, i AS (SELECT row_number() OVER (ORDER BY event_id)::BIGINT AS eid FROM events)"
+    " SELECT m AS method, (n // 50 * CASE m WHEN 'stratified' THEN (SELECT sum(least(d, c)) FROM z, k) ELSE 50 END)::BIGINT AS rows, (n // 50)::BIGINT AS samples, n FROM n, (VALUES ('shuffle'), ('with'), ('without'), ('stratified')) u(m)"
+    f" UNION ALL SELECT 'poisson', count(*) FILTER ({uniform_sql(['eid'], SEED, 'poisson')} < 50.0::DOUBLE / n)::BIGINT, 1::BIGINT, n FROM i, n GROUP BY n",
+)
 def w5_generation(spark: SparkSession, d: str) -> DataFrame:
     """Rows that each sampler makes from the events for s = 50: the batches hold n/s samples, the sampler per query one."""
     events = ranked(load(spark, d, "events").select("event_id", "event_type"), ["event_id"])

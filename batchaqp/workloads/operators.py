@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -10,6 +9,7 @@ from pyspark.sql import functions as F
 
 from .. import functions, operators, sources, streaming
 from ..rng import uniform_sql
+from ..session import shared_folder
 from ..tables import load
 from .registry import query
 
@@ -26,8 +26,7 @@ def _cents() -> Column:
 
 
 def _scratch(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="scratch-")
-    return f"{base}/scratch-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/scratch-{uuid.uuid4().hex}"
 
 
 @query("scan_lineitem", "SELECT l_orderkey, l_returnflag FROM lineitem WHERE l_quantity > 45")

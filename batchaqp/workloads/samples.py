@@ -19,8 +19,10 @@ from ..tables import LINE_ORDER, OwnerSource, flat, flat_with_ids, lineitem_with
 from . import twins as t
 from .registry import query
 
-SEED, S, SAMPLES = 7, 200, 20
+SEED, S = 7, 200
 N_LINES = "SELECT count(*) FROM lineitem"
+#: A whole batch: n/s samples.
+SAMPLES = f"(SELECT count(*) // {S} FROM lineitem)"
 
 
 # --- building blocks -----------------------------------------------------------------------------------------------
@@ -110,12 +112,12 @@ def batch_shuffle(spark: SparkSession, d: str) -> DataFrame:
     return batches.shuffle_batch(lineitem_with_ids(spark, d), S, SEED).select("eid", "sid", "pos")
 
 
-_WR = f"r AS (SELECT x // {S} AS sid, x % {S} + 1 AS pos FROM range({S * SAMPLES}) u(x)), w AS (SELECT sid, pos, {draw_sql(['sid', 'pos'], f'({N_LINES})', SEED, 'wr')} AS eid FROM r)"
+_WR = f"r AS (SELECT x // {S} AS sid, x % {S} + 1 AS pos FROM range({S} * {SAMPLES}) u(x)), w AS (SELECT sid, pos, {draw_sql(['sid', 'pos'], f'({N_LINES})', SEED, 'wr')} AS eid FROM r)"
 
 
 @query("batch_wr", f"WITH {t.lines()}, {_WR} SELECT sid, pos, eid, price_cents FROM w JOIN l USING (eid)")
 def batch_wr(spark: SparkSession, d: str) -> DataFrame:
-    return batches.replacement_batch(lineitem_with_ids(spark, d), S, SEED, SAMPLES).select("sid", "pos", "eid", "price_cents")
+    return batches.replacement_batch(lineitem_with_ids(spark, d), S, SEED).select("sid", "pos", "eid", "price_cents")
 
 
 @query("wr_single", f"WITH {t.lines()}, {_WR} SELECT pos, eid, price_cents FROM w JOIN l USING (eid) WHERE sid = 0")
@@ -123,12 +125,12 @@ def wr_single(spark: SparkSession, d: str) -> DataFrame:
     return batches.replacement_single(lineitem_with_ids(spark, d), S, SEED).select("pos", "eid", "price_cents")
 
 
-_EDGES = f"r AS (SELECT (x // {S})::BIGINT AS sid, (x % {S} + 1)::BIGINT AS i FROM range({S * SAMPLES}) u(x)), e AS (SELECT sid, i, {draw_sql(['sid', 'i'], f'({N_LINES}) - {S} + i', SEED, 'wor')} AS a, (({N_LINES}) - {S} + i)::BIGINT AS b FROM r)"
+_EDGES = f"r AS (SELECT (x // {S})::BIGINT AS sid, (x % {S} + 1)::BIGINT AS i FROM range({S} * {SAMPLES}) u(x)), e AS (SELECT sid, i, {draw_sql(['sid', 'i'], f'({N_LINES}) - {S} + i', SEED, 'wor')} AS a, (({N_LINES}) - {S} + i)::BIGINT AS b FROM r)"
 
 
 def _drawn(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
     n = load(spark, d, "lineitem").count()
-    return wor.edges(spark, n, S, SEED, SAMPLES), n
+    return wor.edges(spark, n, S, SEED), n
 
 
 @query("wor_edges", f"WITH {_EDGES} SELECT * FROM e")
@@ -159,22 +161,22 @@ _WOR = t.sequential_draws(N_LINES, S, SAMPLES, SEED)
 
 @query("wor_indices", f"WITH RECURSIVE {_WOR} SELECT sid, eid FROM kept")
 def wor_indices(spark: SparkSession, d: str) -> DataFrame:
-    return wor.indices(spark, load(spark, d, "lineitem").count(), S, SEED, SAMPLES, variant="joins")
+    return wor.indices(spark, load(spark, d, "lineitem").count(), S, SEED, variant="joins")
 
 
 @query("wor_kernel", f"WITH RECURSIVE {_WOR} SELECT sid, eid FROM kept")
 def wor_kernel(spark: SparkSession, d: str) -> DataFrame:
-    return wor.indices(spark, load(spark, d, "lineitem").count(), S, SEED, SAMPLES)
+    return wor.indices(spark, load(spark, d, "lineitem").count(), S, SEED)
 
 
 @query("base_full_height", f"WITH RECURSIVE {_WOR} SELECT sid, eid FROM kept")
 def base_full_height(spark: SparkSession, d: str) -> DataFrame:
-    return wor.indices(spark, load(spark, d, "lineitem").count(), S, SEED, SAMPLES, mode="exact")
+    return wor.indices(spark, load(spark, d, "lineitem").count(), S, SEED, mode="exact")
 
 
 @query("batch_wor", f"WITH RECURSIVE {t.lines()}, {_WOR} SELECT sid, eid, price_cents FROM kept JOIN l USING (eid)")
 def batch_wor(spark: SparkSession, d: str) -> DataFrame:
-    return wor.batch(lineitem_with_ids(spark, d), S, SEED, SAMPLES).select("sid", "eid", "price_cents")
+    return wor.batch(lineitem_with_ids(spark, d), S, SEED).select("sid", "eid", "price_cents")
 
 
 @query("base_quadratic", f"WITH RECURSIVE {t.sequential_draws(N_LINES, 12, 5, SEED)} SELECT sid, eid FROM kept")
@@ -236,12 +238,12 @@ def _flag_alloc(spark: SparkSession, d: str) -> DataFrame:
     return stratified.offsets(stratified.allocate(stratified.stratum_sizes(lineitem_with_ids(spark, d), _FLAGS), S))
 
 
-_STRAT = f"WITH RECURSIVE {_AL}, {t.sequential_strata('al', 5, SEED)}"
+_STRAT = f"WITH RECURSIVE {_AL}, {t.sequential_strata('al', SAMPLES, SEED)}"
 
 
 @query("strat_indices", f"{_STRAT} SELECT sid, j, eid FROM kept")
 def strat_indices(spark: SparkSession, d: str) -> DataFrame:
-    return stratified.indices(_flag_alloc(spark, d), S, 5, SEED, variant="joins")
+    return stratified.indices(_flag_alloc(spark, d), S, load(spark, d, "lineitem").count() // S, SEED, variant="joins")
 
 
 _BY_FLAG = f"n AS (SELECT row_number() OVER (ORDER BY returnflag, linestatus, {', '.join(LINE_ORDER)})::BIGINT AS eid, * EXCLUDE (eid) FROM l)"
@@ -249,23 +251,23 @@ _BY_FLAG = f"n AS (SELECT row_number() OVER (ORDER BY returnflag, linestatus, {'
 
 @query("batch_stratified", f"{_STRAT}, {_BY_FLAG} SELECT sid, j, eid, returnflag, price_cents FROM kept JOIN n USING (eid)")
 def batch_stratified(spark: SparkSession, d: str) -> DataFrame:
-    return stratified.batch(lineitem_with_ids(spark, d), _FLAGS, LINE_ORDER, S, SEED, samples=5)[0].select("sid", "j", "eid", "returnflag", "price_cents")
+    return stratified.batch(lineitem_with_ids(spark, d), _FLAGS, LINE_ORDER, S, SEED)[0].select("sid", "j", "eid", "returnflag", "price_cents")
 
 
-_PUBLIC = t.sequential_strata("(SELECT j, d, least(d, 20)::BIGINT AS k, (sum(d) OVER (ORDER BY j) - d)::BIGINT AS p FROM z)", 3, SEED)
+_PUBLIC = t.sequential_strata("(SELECT j, d, least(d, 20)::BIGINT AS k, (sum(d) OVER (ORDER BY j) - d)::BIGINT AS p FROM z)", SAMPLES, SEED)
 
 
 @query("strat_public", f"WITH RECURSIVE {t.lines()}, {t.strata('l', 'returnflag, linestatus')}, {_PUBLIC}, {_BY_FLAG} SELECT sid, eid, linestatus FROM kept JOIN n USING (eid)")
 def strat_public(spark: SparkSession, d: str) -> DataFrame:
     lines = lineitem_with_ids(spark, d)
     quotas = lines.select(*_FLAGS).distinct().withColumn("k", F.lit(20).cast("long"))
-    return stratified.public_batch(lines, _FLAGS, LINE_ORDER, quotas, 3, SEED).select("sid", "eid", "linestatus")
+    return stratified.public_batch(lines, _FLAGS, LINE_ORDER, quotas, lines.count() // S, SEED).select("sid", "eid", "linestatus")
 
 
 # --- sizes at query time, padding ----------------------------------------------------------------------------------
 @query("online_prefix", f"WITH {t.lines()}, {_WR} SELECT sid, pos, eid FROM w WHERE pos <= 40")
 def online_prefix(spark: SparkSession, d: str) -> DataFrame:
-    return batches.prefix(batches.replacement_batch(lineitem_with_ids(spark, d), S, SEED, SAMPLES), 40).select("sid", "pos", "eid")
+    return batches.prefix(batches.replacement_batch(lineitem_with_ids(spark, d), S, SEED), 40).select("sid", "pos", "eid")
 
 
 @query("ladder_rungs", "SELECT c::BIGINT AS size, greatest(1, ceil(log2(c)))::INT AS rung FROM range(1, 200) u(c)")
@@ -273,11 +275,9 @@ def ladder_rungs(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(c, rung_for(c)) for c in range(1, 200)], "size long, rung int")
 
 
-@query("ladder_trim", f"WITH RECURSIVE {t.sequential_draws(N_LINES, 64, 1, SEED)} SELECT eid FROM kept ORDER BY {digest_sql(['eid'], 0, 'scan')}, eid LIMIT 50")
+@query("ladder_trim", f"WITH RECURSIVE {t.sequential_draws(N_LINES, 64, 1, SEED)} SELECT eid FROM kept ORDER BY {digest_sql(['0', 'eid'], SEED, 'trim')}, eid LIMIT 50")
 def ladder_trim(spark: SparkSession, d: str) -> DataFrame:
-    from ..offline import trimmed
-
-    return trimmed(wor.indices(spark, load(spark, d, "lineitem").count(), 64, SEED, 1), 50).select("eid")
+    return batches.trimmed(wor.indices(spark, load(spark, d, "lineitem").count(), 64, SEED, 1), 50, SEED).select("eid")
 
 
 _PAD = "n AS (SELECT count(*) AS real FROM labels), i AS (SELECT row_number() OVER (ORDER BY doc_id)::BIGINT AS eid, doc_id FROM labels)"

@@ -10,7 +10,7 @@ from __future__ import annotations
 import json
 import os
 import sys
-import tempfile
+import uuid
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -27,7 +27,7 @@ from ..pool import SamplePool
 from ..primitives.rank import ranked
 from ..sampling import batches, poisson, stratified
 from ..sampling import without_replacement as wor
-from ..session import settled
+from ..session import settled, shared_folder
 from ..tables import LINE_ORDER, flat_with_ids, load
 from . import queries as q
 
@@ -69,7 +69,7 @@ def rates(spark: SparkSession, folders: list[str]) -> Iterator[dict]:
 
 def _systems(spark: SparkSession, d: str | None, table: DataFrame, n: int, name: str, wanted: AggregateQuery, rate: float) -> Iterator[dict]:
     model, s = Model(sorter="two_server"), max(8, int(n * rate))
-    pool = SamplePool(spark, tempfile.mkdtemp(prefix="sweep-"))
+    pool = SamplePool(spark, f"{shared_folder(spark)}/sweep-{uuid.uuid4().hex}")
     keys = [tuple(wanted.group_by)] if wanted.group_by else []
     grouped, aggs = bool(keys), len(wanted.aggs)
     if not keys or table.select(*wanted.group_by).distinct().count() <= s:

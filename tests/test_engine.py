@@ -150,6 +150,90 @@ def test_answers(spark, lines, tmp_path):
         answer(pool, AggregateQuery((Agg("count", "c"),)), policy, 1.0)
 
 
+def test_private_answers_give_nothing_exact(spark, lines, tmp_path):
+    pool = SamplePool(spark, str(tmp_path / "pool"))
+    offline.prepare(pool, lines, LINE_ORDER, 600, [("returnflag",)], samples=3, seed=1)
+    wanted = AggregateQuery((Agg("count", "c"), Agg("sum", "q", "qty"), Agg("avg", "m", "qty"), Agg("ratio", "r", "qty", "price_cents")), "qty < 40", ("returnflag",))
+    policy = OwnerPolicy(3.0, {"c": 1.0, "q": 50.0, "m": 50.0, "r": 50.0})
+    with pytest.raises(Rejected, match="r_over"):
+        answer(pool, wanted, policy, 1.0)
+    policy.reach["r_over"] = 1e6
+    out = answer(pool, wanted, policy, 1.0, seed=3)
+    assert set(out.columns) == {"returnflag", "c", "q", "m", "r", *(f"{x}_noise" for x in ("c", "q", "m", "m_over", "r", "r_over")), "_kind", "_sample_rows", "_n", "_effective_eps"}
+    rows = out.collect()
+    assert policy.spent == 1.0 and len(rows) == 3 and all(abs(r["_effective_eps"] - 1) < 1e-9 for r in rows)
+    for r in rows:  # totals of the sample, scaled or not, are near whole numbers; what goes out isn't
+        assert all(abs(r[c] * k - round(r[c] * k)) > 1e-9 for c in ("c", "q") for k in (1, 200 / 2000))
+    # strata that the filter empties are noisy zeros, not missing
+    none = answer(pool, AggregateQuery((Agg("count", "c"),), "qty < 0", ("returnflag",)), policy, 1.0).collect()
+    assert len(none) == 3 and all(r["c"] != 0 for r in none)
+    with pytest.raises(Rejected):  # other groups only show in the sample
+        answer(pool, AggregateQuery((Agg("count", "c"),), "true", ("l_linenumber",)), policy, 1.0)
+
+
+def test_a_budget_is_charged_for_answers_only(spark, tmp_path):
+    pool, policy = SamplePool(spark, str(tmp_path / "pool")), OwnerPolicy(1.0, {"c": 1.0})
+    with pytest.raises(Drained):
+        answer(pool, AggregateQuery((Agg("count", "c"),)), policy, 1.0)
+    assert policy.spent == 0
+
+
+def test_released_noise_has_the_stated_spread(spark):
+    from batchaqp.privacy.laplace import PrivacyBudget, release
+
+    totals = spark.range(20_000).select(F.col("id").alias("g"), F.lit(0.0).alias("a"), F.lit(0.0).alias("b"), F.when(F.col("id") % 2 == 0, 2).otherwise(5).alias("k"))
+    out = release(totals, PrivacyBudget(1.0, {"a": 1.0, "b": 3.0}), ["g"], F.col("k"), F.lit(100), seed=5)
+    for r in out.groupBy("k").agg(*[f(c).alias(f"{f.__name__}_{c}") for c in ("a", "b") for f in (F.stddev,)], F.max("a_noise").alias("wa"), F.max("b_noise").alias("wb")).collect():
+        scale = 1 / math.log1p(math.expm1(0.5) * 100 / r["k"])
+        assert math.isclose(r["wa"], accuracy.noise_stddev(scale, 100 / r["k"])) and math.isclose(r["wb"], 3 * r["wa"])
+        assert abs(r["stddev_a"] / r["wa"] - 1) < 0.06 and abs(r["stddev_b"] / r["wb"] - 1) < 0.06
+
+
+def test_null_groups_have_bounds(spark):
+    rows = spark.createDataFrame([("a", 1), ("a", 2), ("b", 3), (None, 4), (None, 6)], "g string, v long")
+    out = {r["g"]: r for r in estimate(rows, AggregateQuery((Agg("sum", "s", "v"), Agg("avg", "m", "v")), "true", ("g",)), 50, 5).collect()}
+    assert set(out) == {"a", "b", None} and out[None]["s"] == 100 and out[None]["m"] == 5 and out[None]["s_lo"] < 100 < out[None]["s_hi"]
+
+
+def test_bounds_are_those_of_the_textbook(spark):
+    """Two strata, a ratio: against the linearised variance written out."""
+    data = [(1, 10, 4, 3, 7), (1, 10, 4, 5, 9), (1, 10, 4, 2, 2), (1, 10, 4, 8, 11), (2, 30, 3, 1, 4), (2, 30, 3, 9, 6), (2, 30, 3, 4, 5)]
+    rows = spark.createDataFrame(data, "j long, d long, k long, y long, x long")
+    got = estimate(rows, AggregateQuery((Agg("ratio", "r", "y", "x"), Agg("sum", "s", "y"))), F.col("d"), F.col("k"), ("j", "d", "k")).first()
+    ty, tx = (sum(r[1] / r[2] * r[at] for r in data) for at in (3, 4))
+    variances = []
+    for e in (lambda r: r[3] - ty / tx * r[4], lambda r: r[3]):
+        v = 0.0
+        for j, d, k in ((1, 10, 4), (2, 30, 3)):
+            es = [e(r) for r in data if r[0] == j]
+            mean = sum(es) / k
+            v += d * d * (1 - k / d) * sum((x - mean) ** 2 for x in es) / (k - 1) / k
+        variances.append(v)
+    assert math.isclose(got["r"], ty / tx) and math.isclose(got["r_stderr"], math.sqrt(variances[0]) / tx, rel_tol=1e-9) and math.isclose(got["s_stderr"], math.sqrt(variances[1]), rel_tol=1e-9)
+
+
+def test_names_that_samples_use_are_refused(spark, lines, tmp_path):
+    from batchaqp.sampling import stratified
+
+    with pytest.raises(ValueError, match="'d'"):
+        stratified.batch(lines.withColumn("d", F.lit(1)), ["returnflag"], LINE_ORDER, 60, 1)
+    with pytest.raises(ValueError, match="'sid'"):
+        wor.batch(lines.withColumn("sid", F.lit(1)), 60, 1)
+    pool = SamplePool(spark, str(tmp_path / "pool"))
+    offline.prepare(pool, lines.select("eid", *LINE_ORDER, F.lit("x").alias("bucket")), LINE_ORDER, 100, samples=1, seed=1)
+    assert pool.claim("without").df.where("bucket = 'x'").count() == 100
+
+
+def test_more_groups_than_places_are_an_error(spark):
+    from batchaqp import fixed_shape
+
+    rows = spark.range(40).select("id", F.lit(True).alias("is_real"))
+    with pytest.raises(ValueError, match="40 groups"):
+        fixed_shape.stratum_slots(rows, ["id"], 32)
+    with pytest.raises(ValueError, match="40 groups"):
+        fixed_shape.aggregated(rows, AggregateQuery((Agg("count", "c"),), "true", ("id",)), 32)
+
+
 def test_review_rejects_rows(spark, lines):
     lines.createOrReplaceTempView("t_lines")
     assert grouping_of(spark.sql("SELECT returnflag, count(*) FROM t_lines GROUP BY returnflag ORDER BY 1 LIMIT 3")) == ["returnflag"]
@@ -182,6 +266,13 @@ def test_shares(spark):
     assert [r["x"] for r in x] == [5 ^ 9, -7 ^ 9]
 
 
+def test_each_bit_of_a_share_is_random(spark):
+    rows = shares.share(spark.range(4000).select(F.col("id").alias("eid"), F.lit(5).cast("long").alias("v")), ["v"], ["eid"], 3).collect()
+    for part in ("v__0", "v__1"):
+        for bit in range(64):
+            assert abs(sum(r[part] >> bit & 1 for r in rows) / 4000 - 0.5) < 0.05
+
+
 def test_accuracy_formulas():
     assert accuracy.sampling_error("with", 100, 100) == 0.1 and accuracy.sampling_error("without", 100, 100) == 0
     assert accuracy.expected_overlap(100, 10) == 1 and len(accuracy.all_subsets(5, 2)) == 10

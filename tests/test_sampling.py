@@ -152,3 +152,65 @@ def test_sequential_baseline(spark):
 
 def test_rank_of_empty_table(spark):
     assert ranked(spark.range(0).withColumnRenamed("id", "x"), ["x"]).count() == 0
+
+
+def test_trimmed_samples_take_every_row_alike(spark):
+    """400 samples of 20 out of 40, each cut to 5: a row is expected 50 times."""
+    found = Counter()
+    ids = wor.indices(spark, 40, 20, 7, 400).collect()
+    by_sid = {}
+    for r in ids:
+        by_sid.setdefault(r["sid"], []).append((r["sid"], r["eid"]))
+    from batchaqp.rng import random_key
+
+    keyed = spark.createDataFrame([x for rows in by_sid.values() for x in rows], "sid long, eid long").withColumn("key", random_key([F.col("sid"), F.col("eid")], 7, "trim")).collect()
+    keys = {(r["sid"], r["eid"]): r["key"] for r in keyed}
+    for sid, rows in by_sid.items():
+        found.update(e for _, e in sorted(rows, key=lambda x: (keys[x], x[1]))[:5])
+    assert len(found) == 40 and sum(found.values()) == 2000 and all(abs(v - 50) < 32 for v in found.values())
+    for sid in (0, 5):  # and that is what trimmed does
+        one = spark.createDataFrame(by_sid[sid], "sid long, eid long")
+        assert {r["eid"] for r in batches.trimmed(one, 5, 7).collect()} == {e for _, e in sorted(by_sid[sid], key=lambda x: (keys[x], x[1]))[:5]}
+
+
+def test_one_stratum_is_a_sample_without_replacement(spark):
+    """With one stratum the draws have the ranges of the plain method, and equal draws give equal ids."""
+    n, s, samples = 50, 12, 8
+    alloc = stratified.offsets(spark.createDataFrame([(1, n, s)], "j long, d long, k long"))
+    drawn = stratified.draws(alloc, samples, 3).collect()
+    assert Counter(r["sid"] for r in drawn) == {k: s for k in range(samples)} and {r["floor"] for r in drawn} == {n - s}
+    got = {}
+    for r in stratified.indices(alloc, s, samples, 3).collect():
+        got.setdefault(r["sid"], set()).add(r["eid"])
+    for sid in range(samples):
+        steps = sorted((r["b"], r["a"]) for r in drawn if r["sid"] == sid)
+        assert [b for b, _ in steps] == list(range(n - s + 1, n + 1)) and all(1 <= a <= b for b, a in steps)
+        assert got[sid] == wor.sequential(n, s, [a for _, a in steps])
+
+
+def test_draws_and_kernel_shuffle_nothing(spark):
+    from batchaqp.cost.meter import plan_text
+
+    alloc = stratified.offsets(spark.createDataFrame([(1, 30, 4), (2, 60, 6)], "j long, d long, k long"))
+    assert "Exchange" not in plan_text(wor.indices(spark, 10_000, 100, 1))
+    plan = plan_text(stratified.indices(alloc, 10, 9, 1))
+    assert plan.count("Exchange") == plan.count("BroadcastExchange")
+
+
+def test_samples_across_arrow_batches(spark):
+    """Samples that end in the middle of a batch are solved whole."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "37")
+    try:
+        got = wor.indices(spark, 500, 50, 3).collect()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert {tuple(r) for r in got} == {tuple(r) for r in wor.indices(spark, 500, 50, 3, variant="joins").collect()}
+
+
+def test_null_strata_stay(spark):
+    table = _table(spark, 60).withColumn("g", F.when(F.col("eid") % 3 != 0, F.col("eid") % 3))
+    rates = table.select("g").distinct().withColumn("rate", F.lit(1.0))
+    assert poisson.stratified(table, ["g"], rates, 1).count() == 60
+    quotas = table.select("g").distinct().withColumn("k", F.lit(4).cast("long"))
+    rows = stratified.public_batch(table, ["g"], ["eid"], quotas, 2, 1).collect()
+    assert Counter((r["sid"], r["g"]) for r in rows) == {(s, g): 4 for s in (0, 1) for g in (None, 1, 2)}
