@@ -31,7 +31,7 @@ def choose_sample(pool: SamplePool, query: AggregateQuery) -> SampleHandle:
 def estimated(handle: SampleHandle, query: AggregateQuery, level: float = 0.95, bounds: bool = True) -> DataFrame:
     """The claimed sample's answer, scaled by stratum or as a whole."""
     if handle.kind == "stratified":
-        return estimate(handle.df, query, F.col("d"), F.col("k"), ("j", "d", "k"), level, bounds=bounds)
+        return estimate(handle.df, query, "d", "k", ("j", "d", "k"), level, bounds=bounds)
     return estimate(handle.df, query, handle.n, handle.rows, (), level, replaced=handle.kind == "with", bounds=bounds)
 
 

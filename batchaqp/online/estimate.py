@@ -7,69 +7,85 @@ only roundings are the last few operations on each group.
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import functions as F
 
 from ..accuracy import z_value
-from .spec import AggregateQuery
+from .spec import Agg, AggregateQuery
 
-_WIDE = "decimal(38,0)"
+_WIDE, _LINE = "DECIMAL(38,0)", "DECIMAL(19,0)"
 
 
-def moments(rows: DataFrame, query: AggregateQuery, by: list[str], squares: bool = True) -> DataFrame:
-    """Per group and stratum: counts, sums and, with ``squares``, products of each aggregate's inputs."""
-    sums: list[Column] = [F.count("*").alias("__n")]
-    for a in query.aggs:
-        y, x = F.expr(a.expr).cast("long"), F.expr(a.over if a.kind == "ratio" else "1").cast("long")
-        wide = lambda c: c.cast("decimal(19,0)")
-        sums += [F.sum(wide(y)).alias(f"{a.alias}__y"), F.sum(wide(x)).alias(f"{a.alias}__x")]
+def _inputs(a: Agg) -> tuple[str, str]:
+    """SQL of what an aggregate sums up, and of its divisor: whole numbers."""
+    return f"CAST(({a.expr}) AS BIGINT)", f"CAST(({a.over if a.kind == 'ratio' else '1'}) AS BIGINT)"
+
+
+def _grouped(keys: list[str]) -> str:
+    return f" GROUP BY {', '.join(keys)}" if keys else ""
+
+
+def _safe(sql: str) -> str:
+    """Braces mean tables in ``spark.sql``."""
+    return sql.replace("{", "{{").replace("}", "}}")
+
+
+def _moments(query: AggregateQuery, by: list[str], squares: bool) -> str:
+    """SQL over {rows}: per group and stratum, counts, sums and, with ``squares``, products of each aggregate's inputs."""
+    keys = [f"`{k}`" for k in (*query.group_by, *by)]
+    sums = ["count(1) AS __n"]
+    for k, a in enumerate(query.aggs):
+        y, x = (f"CAST({v} AS {_LINE})" for v in _inputs(a))
+        sums += [f"sum({y}) AS y{k}", f"sum({x}) AS x{k}"]
         if squares:
-            sums += [F.sum((wide(p) * wide(q)).cast(_WIDE)).alias(f"{a.alias}__{n}") for n, p, q in (("yy", y, y), ("xy", x, y), ("xx", x, x))]
-    return rows.where(query.where).groupBy(*query.group_by, *by).agg(*sums)
+            sums += [f"sum(CAST({p} * {q} AS {_WIDE})) AS {n}{k}" for n, p, q in (("yy", y, y), ("xy", x, y), ("xx", x, x))]
+    return f"SELECT {_safe(', '.join([*keys, *sums]))} FROM {{rows}} WHERE {_safe(query.where)}{_grouped(keys)}"
 
 
-def estimate(rows: DataFrame, query: AggregateQuery, size: Column | int, taken: Column | int, by: tuple[str, ...] = (), level: float = 0.95, replaced: bool = False, bounds: bool = True) -> DataFrame:
+def estimate(rows: DataFrame, query: AggregateQuery, size: Column | str | float, taken: Column | str | float, by: tuple[str, ...] = (), level: float = 0.95, replaced: bool = False, bounds: bool = True) -> DataFrame:
     """The query's answer scaled from ``rows`` of one sample.
 
     ``by`` are columns that name a row's stratum; ``size`` and ``taken`` are the stratum's rows and how many of them the sample has (columns
-    of ``by``, or numbers for a sample of the whole table). Adds alias_stderr, alias_lo and alias_hi; group sizes in the sample as _rows.
-    The rows are read once: a stratum's variance of y - r x is a polynomial in the ratio r, and its coefficients add up over strata. Null
-    is a group like any other.
+    of ``by`` or their names, or numbers for a sample of the whole table). Adds alias_stderr, alias_lo and alias_hi; group sizes in the
+    sample as _rows. The rows are read once: a stratum's variance of y - r x is a polynomial in the ratio r, and its coefficients add up over
+    strata. Null is a group like any other. The plan is one SQL text, as columns put together one by one take longer than the run.
     """
-    size, taken = (F.lit(v).cast("double") if isinstance(v, (int, float)) else v.cast("double") for v in (size, taken))
-    parts = moments(rows, query, list(by), bounds)
-    factor = size / taken
+    names = {}
+    for name, value in (("__size", size), ("__taken", taken)):
+        if isinstance(value, Column):
+            rows, names[name] = rows.withColumn(name, value), name
+        else:
+            names[name] = f"`{value}`" if isinstance(value, str) else f"{float(value)!r}D"
+    strata = [*by, *(n for n in names.values() if n.startswith("__"))]
+    n, t = (f"CAST({v} AS DOUBLE)" for v in names.values())
+    factor = f"({n} / {t})"
     # of a stratum's total estimate: size^2 (1 - taken/size) S^2 / taken; one row taken of more shows no spread
-    share = F.lit(1.0) if replaced else F.greatest(F.lit(0.0), 1 - taken / size)
-    weight = size * size * share / (taken * F.greatest(taken - 1, F.lit(1.0)))
-    sums: list[Column] = [F.sum("__n").alias("_rows")]
-    for a in query.aggs:
-        y, x = (F.col(f"{a.alias}__{m}").cast("double") for m in ("y", "x"))
-        sums += [F.sum(y * factor).alias(f"{a.alias}__ty"), F.sum(x * factor).alias(f"{a.alias}__tx")]
-        if bounds:
-            yy, xy, xx = (F.col(f"{a.alias}__{m}").cast("double") for m in ("yy", "xy", "xx"))
-            sums += [F.sum(weight * v).alias(f"{a.alias}__v{k}") for k, v in enumerate((yy - y * y / taken, -2 * (xy - x * y / taken), xx - x * x / taken))]
-    out = parts.groupBy(*query.group_by).agg(*sums) if query.group_by else parts.agg(*sums)
-    z = z_value(level)
-    for a in query.aggs:
-        y, x = F.coalesce(F.col(f"{a.alias}__ty"), F.lit(0.0)), F.coalesce(F.col(f"{a.alias}__tx"), F.lit(0.0))
-        out = out.withColumn(a.alias, {"sum": y, "count": x}.get(a.kind, F.when(x != 0, y / x)))
+    share = "1D" if replaced else f"greatest(0D, 1D - {t} / {n})"
+    weight = f"({n} * {n} * {share} / ({t} * greatest({t} - 1D, 1D)))"
+    sums, values, errors, shown = ["sum(__n) AS _rows"], [], [], []
+    z, keys = z_value(level), [f"`{k}`" for k in query.group_by]
+    for k, a in enumerate(query.aggs):
+        y, x, yy, xy, xx = (f"CAST({m}{k} AS DOUBLE)" for m in ("y", "x", "yy", "xy", "xx"))
+        sums += [f"coalesce(sum({y} * {factor}), 0D) AS ty{k}", f"coalesce(sum({x} * {factor}), 0D) AS tx{k}"]
+        value = {"sum": f"ty{k}", "count": f"tx{k}"}.get(a.kind, f"CASE WHEN tx{k} <> 0 THEN ty{k} / tx{k} END")
+        values.append(f"{value} AS r{k}")
+        shown.append(f"r{k} AS `{a.alias}`")
         if bounds:
-            v0, v1, v2 = (F.col(f"{a.alias}__v{k}") for k in range(3))
-            r = F.col(a.alias)
-            spread = {"sum": v0, "count": v2}.get(a.kind, (v0 + r * v1 + r * r * v2) / (x * x))
-            out = out.withColumn(f"{a.alias}_stderr", F.sqrt(F.greatest(spread, F.lit(0.0))))
-            error = F.col(f"{a.alias}_stderr")
-            out = out.withColumn(f"{a.alias}_lo", r - z * error).withColumn(f"{a.alias}_hi", r + z * error)
-    shown = [c for a in query.aggs for c in ([a.alias, f"{a.alias}_stderr", f"{a.alias}_lo", f"{a.alias}_hi"] if bounds else [a.alias])]
-    return out.select(*query.group_by, *shown, "_rows")
+            coefficients = (f"{yy} - {y} * {y} / {t}", f"-2 * ({xy} - {x} * {y} / {t})", f"{xx} - {x} * {x} / {t}")
+            sums += [f"sum({weight} * ({c})) AS v{k}_{m}" for m, c in enumerate(coefficients)]
+            spread = {"sum": f"v{k}_0", "count": f"v{k}_2"}.get(a.kind, f"(v{k}_0 + r{k} * v{k}_1 + r{k} * r{k} * v{k}_2) / (tx{k} * tx{k})")
+            errors.append(f"sqrt(greatest({spread}, 0D)) AS e{k}")
+            shown += [f"e{k} AS `{a.alias}_stderr`", f"r{k} - {z!r}D * e{k} AS `{a.alias}_lo`", f"r{k} + {z!r}D * e{k} AS `{a.alias}_hi`"]
+    parts = _moments(query, strata, bounds)
+    totals = f"SELECT {', '.join([*keys, *sums])} FROM ({parts}){_grouped(keys)}"
+    rated = f"SELECT *, {', '.join(values)} FROM ({totals})"
+    spread_out = f"SELECT *, {', '.join(errors)} FROM ({rated})" if errors else rated
+    return rows.sparkSession.sql(f"SELECT {', '.join([*keys, *shown, '_rows'])} FROM ({spread_out})", rows=rows)
 
 
 def exact(rows: DataFrame, query: AggregateQuery) -> DataFrame:
     """The same query over all rows."""
-    outs = []
+    outs, keys = [], [f"`{k}`" for k in query.group_by]
     for a in query.aggs:
-        y, x = F.sum(F.expr(a.expr).cast("long")), F.sum(F.expr(a.over if a.kind == "ratio" else "1").cast("long"))
-        value = {"sum": y, "count": F.count("*")}.get(a.kind, y.cast("double") / x.cast("double"))
-        outs.append(value.alias(a.alias))
-    picked = rows.where(query.where)
-    return picked.groupBy(*query.group_by).agg(*outs) if query.group_by else picked.agg(*outs)
+        y, x = _inputs(a)
+        value = {"sum": f"sum({y})", "count": "count(1)"}.get(a.kind, f"CAST(sum({y}) AS DOUBLE) / CAST(sum({x}) AS DOUBLE)")
+        outs.append(f"{value} AS `{a.alias}`")
+    return rows.sparkSession.sql(f"SELECT {_safe(', '.join([*keys, *outs]))} FROM {{rows}} WHERE {_safe(query.where)}{_grouped(keys)}", rows=rows)
