@@ -29,24 +29,25 @@ ALONE = 10
 
 
 def fingerprints(docs: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
-    """A row for each selected line: doc_id, text_key, place (among lines with text), h (its hash), near (lines and hashes around it, as
-    far as a run through it can reach), own (its place in near), many (long enough alone), short (fewer lines than a run in all)."""
+    """A row for each selected line: doc_id, text_key, place (among lines with text), h (its hash), near and numbers (hashes of the lines
+    around it, as far as a run through it can reach, and where they are), own (its place in near), many (long enough alone), short (fewer lines than a run in all)."""
     many = "false" if alone is None else f"size({words_sql('l')}) >= {alone}"
     lines = f"filter(transform(split(text, '\\n'), (l, i) -> struct(i AS i, xxhash64(trim(l)) AS h, trim(l) <> '' AS some, {many} AS many)), x -> x.some)"
-    smallest = _smallest("ls", "s", run)
+    smallest = _smallest("ls[{}].h", "s", run)
     picked = f"CASE WHEN size(ls) >= {run} THEN transform(sequence(0, size(ls) - {run}), s -> {smallest}) WHEN size(ls) > 0 THEN array(0) ELSE array() END"
     spots = "transform(filter(transform(ls, (x, i) -> struct(x.many AS many, i AS i)), y -> y.many), y -> y.i)"
     places = f"array_distinct({picked if alone is None else f'concat({picked}, {spots})'})"
     start = f"greatest(p - {run - 1}, 0)"
-    near = f"transform(slice(ls, {start} + 1, least(p + {run}, size(ls)) - {start}), x -> struct(x.i AS i, x.h AS h))"
-    row = f"struct(p AS place, ls[p].h AS h, {near} AS near, p - {start} AS own, ls[p].many AS many, size(ls) < {run} AS short)"
+    around = f"slice(ls, {start} + 1, least(p + {run}, size(ls)) - {start})"
+    row = f"struct(p AS place, ls[p].h AS h, transform({around}, x -> x.h) AS near, transform({around}, x -> x.i) AS numbers, p - {start} AS own, ls[p].many AS many, size(ls) < {run} AS short)"
     rows = keyed(docs).select("doc_id", "text_key", F.explode(F.expr(let("ls", lines, f"transform({places}, p -> {row})"))).alias("f"))
     return rows.select("doc_id", "text_key", "f.*")
 
 
-def _smallest(lines: str, start: str, run: int) -> str:
-    """SQL for the place of the smallest hash among ``run`` lines from ``start``; of equal ones the last."""
-    return "-array_min(array(" + ", ".join(f"struct({lines}[{start} + {k}].h AS h, -({start} + {k}) AS at)" for k in range(run)) + ")).at"
+def _smallest(hashes: str, start: str, run: int) -> str:
+    """SQL for the place of the smallest of ``run`` hashes from ``start``; of equal ones the last."""
+    places = [f"{start} + {k}" for k in range(run)]
+    return "-array_min(array(" + ", ".join(f"struct({hashes.format(p)} AS h, -({p}) AS at)" for p in places) + ")).at"
 
 
 def extended(shared: DataFrame, run: int = RUN, alone: int | None = None) -> DataFrame:
@@ -54,14 +55,13 @@ def extended(shared: DataFrame, run: int = RUN, alone: int | None = None) -> Dat
 
     A run is stated at the fingerprint that was selected in it, so it is stated once.
     """
-    hashes = ", ".join(f"near[s + {k}].h" for k in range(run))
-    through = f"filter(sequence(0, size(near) - {run}), s -> {_smallest('near', 's', run)} = own)"
-    whole_run = f"struct(place - own + s AS place, transform(slice(near, s + 1, {run}), x -> x.i) AS lines, xxhash64({hashes}) AS k1, xxhash64({run}, {hashes}) AS k2)"
+    hashes = ", ".join(f"near[s + {k}]" for k in range(run))
+    through = f"filter(sequence(0, size(near) - {run}), s -> {_smallest('near[{}]', 's', run)} = own)"
+    whole_run = f"struct(place - own + s AS place, slice(numbers, s + 1, {run}) AS lines, xxhash64({hashes}) AS k1, xxhash64({run}, {hashes}) AS k2)"
     runs = f"CASE WHEN NOT short THEN transform({through}, s -> {whole_run}) ELSE array() END"
     if alone is not None:
-        single = "CASE WHEN many THEN array(struct(place AS place, array(near[own].i) AS lines, xxhash64('alone', h) AS k1, xxhash64(h, 'alone') AS k2)) ELSE array() END"
-        all_of_it = "transform(near, x -> x.h)"
-        whole = f"CASE WHEN short AND own = 0 THEN array(struct(place AS place, transform(near, x -> x.i) AS lines, xxhash64('whole', {all_of_it}) AS k1, xxhash64({all_of_it}, 'whole') AS k2)) ELSE array() END"
+        single = "CASE WHEN many THEN array(struct(place AS place, array(numbers[own]) AS lines, xxhash64('alone', h) AS k1, xxhash64(h, 'alone') AS k2)) ELSE array() END"
+        whole = "CASE WHEN short AND own = 0 THEN array(struct(place AS place, numbers AS lines, xxhash64('whole', near) AS k1, xxhash64(near, 'whole') AS k2)) ELSE array() END"
         runs = f"concat({runs}, {single}, {whole})"
     return shared.select("doc_id", "text_key", F.explode(F.expr(runs)).alias("r")).select("doc_id", "text_key", "r.*")
 

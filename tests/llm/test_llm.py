@@ -128,7 +128,7 @@ def test_only_selected_lines_are_sent(docs):
     sent = [line_dedup.fingerprints(docs, run).select("doc_id", "text_key", "place").distinct().count() for run in (1, 2, 4, 6)]
     assert sent[0] == lines > sent[1] > sent[2] > sent[3] > 0
     for r in line_dedup.fingerprints(docs, 3).where("NOT short").collect():
-        assert r["near"][r["own"]]["h"] == r["h"] and 3 <= len(r["near"]) <= 5
+        assert r["near"][r["own"]] == r["h"] and 3 <= len(r["near"]) <= 5
 
 
 def test_line_dedup_is_native(docs, empty):
