@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: White space that ends a word, in the operators' contracts: space and U+0009 to U+000D.
@@ -38,6 +38,22 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def few(df: DataFrame, n: int, rows: int = 1 << 16) -> DataFrame:
+    """``df``, of about ``n`` narrow rows, in as many partitions as have ``rows`` each; as it is where shuffles have no more than that.
+
+    For the state of rounds: a few thousand edges would else pass through a task and a file for each shuffle partition at every step.
+    """
+    tasks = max(1, -(-n // rows))
+    return df.coalesce(tasks) if tasks < shuffle_partitions(df.sparkSession) else df
+
+
+def compacted(df: DataFrame, rows: int = 1 << 16) -> DataFrame:
+    """:func:`checkpointed` rows in :func:`few` partitions; they are counted while they are written."""
+    seen = Observation()
+    written = checkpointed(df.observe(seen, F.count(F.lit(1)).alias("n")))
+    return few(written, seen.get["n"], rows)
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

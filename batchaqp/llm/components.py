@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpointed
+from .common import compacted, few
 
 
 def _contracted(edges: DataFrame, nearer: DataFrame, keep: str) -> DataFrame:
@@ -19,16 +19,16 @@ def components(edges: DataFrame) -> DataFrame:
 
     Edges may repeat, in any direction; edges from a node to itself and null ends count as absent. An empty table gives an empty result.
     """
-    stars = checkpointed(edges.where("a <> b").selectExpr("greatest(a, b) AS u", "least(a, b) AS v").distinct())
+    stars = compacted(edges.where("a <> b").selectExpr("greatest(a, b) AS u", "least(a, b) AS v").distinct())
     seen = None
     while True:
         state = stars.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if state == seen or not state["n"]:
             return stars.selectExpr("u AS node", "v AS root").union(stars.selectExpr("v", "v").distinct())
         seen = state
-        both = stars.union(stars.selectExpr("v AS u", "u AS v"))
-        large = _contracted(both, both, "v > u").where("u <> v").distinct()
+        both = stars.selectExpr("inline(array(struct(u, v), struct(v AS u, u AS v)))")
+        large = few(few(_contracted(both, both, "v > u").where("u <> v"), state["n"]).distinct(), state["n"])
         down = large.selectExpr("greatest(u, v) AS u", "least(u, v) AS v")
         least = down.groupBy("u").agg(F.min("v").alias("m"))
-        small = down.join(least, "u").where("v <> m").selectExpr("v AS u", "m AS v").union(least.selectExpr("u", "m AS v"))
-        stars = checkpointed(small.selectExpr("greatest(u, v) AS u", "least(u, v) AS v").distinct())
+        small = few(down.join(least, "u").selectExpr("if(v <> m, v, u) AS u", "m AS v"), state["n"])
+        stars = compacted(small.selectExpr("greatest(u, v) AS u", "least(u, v) AS v").distinct())
