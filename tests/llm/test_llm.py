@@ -556,3 +556,16 @@ def test_classifier_odd_rows(docs, empty):
     rows = quality_classifier.scored(docs).collect()
     assert Counter(r["doc_id"] for r in rows) == Counter(r[0] for r in odd_rows()) and all(0 <= r["score"] <= 1 for r in rows)
     assert quality_classifier.good_documents(docs).columns == docs.columns and quality_classifier.scored(empty).count() == 0
+
+
+def test_compacted_state(spark):
+    from batchaqp.llm.common import compacted
+
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    rows = spark.range(100).selectExpr("id % 40 AS a", "id AS b").repartition(tasks, "a")
+    for size, most in ((1000, 1), (50, 2), (1, tasks)):
+        got = compacted(rows, size)
+        assert got.rdd.getNumPartitions() <= most
+        assert sorted(map(tuple, got.collect())) == sorted((i % 40, i) for i in range(100))
+    assert compacted(rows.where("a < 0")).collect() == []
+    assert components(spark.createDataFrame([], "a binary, b binary")).count() == 0
