@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from batchaqp.primitives.rank import ranked
 from batchaqp.sampling import batches, poisson, stratified
 from batchaqp.sampling import without_replacement as wor
+from batchaqp.workloads import QUERIES
 
 
 @st.composite
@@ -214,3 +215,18 @@ def test_null_strata_stay(spark):
     quotas = table.select("g").distinct().withColumn("k", F.lit(4).cast("long"))
     rows = stratified.public_batch(table, ["g"], ["eid"], quotas, 2, 1).collect()
     assert Counter((r["sid"], r["g"]) for r in rows) == {(s, g): 4 for s in (0, 1) for g in (None, 1, 2)}
+
+
+def _written(spark, folder, **tables):
+    """A folder of small tables for a registered query."""
+    for name, rows in tables.items():
+        rows.coalesce(1).write.parquet(f"{folder}/{name}.parquet")
+    return str(folder)
+
+
+def test_more_customers_than_places_are_taken_whole(spark, tmp_path):
+    orders = spark.range(6100).selectExpr("id AS o_orderkey", "id % 6050 AS o_custkey", "'O' AS o_orderstatus", "0D AS o_totalprice", "timestamp '2000-01-01' AS o_orderdate", "'1' AS o_orderpriority")
+    rows = QUERIES["w9_customers"](spark, _written(spark, tmp_path, orders=orders)).collect()
+    assert sorted((r["j"], r["o_custkey"], r["d"], r["k"]) for r in rows) == [(c + 1, c, 1 + (c < 50), 1 + (c < 50)) for c in range(6050)]
+    none = orders.where("o_custkey < 0")
+    assert QUERIES["w9_customers"](spark, _written(spark, tmp_path / "none", orders=none)).count() == 0
