@@ -230,3 +230,12 @@ def test_more_customers_than_places_are_taken_whole(spark, tmp_path):
     assert sorted((r["j"], r["o_custkey"], r["d"], r["k"]) for r in rows) == [(c + 1, c, 1 + (c < 50), 1 + (c < 50)) for c in range(6050)]
     none = orders.where("o_custkey < 0")
     assert QUERIES["w9_customers"](spark, _written(spark, tmp_path / "none", orders=none)).count() == 0
+
+
+def test_scaled_elements_are_rounded_in_their_own_precision(spark, tmp_path):
+    near = 0.38749998807907104  # times 1000: 387.5 in single, a little less in double precision
+    assert np.float32(near) * np.float32(1000) == 387.5 and near * 1000 < 387.5
+    rows = [(1, [near, -near, near]), (2, [None, 0.002]), (3, []), (4, None), (5, [None])]
+    vectors = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = QUERIES["fn_array"](spark, _written(spark, tmp_path, embeddings=vectors)).collect()
+    assert sorted(tuple(r) for r in got) == [(1, 3, 388), (2, 2, 2), (3, 0, None), (4, None, None), (5, 1, None)]
