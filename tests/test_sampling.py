@@ -239,3 +239,10 @@ def test_scaled_elements_are_rounded_in_their_own_precision(spark, tmp_path):
     vectors = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
     got = QUERIES["fn_array"](spark, _written(spark, tmp_path, embeddings=vectors)).collect()
     assert sorted(tuple(r) for r in got) == [(1, 3, 388), (2, 2, 2), (3, 0, None), (4, None, None), (5, 1, None)]
+
+
+@pytest.mark.parametrize("n", [107, 30, 0])
+def test_an_epoch_has_every_vector(spark, tmp_path, n):
+    vectors = spark.range(n).selectExpr("if(id = 1, 0, id) AS vec_id", "array(1F) AS embedding")
+    got = sorted(tuple(r) for r in QUERIES["w11_epochs"](spark, _written(spark, tmp_path, embeddings=vectors)).collect())
+    assert got == [(0 if k == 1 else k, 1) for k in range(n)]
