@@ -246,3 +246,12 @@ def test_an_epoch_has_every_vector(spark, tmp_path, n):
     vectors = spark.range(n).selectExpr("if(id = 1, 0, id) AS vec_id", "array(1F) AS embedding")
     got = sorted(tuple(r) for r in QUERIES["w11_epochs"](spark, _written(spark, tmp_path, embeddings=vectors)).collect())
     assert got == [(0 if k == 1 else k, 1) for k in range(n)]
+
+
+def test_many_ids_are_not_broadcast(spark):
+    """Ids made in place look like as few rows as their samples; a whole batch of them would go through the driver."""
+    table = ranked(spark.range(200_000).withColumnRenamed("id", "v"), ["v"])
+    plan = wor.batch(table, 200, 7)._jdf.queryExecution().sparkPlan().toString()
+    assert "SortMergeJoin" in plan and "BuildLeft" not in plan
+    few = wor.batch(table, 200, 7, 3)._jdf.queryExecution().sparkPlan().toString()
+    assert "BuildLeft" in few
