@@ -370,3 +370,10 @@ def test_asof_and_range_joins(spark):
     assert got == {("a", 1): None, ("a", 5): 50, ("b", 9): None}
     pairs = operators.range_join(left, right.withColumnRenamed("t", "u"), ["k"], "t", "u", 4).select("t", "u").collect()
     assert sorted(map(tuple, pairs)) == [(1, 2), (1, 5), (5, 6)]
+
+
+def test_accuracy_theory_is_about_the_given_lines(spark, sf_dir):
+    rows = QUERIES["accuracy_theory"](spark, sf_dir).collect()
+    sizes = {(r["l_returnflag"], r["l_linestatus"]): r["n"] for r in rows}
+    assert len(sizes) == 6 and sum(sizes.values()) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
+    assert all(math.isclose(r["without_replacement"], accuracy.sampling_error("without", r["n"], r["s"]), abs_tol=1e-9) for r in rows)
