@@ -377,3 +377,9 @@ def test_accuracy_theory_is_about_the_given_lines(spark, sf_dir):
     sizes = {(r["l_returnflag"], r["l_linestatus"]): r["n"] for r in rows}
     assert len(sizes) == 6 and sum(sizes.values()) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
     assert all(math.isclose(r["without_replacement"], accuracy.sampling_error("without", r["n"], r["s"]), abs_tol=1e-9) for r in rows)
+
+
+def test_cost_comparators_are_those_of_the_given_events(spark, sf_dir):
+    rows = QUERIES["cost_comparators"](spark, sf_dir).collect()
+    assert sum(r["n"] for r in rows) == spark.read.parquet(f"{sf_dir}/events.parquet").count()
+    assert all(r["comparators"] == comparators(r["n"]) for r in rows) and len({r["user_id"] for r in rows}) == len(rows)
