@@ -383,3 +383,10 @@ def test_cost_comparators_are_those_of_the_given_events(spark, sf_dir):
     rows = QUERIES["cost_comparators"](spark, sf_dir).collect()
     assert sum(r["n"] for r in rows) == spark.read.parquet(f"{sf_dir}/events.parquet").count()
     assert all(r["comparators"] == comparators(r["n"]) for r in rows) and len({r["user_id"] for r in rows}) == len(rows)
+
+
+def test_cost_generation_grows_with_the_given_orders(spark, sf_dir):
+    rows = QUERIES["cost_generation"](spark, sf_dir).collect()
+    sizes = {r["up_to"]: r["n"] for r in rows}
+    assert max(sizes.values()) == sizes[max(sizes)] == spark.read.parquet(f"{sf_dir}/orders.parquet").count() and len(rows) == 10 * len(sizes)
+    assert all(math.isclose(r["gates"], float(Model(sorter=r["sorter"]).per_sample(r["method"], r["n"], 50).size)) for r in rows)
