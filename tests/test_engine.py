@@ -390,3 +390,10 @@ def test_cost_generation_grows_with_the_given_orders(spark, sf_dir):
     sizes = {r["up_to"]: r["n"] for r in rows}
     assert max(sizes.values()) == sizes[max(sizes)] == spark.read.parquet(f"{sf_dir}/orders.parquet").count() and len(rows) == 10 * len(sizes)
     assert all(math.isclose(r["gates"], float(Model(sorter=r["sorter"]).per_sample(r["method"], r["n"], 50).size)) for r in rows)
+
+
+def test_cost_rates_are_about_the_given_lines(spark, sf_dir):
+    rows = QUERIES["cost_rates"](spark, sf_dir).collect()
+    sizes = {(r["l_returnflag"], r["l_linestatus"]): r["n"] for r in rows}
+    assert sum(sizes.values()) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() and len(rows) == 5 * 8 * len(sizes)
+    assert all(r["gates"] == float(Model(sorter="two_server").per_sample(r["method"], r["n"], max(2, int(r["n"] * r["rate"]))).size) for r in rows)
