@@ -397,3 +397,9 @@ def test_cost_rates_are_about_the_given_lines(spark, sf_dir):
     sizes = {(r["l_returnflag"], r["l_linestatus"]): r["n"] for r in rows}
     assert sum(sizes.values()) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() and len(rows) == 5 * 8 * len(sizes)
     assert all(r["gates"] == float(Model(sorter="two_server").per_sample(r["method"], r["n"], max(2, int(r["n"] * r["rate"]))).size) for r in rows)
+
+
+def test_cost_ladder_is_about_the_given_orders(spark, sf_dir):
+    rows = QUERIES["cost_ladder"](spark, sf_dir).where("rung = 1").collect()
+    assert sum(r["n"] for r in rows) == spark.read.parquet(f"{sf_dir}/orders.parquet").count()
+    assert all(r["stored"] == r["n"] // 2 * 2 for r in rows)
