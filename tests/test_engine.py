@@ -403,3 +403,13 @@ def test_cost_ladder_is_about_the_given_orders(spark, sf_dir):
     rows = QUERIES["cost_ladder"](spark, sf_dir).where("rung = 1").collect()
     assert sum(r["n"] for r in rows) == spark.read.parquet(f"{sf_dir}/orders.parquet").count()
     assert all(r["stored"] == r["n"] // 2 * 2 for r in rows)
+
+
+def test_example_wor20_on_the_given_events(spark, sf_dir):
+    users = [r["user_id"] for r in spark.read.parquet(f"{sf_dir}/events.parquet").orderBy("event_id", "user_id").collect()]
+    want = set()
+    for sid in range(-(-len(users) // 8)):
+        mine = [u % (13 + k) + 1 for k, u in enumerate(users[sid * 8 : sid * 8 + 8])]
+        want |= {(sid, e) for e in wor.sequential(12 + len(mine), len(mine), mine)}
+    got = [tuple(r) for r in QUERIES["example_wor20"](spark, sf_dir).collect()]
+    assert len(got) == len(users) and set(got) == want
