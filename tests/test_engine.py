@@ -413,3 +413,15 @@ def test_example_wor20_on_the_given_events(spark, sf_dir):
         want |= {(sid, e) for e in wor.sequential(12 + len(mine), len(mine), mine)}
     got = [tuple(r) for r in QUERIES["example_wor20"](spark, sf_dir).collect()]
     assert len(got) == len(users) and set(got) == want
+
+
+def test_example_strat_on_the_given_events(spark, sf_dir):
+    users = [r["user_id"] for r in spark.read.parquet(f"{sf_dir}/events.parquet").orderBy("event_id", "user_id").collect()]
+    want = set()
+    for sid in range(len(users) // 5):
+        u = users[sid * 5 : sid * 5 + 5]
+        want.add((sid, 1))
+        for first, p in ((1, 1), (3, 7)):
+            want |= {(sid, p + e) for e in wor.sequential(6, 2, [u[first] % 5 + 1, u[first + 1] % 6 + 1])}
+    got = [tuple(r) for r in QUERIES["example_strat"](spark, sf_dir).collect()]
+    assert len(users) % 5 == 0 and len(got) == len(users) and set(got) == want
