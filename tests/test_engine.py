@@ -425,3 +425,12 @@ def test_example_strat_on_the_given_events(spark, sf_dir):
             want |= {(sid, p + e) for e in wor.sequential(6, 2, [u[first] % 5 + 1, u[first + 1] % 6 + 1])}
     got = [tuple(r) for r in QUERIES["example_strat"](spark, sf_dir).collect()]
     assert len(users) % 5 == 0 and len(got) == len(users) and set(got) == want
+
+
+def test_free_connex_on_the_given_orders(spark, sf_dir):
+    both = {}
+    for r in spark.read.parquet(f"{sf_dir}/orders.parquet").collect():
+        both.setdefault(r["o_custkey"], {}).setdefault(r["o_orderdate"].year, set()).add(r["o_orderstatus"] == "P")
+    want = {(c, sum(len(k) == 2 for k in years.values()) <= 1, all(len(k) == 1 for k in years.values())) for c, years in both.items()}
+    got = [tuple(r) for r in QUERIES["free_connex"](spark, sf_dir).collect()]
+    assert len(got) == len(both) and set(got) == want and len({r[1:] for r in got}) > 1
