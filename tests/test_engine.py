@@ -434,3 +434,9 @@ def test_free_connex_on_the_given_orders(spark, sf_dir):
     want = {(c, sum(len(k) == 2 for k in years.values()) <= 1, all(len(k) == 1 for k in years.values())) for c, years in both.items()}
     got = [tuple(r) for r in QUERIES["free_connex"](spark, sf_dir).collect()]
     assert len(got) == len(both) and set(got) == want and len({r[1:] for r in got}) > 1
+
+
+def test_jump_counts_of_the_given_suppliers(spark, sf_dir):
+    rows = QUERIES["jump_counts"](spark, sf_dir).collect()
+    assert sum(r["n"] for r in rows) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
+    assert all((r["reduced"], r["exact"]) == (wor.jump_count(r["n"], r["n"]), wor.jump_count(r["n"], r["n"], mode="exact")) for r in rows)
