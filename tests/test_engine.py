@@ -440,3 +440,9 @@ def test_jump_counts_of_the_given_suppliers(spark, sf_dir):
     rows = QUERIES["jump_counts"](spark, sf_dir).collect()
     assert sum(r["n"] for r in rows) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
     assert all((r["reduced"], r["exact"]) == (wor.jump_count(r["n"], r["n"]), wor.jump_count(r["n"], r["n"], mode="exact")) for r in rows)
+
+
+def test_ladder_rungs_of_the_given_customers(spark, sf_dir):
+    rows = QUERIES["ladder_rungs"](spark, sf_dir).collect()
+    assert sum(r["size"] for r in rows) == spark.read.parquet(f"{sf_dir}/orders.parquet").count()
+    assert all(r["rung"] == rung_for(r["size"]) for r in rows)
