@@ -508,6 +508,28 @@ def test_repeated_ids_take_one_place(spark):
     assert got == [(0, 1, 1), (0, 2, 2), (0, 3, 3)]
 
 
+def test_every_shard_is_searched(spark):
+    """Vectors are dealt to tasks of a bounded size, move twice and no more, and a query finds its neighbours in all of them."""
+    x = np.random.default_rng(4).normal(size=(1200, 16))
+    df = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)] + [(k, x[0].tolist()) for k in range(1200, 1230)], "vec_id long, embedding array<float>")
+    found = nn_descent.search(df, F.col("vec_id") % 100 == 0, shard=200, leaf=64)
+    plan = found._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[-1]
+    vectors_sent = [line for line in plan.split("\n") if "Exchange" in line]
+    assert 0 < len(vectors_sent) <= 4  # by hash, distinct queries, to shards, the nearest of all shards
+    got, x32 = defaultdict(list), np.array(x, np.float32).astype(float)
+    for r in found.collect():
+        got[r["query_id"]].append((r["rank"], r["vec_id"], r["score"]))
+    assert set(got) == set(range(0, 1230, 100)) and [v for _, v, _ in sorted(got[0])] == list(range(1200, 1210)) and [v for _, v, _ in sorted(got[1200])] == [0, *range(1201, 1210)]
+    hits = 0
+    for query in range(100, 1200, 100):
+        d = np.sqrt(((x32 - x32[query]) ** 2).sum(1))
+        d = np.r_[d, [d[0]] * 30]
+        want = [k for k in np.lexsort((np.arange(1230), d)) if k != query][:10]
+        assert all(math.isclose(d[v], s, abs_tol=1e-12) for _, v, s in got[query])
+        hits += len(set(want) & {v for _, v, _ in got[query]})
+    assert hits >= 0.9 * 110
+
+
 def test_recall_on_the_given_vectors(spark):
     from batchaqp.llm.queries import op6_nn_descent
     from batchaqp.llm.recall import recall
