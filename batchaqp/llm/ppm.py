@@ -20,11 +20,11 @@ through; repeated rows are documents of their own; without training documents al
 from __future__ import annotations
 
 import math
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -82,6 +82,16 @@ def _lowered(values: pa.Array) -> list[bytes]:
     return [t.as_py().encode("utf-8", "surrogatepass").lower() for t in values]
 
 
+def split_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
+    """(place where each text's words begin and the last end, number of each word, distinct words): lower-cased, no word is empty."""
+    parts = pc.ascii_split_whitespace(pc.ascii_lower(texts))
+    flat = parts.flatten()
+    real = pc.binary_length(flat).to_numpy(zero_copy_only=False) > 0  # white space at either end leaves empty ones
+    ends = np.r_[0, np.cumsum(parts.value_lengths().to_numpy(zero_copy_only=False))]
+    coded = flat.filter(pa.array(real)).dictionary_encode()
+    return np.r_[0, np.cumsum(real)][ends], coded.indices.to_numpy(zero_copy_only=False), coded.dictionary.cast(pa.binary())
+
+
 def gram_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
     """(gram, n): grams of all documents with their counts in training documents. ``docs``: held boolean, text."""
 
@@ -152,23 +162,27 @@ def resolved(grams: DataFrame, order: int = ORDER) -> DataFrame:
     raise ValueError("order must be 0 or more")
 
 
+def _summed_words(tables: list[pa.Table]) -> pa.Table:
+    if len(tables) == 1:
+        return tables[0]
+    return pa.concat_tables(tables).group_by("key").aggregate([("c", "sum")]).select(["key", "c_sum"]).rename_columns(["key", "c"])
+
+
 def word_counts(docs: DataFrame) -> DataFrame:
     """(key, c): the words of training documents with their counts. ``docs``: held boolean, text. Summed in each task before they move."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: Counter[bytes] = Counter()
-
-        def out() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(list(counts), pa.binary()), pa.array(list(counts.values()), pa.int64())], names=["key", "c"])
-
+        sums: list[pa.Table] = []
         for batch in batches:
-            for text in _lowered(batch.column("text")):
-                counts.update(text.split())
-            if len(counts) > 500_000:
-                yield out()
-                counts.clear()
-        if counts:
-            yield out()
+            _, numbers, words = split_words(batch.column("text"))
+            sums.append(pa.table({"key": words, "c": np.bincount(numbers, minlength=len(words)).astype(np.int64)}))
+            if sum(map(len, sums)) > 500_000 and len(sums) > 1:
+                sums = [_summed_words(sums)]
+            if sum(map(len, sums)) > 500_000:
+                yield from _summed_words(sums).to_batches()
+                sums = []
+        if sums:
+            yield from _summed_words(sums).to_batches()
 
     return docs.where("NOT held").select("text").mapInArrow(run, "key binary, c long").groupBy("key").agg(F.sum("c").alias("c"))
 
@@ -206,6 +220,20 @@ class _Table:
     def _slot(self, keys: np.ndarray) -> np.ndarray:
         return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
 
+    def missing(self, keys: np.ndarray) -> np.ndarray:
+        """Those of ``keys`` that it doesn't have, in order."""
+        slot = self._slot(keys)
+        at = self.keys[slot]
+        rest = np.flatnonzero(at != keys)
+        gone, at = [], at[rest]
+        while len(rest):
+            gone.append(rest[at == -1])
+            rest = rest[at != -1]
+            slot[rest] = (slot[rest] + 1) & ((1 << self.bits) - 1)
+            at = self.keys[slot[rest]]
+            rest, at = rest[at != keys[rest]], at[at != keys[rest]]
+        return keys[np.sort(np.concatenate(gone))] if gone else keys[:0]
+
     def get(self, keys: np.ndarray) -> np.ndarray:
         slot = self._slot(keys)
         out = self.values[slot]
@@ -224,6 +252,32 @@ def _binary(rows: np.ndarray) -> pa.Array:
     return pa.BinaryArray.from_buffers(pa.binary(), n, [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(rows))])
 
 
+def _bytes_of(keys: pa.Array, width: int) -> np.ndarray:
+    """A row of bytes for each key, all of them ``width`` long."""
+    if not len(keys):
+        return np.zeros((0, width), np.uint8)
+    first, last = np.frombuffer(keys.buffers()[1], np.int32)[[keys.offset, keys.offset + len(keys)]]
+    return np.frombuffer(keys.buffers()[2], np.uint8)[first:last].reshape(-1, width)
+
+
+#: log10 of a word's count and 0.1, of one without a count; no other count gives it.
+UNKNOWN = math.log10(0.1)
+
+
+def word_logs(counts: np.ndarray) -> np.ndarray:
+    each, which = np.unique(counts, return_inverse=True)
+    return np.array([math.log10(c + 0.1) for c in each.tolist()], np.float64)[which]
+
+
+def word_sums(texts: pa.Array, words: pa.Array, logs: np.ndarray) -> tuple[list[int], list[int], list[float]]:
+    """Per text: words, those with a count, sum of their ``logs``. ``words`` has all words of the texts; each distinct one is looked up once."""
+    ends, numbers, distinct = split_words(texts)
+    values = logs[pc.index_in(distinct, value_set=words).to_numpy(zero_copy_only=False)][numbers]
+    counted, listed = np.r_[0, np.cumsum(values != UNKNOWN)], values.tolist()
+    base = [math.fsum(listed[a:b]) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+    return np.diff(ends).tolist(), np.diff(counted[ends]).tolist(), base
+
+
 def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
     """Per row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score (words), score (bytes)."""
     if not 0 <= order <= 6:
@@ -241,28 +295,25 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
     head, head_logp = np.array(top.column("gram"), np.int64), np.array(top.column("logp"), np.float64)
     by_gram = np.argsort(head)
     head, head_logp = head[by_gram], head_logp[by_gram]
-    top_words = {r["key"]: r["c"] for r in most_frequent(words_table, "c", HEAD_WORDS).toLocalIterator()}
-    told_words = docs.sparkSession.sparkContext.broadcast({bytes(k): c for k, c in top_words.items()})
+    top_words = most_frequent(words_table, "c", HEAD_WORDS).toArrow()
+    told_words = docs.sparkSession.sparkContext.broadcast((pa.array(top_words.column("key").to_pylist(), pa.binary()), word_logs(np.array(top_words.column("c"), np.int64))))
 
     def keys(table: pa.Table) -> pa.Table:
         """Each distinct word and gram of the chunk that isn't known beforehand."""
-        chunk, found, seen = table.column("chunk")[0].as_py(), [], set()
-        texts = _lowered(table.column("text"))
-        for text in texts:
-            seen.update(text.split())
-        words = list(seen.difference(told_words.value))
-        for gram, _, _ in _blocks(texts, order):
+        chunk, found = table.column("chunk")[0].as_py(), []
+        words = split_words(table.column("text").combine_chunks())[2]
+        words = words.filter(pc.invert(pc.is_in(words, value_set=told_words.value[0])))
+        told = _Table(head, head_logp)
+        for gram, _, _ in _blocks(_lowered(table.column("text")), order):
             gram.sort()
-            found.append(gram[np.r_[True, gram[1:] != gram[:-1]]])
+            found.append(told.missing(gram[np.r_[True, gram[1:] != gram[:-1]]]))
             if len(found) > 8:
                 found = [np.unique(np.concatenate(found))]
         distinct = np.unique(np.concatenate(found))
-        if len(head):
-            distinct = distinct[head[np.minimum(np.searchsorted(head, distinct), len(head) - 1)] != distinct]
         shown = np.empty((len(distinct), width), np.uint8)
         shown[:, 0] = EDGE  # no word has it
         shown[:, 1:] = distinct.astype(">i8").view(np.uint8).reshape(-1, 8)[:, 8 - order - 1 :]
-        key = pa.concat_arrays([pa.array(words, pa.binary()), _binary(shown)])
+        key = pa.concat_arrays([words, _binary(shown)])
         return pa.table({"key": key, "chunk": pa.array(np.full(len(key), chunk, np.int64))})
 
     dealt = source.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)))
@@ -276,20 +327,14 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
         texts = _lowered(left.column("text"))
         logp = right.column("logp").to_numpy()
         is_gram = ~np.isnan(logp)
-        shown = right.column("key").combine_chunks().filter(pa.array(is_gram)).to_pylist()
+        shown = _bytes_of(right.column("key").combine_chunks().filter(pa.array(is_gram)), width)
         wide = np.zeros((len(shown), 8), np.uint8)
-        wide[:, 8 - order - 1 :] = np.frombuffer(b"".join(shown), np.uint8).reshape(-1, width)[:, 1:]
+        wide[:, 8 - order - 1 :] = shown[:, 1:]
         of_gram = _Table(np.r_[head, wide.view(">i8").ravel().astype(np.int64)], np.r_[head_logp, logp[is_gram]])
-        others = right.column("key").combine_chunks().filter(pa.array(~is_gram)).to_pylist()
+        others = right.column("key").combine_chunks().filter(pa.array(~is_gram)).cast(pa.binary())
         c = np.nan_to_num(right.column("c").to_numpy().astype(np.float64)[~is_gram])
-        of_word = told_words.value | dict(zip(others, c.astype(np.int64).tolist()))
-        logs_of = {w: math.log10(c + 0.1) for w, c in of_word.items()}
-        n, seen, base = [], [], []
-        for text in texts:
-            tokens = text.split()
-            n.append(len(tokens))
-            seen.append(sum(map(bool, map(of_word.__getitem__, tokens))))
-            base.append(math.fsum(map(logs_of.__getitem__, tokens)))
+        words, logs = pa.concat_arrays([told_words.value[0], others]), np.r_[told_words.value[1], word_logs(c)]
+        n, seen, base = word_sums(left.column("text").combine_chunks(), words, logs)
         total = np.zeros(len(texts))
         for gram, starts, owners in _blocks(texts, order):
             total += np.bincount(owners, weights=np.add.reduceat(of_gram.get(gram), starts), minlength=len(texts))

@@ -470,6 +470,28 @@ def test_scores_without_training_documents(spark):
         assert math.isclose(r["score"], -length * math.log10(256), rel_tol=1e-9) and math.isclose(r["base_score"], 0, abs_tol=1e-9)
 
 
+def test_words_and_grams_are_looked_up_in_bulk(spark):
+    """Arrow's words are those of bytes.split, each distinct one is looked up once; grams that are told already aren't asked for."""
+    import pyarrow as pa
+
+    texts = ["", "  a  B\t\n\x0b\x0cc\r ", " x  y\x1cz \x85", "\u00c0\u00c9 Ab b B a\u00a0", " ", LONG[:4000]]
+    words = sorted({w for t in texts for w in t.encode().lower().split()})
+    counts = np.arange(len(words)) % 3
+    got = ppm.word_sums(pa.array([texts[3], *texts]).slice(1), pa.array(words, pa.binary()), ppm.word_logs(counts))
+    of = dict(zip(words, counts.tolist()))
+    for text, n, known, base in zip(texts, *got, strict=True):
+        tokens = text.encode().lower().split()
+        assert n == len(tokens) and known == sum(of[w] > 0 for w in tokens) and base == math.fsum(math.log10(of[w] + 0.1) for w in tokens)
+    rng = np.random.default_rng(6)
+    keys = np.unique(rng.integers(0, 1 << 48, 5000))
+    table, asked = ppm._Table(keys[::2], np.zeros(len(keys[::2]))), rng.permutation(keys)
+    assert np.array_equal(table.missing(asked), asked[~np.isin(asked, keys[::2])]) and len(table.missing(keys[::2])) == 0
+    assert np.array_equal(ppm._Table(keys[:0], np.zeros(0)).missing(keys), keys)
+    df = spark.createDataFrame([(t, k % 2 == 1) for k, t in enumerate(texts)], "text string, held boolean")
+    want = Counter(w for k, t in enumerate(texts) if k % 2 == 0 for w in t.encode().lower().split())
+    assert {bytes(r["key"]): r["c"] for r in ppm.word_counts(df).collect()} == want
+
+
 # --- neighbours ----------------------------------------------------------------------------------------------------
 def test_neighbours(spark):
     rng = np.random.default_rng(1)
