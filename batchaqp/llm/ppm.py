@@ -273,8 +273,8 @@ def word_sums(texts: pa.Array, words: pa.Array, logs: np.ndarray) -> tuple[list[
     """Per text: words, those with a count, sum of their ``logs``. ``words`` has all words of the texts; each distinct one is looked up once."""
     ends, numbers, distinct = split_words(texts)
     values = logs[pc.index_in(distinct, value_set=words).to_numpy(zero_copy_only=False)][numbers]
-    counted, listed = np.r_[0, np.cumsum(values != UNKNOWN)], values.tolist()
-    base = [math.fsum(listed[a:b]) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+    counted = np.r_[0, np.cumsum(values != UNKNOWN)]
+    base = [math.fsum(values[a:b].tolist()) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
     return np.diff(ends).tolist(), np.diff(counted[ends]).tolist(), base
 
 
