@@ -19,8 +19,9 @@ through; repeated rows are documents of their own; without training documents al
 
 from __future__ import annotations
 
+import ctypes
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -36,13 +37,31 @@ HEAD = 1 << 19
 #: Words that every task is told beforehand.
 HEAD_WORDS = 1 << 16
 ALPHABET = 256  # all bytes; the edge byte, which UTF-8 never has, stands for the end
+#: Bytes of text, and keys of a table, that are worked on at a time: bounds on memory, which no result depends on.
+SLICE_BYTES, SLICE_KEYS = 4 << 20, 1 << 17
 
 
 def held_out() -> Column:
     return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % 10 == 0
 
 
-def _blocks(texts: list[bytes], order: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def release() -> None:
+    """Gives freed memory back to the system. A Python worker lives on for later tasks, and its allocators would keep the most it ever had."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # only glibc has it
+        pass
+
+
+def lean(work: Callable[..., pa.Table], *given) -> pa.Table:
+    """What ``work`` makes of ``given``, once what it left behind is released."""
+    out = work(*given)
+    release()
+    return out
+
+
+def _blocks(texts: Iterable[bytes], order: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(grams, first gram of each piece, document of each piece): long texts are cut into pieces that overlap by a context."""
     pad, pieces, owners, size = bytes([EDGE]) * order, [], [], 0
     for k, text in enumerate(texts):
@@ -74,12 +93,23 @@ def _grams(pieces: list[bytes], owners: list[int], order: int) -> tuple[np.ndarr
 
 
 def _summed(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    every, where = np.unique(np.concatenate(keys), return_inverse=True)
-    return every, np.bincount(where, weights=np.concatenate(counts), minlength=len(every)).astype(np.int64)
+    every = np.concatenate(keys)
+    by_key = np.argsort(every)
+    every = every[by_key]
+    edge = np.flatnonzero(np.r_[True, every[1:] != every[:-1]])
+    return every[edge], np.add.reduceat(np.concatenate(counts)[by_key], edge)
+
 
+def _lowered(values: Iterable[pa.Scalar]) -> Iterator[bytes]:
+    return (t.as_py().encode("utf-8", "surrogatepass").lower() for t in values)
 
-def _lowered(values: pa.Array) -> list[bytes]:
-    return [t.as_py().encode("utf-8", "surrogatepass").lower() for t in values]
+
+def _slices(texts: pa.Array | pa.ChunkedArray) -> Iterator[pa.Array]:
+    """``texts`` in order, about ``SLICE_BYTES`` at a time."""
+    for part in texts.chunks if isinstance(texts, pa.ChunkedArray) else [texts]:
+        number = np.cumsum(pc.binary_length(part).to_numpy(zero_copy_only=False), dtype=np.int64) // SLICE_BYTES
+        edges = [0, *(np.flatnonzero(np.diff(number)) + 1).tolist(), len(part)]
+        yield from (part.slice(a, b - a) for a, b in zip(edges[:-1], edges[1:]))
 
 
 def split_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
@@ -107,9 +137,8 @@ def gram_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
 
         for batch in batches:
             held = np.array(batch.column("held").to_pylist(), bool)
-            texts = _lowered(batch.column("text"))
             for side in (False, True):
-                for gram, _, _ in _blocks([t for t, h in zip(texts, held) if h == side], order):
+                for gram, _, _ in _blocks(_lowered(t for t, h in zip(batch.column("text"), held) if h == side), order):
                     gram.sort()
                     edge = np.flatnonzero(np.r_[True, gram[1:] != gram[:-1]])
                     keys.append(gram[edge])
@@ -121,6 +150,7 @@ def gram_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
                             yield out()
         if keys:
             yield out()
+        release()
 
     return docs.select("held", "text").mapInArrow(run, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n"))
 
@@ -174,15 +204,18 @@ def word_counts(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: list[pa.Table] = []
         for batch in batches:
-            _, numbers, words = split_words(batch.column("text"))
-            sums.append(pa.table({"key": words, "c": np.bincount(numbers, minlength=len(words)).astype(np.int64)}))
-            if sum(map(len, sums)) > 500_000 and len(sums) > 1:
-                sums = [_summed_words(sums)]
-            if sum(map(len, sums)) > 500_000:
-                yield from _summed_words(sums).to_batches()
-                sums = []
+            for texts in _slices(batch.column("text")):
+                _, numbers, words = split_words(texts)
+                sums.append(pa.table({"key": words, "c": np.bincount(numbers, minlength=len(words)).astype(np.int64)}))
+                if sum(map(len, sums)) > 500_000 and len(sums) > 1:
+                    sums = [_summed_words(sums)]
+                if sum(map(len, sums)) > 500_000:
+                    yield from _summed_words(sums).to_batches()
+                    sums = []
         if sums:
             yield from _summed_words(sums).to_batches()
+            sums = []
+        release()
 
     return docs.where("NOT held").select("text").mapInArrow(run, "key binary, c long").groupBy("key").agg(F.sum("c").alias("c"))
 
@@ -202,11 +235,17 @@ def most_frequent(counts: DataFrame, column: str, most: int) -> DataFrame:
 
 
 class _Table:
-    """Gathers values of 64-bit keys: open addressing, all keys at once."""
+    """Gathers values of 64-bit keys: open addressing, ``SLICE_KEYS`` keys at once. A third to two thirds of its slots are taken."""
 
-    def __init__(self, keys: np.ndarray, values: np.ndarray):
-        self.bits = max(4, int(2 * len(keys)).bit_length())
+    def __init__(self, *parts: np.ndarray):
+        """``parts``: keys and their values, in turn."""
+        self.bits = max(4, int(1.5 * sum(map(len, parts[::2]))).bit_length())
         self.keys, self.values = np.full(1 << self.bits, -1, np.int64), np.zeros(1 << self.bits)
+        for keys, values in zip(parts[::2], parts[1::2]):
+            for a in range(0, len(keys), SLICE_KEYS):
+                self._put(keys[a : a + SLICE_KEYS], values[a : a + SLICE_KEYS])
+
+    def _put(self, keys: np.ndarray, values: np.ndarray) -> None:
         slot, rest = self._slot(keys), np.arange(len(keys))
         while len(rest):
             at = slot[rest]
@@ -222,6 +261,9 @@ class _Table:
 
     def missing(self, keys: np.ndarray) -> np.ndarray:
         """Those of ``keys`` that it doesn't have, in order."""
+        return np.concatenate([keys[:0], *(self._missing(keys[a : a + SLICE_KEYS]) for a in range(0, len(keys), SLICE_KEYS))])
+
+    def _missing(self, keys: np.ndarray) -> np.ndarray:
         slot = self._slot(keys)
         at = self.keys[slot]
         rest = np.flatnonzero(at != keys)
@@ -235,6 +277,12 @@ class _Table:
         return keys[np.sort(np.concatenate(gone))] if gone else keys[:0]
 
     def get(self, keys: np.ndarray) -> np.ndarray:
+        out = np.empty(len(keys))
+        for a in range(0, len(keys), SLICE_KEYS):
+            out[a : a + SLICE_KEYS] = self._get(keys[a : a + SLICE_KEYS])
+        return out
+
+    def _get(self, keys: np.ndarray) -> np.ndarray:
         slot = self._slot(keys)
         out = self.values[slot]
         rest = np.flatnonzero(self.keys[slot] != keys)
@@ -269,13 +317,17 @@ def word_logs(counts: np.ndarray) -> np.ndarray:
     return np.array([math.log10(c + 0.1) for c in each.tolist()], np.float64)[which]
 
 
-def word_sums(texts: pa.Array, words: pa.Array, logs: np.ndarray) -> tuple[list[int], list[int], list[float]]:
-    """Per text: words, those with a count, sum of their ``logs``. ``words`` has all words of the texts; each distinct one is looked up once."""
-    ends, numbers, distinct = split_words(texts)
-    values = logs[pc.index_in(distinct, value_set=words).to_numpy(zero_copy_only=False)][numbers]
-    counted = np.r_[0, np.cumsum(values != UNKNOWN)]
-    base = [math.fsum(values[a:b].tolist()) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
-    return np.diff(ends).tolist(), np.diff(counted[ends]).tolist(), base
+def word_sums(texts: pa.Array | pa.ChunkedArray, words: pa.Array, logs: np.ndarray) -> tuple[list[int], list[int], list[float]]:
+    """Per text: words, those with a count, sum of their ``logs``. ``words`` has all words of the texts; each distinct one of a slice is looked up once."""
+    n, seen, base = [], [], []
+    for part in _slices(texts):
+        ends, numbers, distinct = split_words(part)
+        values = logs[pc.index_in(distinct, value_set=words).to_numpy(zero_copy_only=False)][numbers]
+        counted = np.r_[0, np.cumsum(values != UNKNOWN)]
+        n += np.diff(ends).tolist()
+        seen += np.diff(counted[ends]).tolist()
+        base += [math.fsum(values[a:b].tolist()) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+    return n, seen, base
 
 
 def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES) -> DataFrame:
@@ -298,11 +350,11 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
     top_words = most_frequent(words_table, "c", HEAD_WORDS).toArrow()
     told_words = docs.sparkSession.sparkContext.broadcast((pa.array(top_words.column("key").to_pylist(), pa.binary()), word_logs(np.array(top_words.column("c"), np.int64))))
 
-    def keys(table: pa.Table) -> pa.Table:
+    def asked(table: pa.Table) -> pa.Table:
         """Each distinct word and gram of the chunk that isn't known beforehand."""
         chunk, found = table.column("chunk")[0].as_py(), []
-        words = split_words(table.column("text").combine_chunks())[2]
-        words = words.filter(pc.invert(pc.is_in(words, value_set=told_words.value[0])))
+        of_slices = (split_words(texts)[2] for texts in _slices(table.column("text")))
+        words = pc.unique(pa.concat_arrays([w.filter(pc.invert(pc.is_in(w, value_set=told_words.value[0]))) for w in of_slices]))
         told = _Table(head, head_logp)
         for gram, _, _ in _blocks(_lowered(table.column("text")), order):
             gram.sort()
@@ -316,6 +368,9 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
         key = pa.concat_arrays([words, _binary(shown)])
         return pa.table({"key": key, "chunk": pa.array(np.full(len(key), chunk, np.int64))})
 
+    def keys(table: pa.Table) -> pa.Table:
+        return lean(asked, table)
+
     dealt = source.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)))
     of_chunks = dealt.groupBy("chunk").applyInArrow(keys, "key binary, chunk long")
     as_key = F.unhex(F.concat(F.lit(f"{EDGE:02X}"), F.lpad(F.hex("gram"), 2 * (order + 1), "0")))
@@ -323,24 +378,32 @@ def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES)
     known = of_model.unionByName(words_table.select("key", "c", F.lit(None).cast("double").alias("logp")))
     told = of_chunks.join(known, "key", "left").select("chunk", "key", "c", "logp")
 
-    def score(left: pa.Table, right: pa.Table) -> pa.Table:
-        texts = _lowered(left.column("text"))
-        logp = right.column("logp").to_numpy()
-        is_gram = ~np.isnan(logp)
-        shown = _bytes_of(right.column("key").combine_chunks().filter(pa.array(is_gram)), width)
+    def logs(right: pa.Table) -> tuple[pa.Array, np.ndarray]:
+        """Words of the chunk and their logs."""
+        is_word = right.column("logp").is_null()
+        others = right.column("key").filter(is_word).combine_chunks().cast(pa.binary())
+        c = np.nan_to_num(right.column("c").filter(is_word).to_numpy().astype(np.float64))
+        return pa.concat_arrays([told_words.value[0], others]), np.r_[told_words.value[1], word_logs(c)]
+
+    def gram_logs(right: pa.Table) -> _Table:
+        is_gram = right.column("logp").is_valid()
+        shown = _bytes_of(right.column("key").filter(is_gram).combine_chunks(), width)
         wide = np.zeros((len(shown), 8), np.uint8)
         wide[:, 8 - order - 1 :] = shown[:, 1:]
-        of_gram = _Table(np.r_[head, wide.view(">i8").ravel().astype(np.int64)], np.r_[head_logp, logp[is_gram]])
-        others = right.column("key").combine_chunks().filter(pa.array(~is_gram)).cast(pa.binary())
-        c = np.nan_to_num(right.column("c").to_numpy().astype(np.float64)[~is_gram])
-        words, logs = pa.concat_arrays([told_words.value[0], others]), np.r_[told_words.value[1], word_logs(c)]
-        n, seen, base = word_sums(left.column("text").combine_chunks(), words, logs)
-        total = np.zeros(len(texts))
-        for gram, starts, owners in _blocks(texts, order):
-            total += np.bincount(owners, weights=np.add.reduceat(of_gram.get(gram), starts), minlength=len(texts))
+        return _Table(head, head_logp, wide.view(">i8").ravel().astype(np.int64), right.column("logp").filter(is_gram).to_numpy())
+
+    def of_chunk(left: pa.Table, right: pa.Table) -> pa.Table:
+        n, seen, base = word_sums(left.column("text"), *logs(right))
+        of_gram = gram_logs(right)
+        total = np.zeros(len(left))
+        for gram, starts, owners in _blocks(_lowered(left.column("text")), order):
+            total += np.bincount(owners, weights=np.add.reduceat(of_gram.get(gram), starts), minlength=len(total))
         columns = [left.column("doc_id"), left.column("held"), pa.array(n, pa.int64()), pa.array(seen, pa.int64()), pa.array(base, pa.float64()), pa.array(total)]
         return pa.table(columns, names=["doc_id", "held_out", "n", "known", "base", "score"])
 
+    def score(left: pa.Table, right: pa.Table) -> pa.Table:
+        return lean(of_chunk, left, right)
+
     rows = dealt.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(score, "doc_id long, held_out boolean, n long, known long, base double, score double")
     tokens = (words or 0) + ends
     share = math.log10(tokens + 0.1 * (distinct + bool(ends) + 1))

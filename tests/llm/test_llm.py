@@ -492,6 +492,39 @@ def test_words_and_grams_are_looked_up_in_bulk(spark):
     assert {bytes(r["key"]): r["c"] for r in ppm.word_counts(df).collect()} == want
 
 
+def test_scoring_works_in_slices_of_bounded_memory():
+    """Lookups and words take a few times less than their input beside it; what is freed goes back to the system."""
+    import os
+    import tracemalloc
+
+    import pyarrow as pa
+
+    rng = np.random.default_rng(7)
+    keys = np.unique(rng.integers(0, 1 << 48, 60_000))
+    values = rng.random(len(keys))
+    table, chosen = ppm._Table(keys, values), rng.integers(0, len(keys), 1 << 21)
+    tracemalloc.start()
+    got = table.get(keys[chosen])
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert np.array_equal(got, values[chosen]) and peak < 3 * got.nbytes  # asked keys, answers, and a slice
+
+    words = [f"w{k}" for k in range(50_000)]
+    texts = pa.array([" ".join(words[a : a + 500]) for a in rng.integers(0, 49_500, 8_000).tolist()])
+    pool, before = pa.proxy_memory_pool(pa.default_memory_pool()), pa.default_memory_pool()
+    pa.set_memory_pool(pool)
+    try:
+        n, known, _ = ppm.word_sums(texts, pa.array(words, pa.binary()), ppm.word_logs(np.ones(len(words), int)))
+    finally:
+        pa.set_memory_pool(before)
+    assert set(n) == set(known) == {500} and pool.max_memory() < texts.nbytes
+    held = lambda: int(open("/proc/self/statm").read().split()[1]) * os.sysconf("SC_PAGESIZE")  # noqa: E731, SIM115
+    blocks = [np.ones(8_000) for _ in range(4_000)]  # 64 kB each, 256 MB
+    blocks = blocks[::16]  # those that stay lie between those that are free
+    full = held()
+    assert ppm.lean(lambda: len(blocks)) == 250 and held() < full - 100e6
+
+
 # --- neighbours ----------------------------------------------------------------------------------------------------
 def test_neighbours(spark):
     rng = np.random.default_rng(1)
