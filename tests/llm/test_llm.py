@@ -1,6 +1,7 @@
 """Operators for training data, held against brute force on small tables with odd rows."""
 
 import hashlib
+import itertools
 import math
 import random
 import re
@@ -189,6 +190,61 @@ def test_passage_inside_a_line_goes(spark):
     assert passage in texts[0] and all("sentence number 3" not in texts[k] and f"closing words {k}" in texts[k] for k in (1, 2, 3))
 
 
+def test_edges_follow_a_passage(spark):
+    """A passage that starts and ends inside sentences goes from its first to its last word, also where its whole sentences alone are too few."""
+    words = [f"word{k}" for k in range(60)]
+    cuts = [words[:12], words[12:26], words[26:48], words[48:]]
+    long, short = ". ".join(" ".join(c) for c in cuts), ". ".join(" ".join(c) for c in ([f"x{k}" for k in range(9)], [f"y{k}" for k in range(14)], [f"z{k}" for k in range(9)]))
+    rows = []
+    for k, passage in enumerate((long, short)):
+        rows += [(10 * k, f"Alpha of {k} says that {passage} and then it went on."), (10 * k + 1, f"Gamma of {k} wrote how {passage} but nobody knew."), (10 * k + 2, f"{passage} yet none the wiser.")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["text"] for r in substring_dedup.dedup_substrings(df, edges=True).collect()}
+    for k in (0, 1):
+        assert got[10 * k] == dict(rows)[10 * k] and got[10 * k + 1] == f"Gamma of {k} wrote how but nobody knew." and got[10 * k + 2] == "yet none the wiser."
+    plain = {r["doc_id"]: r["text"] for r in substring_dedup.dedup_substrings(df).collect()}
+    assert "word0 " in plain[1] and "word59" in plain[1] and plain[11] == dict(rows)[11]
+
+
+@pytest.mark.parametrize("least,run", [(2, 8), (4, 12)])
+def test_edges_against_brute_force(spark, empty, least, run):
+    rng = np.random.default_rng(8)
+    make = lambda n: " ".join(f"{'aBcdeF'[w]}{'. ' if p < 0.15 else ''}" for w, p in zip(rng.integers(0, 6, n), rng.random(n)))
+    passages = [make(n) for n in (10, 20, 30, 40)]
+    texts = [" ".join(x for _ in range(rng.integers(1, 4)) for x in (make(rng.integers(0, 30)), passages[rng.integers(0, 4)])) for _ in range(60)] + ["a b. a b. " * 20, "", None, make(5)]
+    found = re.compile(substring_dedup.UNITS["sentence"]).finditer
+    first, spans = {}, {}
+    for k, text in enumerate(texts):
+        parts = [(m.start(), m.end(), m[0].lower().split()) for m in found(text or "")]
+        total = sum(len(p[2]) for p in parts)
+        bounds = [(u[0], u[1]) for u in substring_dedup.joined(parts, least)] if total >= run else [(parts[0][0], parts[-1][1])] if total else []
+        cut = [[(m[0].lower(), a + m.start(), a + m.end()) for m in re.finditer(r"\S+", text[a:b])] for a, b in bounds]
+        runs = []
+        for i, unit in enumerate(cut):
+            content = (total < run, *(w[0] for w in unit))
+            if content not in first:
+                first[content] = (cut, i)
+            elif runs and runs[-1][-1][0] == i - 1:
+                runs[-1].append((i, *first[content]))
+            else:
+                runs.append([(i, *first[content])])
+        marked = [False] * len(text or "")
+        for chain in runs:
+            i, of, at = chain[0]
+            pairs = zip(cut[i - 1][::-1] if i else [], of[at - 1][::-1] if at else [])
+            left = [x for x, _ in itertools.takewhile(lambda p: p[0][0] == p[1][0], pairs)]
+            j, of, at = chain[-1]
+            right = [x for x, _ in itertools.takewhile(lambda p: p[0][0] == p[1][0], zip(cut[j + 1] if j + 1 < len(cut) else [], of[at + 1] if at + 1 < len(of) else []))]
+            if total < run or len(left) + len(right) + sum(len(cut[u]) for u, _, _ in chain) >= run:
+                a, b = (left[-1] if left else cut[i][0])[1], (right[-1] if right else cut[j][-1])[2]
+                marked[a:b] = [True] * (b - a)
+        spans[k] = [(m.start(), m.end()) for m in re.finditer("1+", "".join("01"[x] for x in marked))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: [(s["start"], s["stop"]) for s in r["removed_spans"]] for r in substring_dedup.dedup_substrings(df, "sentence", least, run, edges=True).collect()}
+    assert got == spans and sum(map(len, spans.values())) > 40
+    assert substring_dedup.dedup_substrings(empty, edges=True).count() == 0
+
+
 # --- SimHash -------------------------------------------------------------------------------------------------------
 def test_fingerprint_by_counting():
     for text in ("", "One", "a b c d e", LONG[:3000], "Ä B ä b C"):
